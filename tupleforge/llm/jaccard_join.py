@@ -40,53 +40,88 @@ BAND, PARTS_OF = 4, 2
 CELL_BITS, PIECES = 22, 64
 #: A signature is frequent if its cell holds at least so many, and so many times the mean cell.
 FREQUENT, FREQUENT_TIMES = 48, 4
-_ONE = np.uint64(1)
-
-
-def shingle_sets(words: WordBatch) -> Iterator[np.ndarray]:
-    """Sorted distinct shingle hashes of each text of a batch (hashed from lower-cased words)."""
-    runs = run_hashes(words.hashes, SHINGLE)
-    for lo, hi in zip(words.first[:-1], words.first[1:], strict=True):
-        if hi - lo >= SHINGLE:
-            yield np.unique(runs[lo : hi - SHINGLE + 1])
-        elif hi > lo:
-            yield span_hashes(words.hashes[lo:hi], np.array([0]), np.array([hi - lo]))
-        else:
-            yield np.empty(0, dtype=np.uint64)
-
-
-def set_key(shingles: np.ndarray) -> int:
-    """One 64-bit identity of a set, as a signed long."""
-    return int(mix64(np.sum(mix64(shingles), dtype=np.uint64, keepdims=True) + mix64(np.array([len(shingles)], dtype=np.uint64))).view(np.int64)[0])
-
-
-def _band(n: int) -> int:
-    return (n.bit_length() - 1) // 2  # base BAND
-
-
-def part_signatures(shingles: np.ndarray) -> list[tuple[np.ndarray, int]]:
-    """For each band in which a set signs: signatures of all parts that hold shingles, and how many of them to use."""
-    n = len(shingles)
-    home, most = _band(n), n * DEN // NUM
-    top = BAND ** (home + 1) - 1
-    out, short = [], False
-    contents = mix64(shingles)
-    for band, largest in ((home, min(most, top)), (home + 1, most)):
-        if band > home and most <= top:
-            break
-        tag = np.uint64((band + 1) * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF)
-        bits = np.uint64((PARTS_OF * BAND ** (band + 1)).bit_length() - 1)
-        part = mix64(shingles ^ tag) >> (np.uint64(64) - bits)
-        order = np.argsort(part)
-        part = part[order]
-        begins = np.flatnonzero(np.concatenate(([True], part[1:] != part[:-1])))
-        sums = np.add.reduceat(contents[order], begins)
-        use = (n + largest) * (DEN - NUM) // (DEN + NUM) + 1
-        short |= len(begins) < use
-        out.append((mix64(sums + part[begins] * np.uint64(0xD1342543DE82EF95) + tag), use))
-    if short:
-        out.append((mix64(shingles + np.uint64(0x632BE59BD9B4E019)), n - -(-n * NUM // DEN) + 1))
-    return out
+#: Ways in which the members of a frequent signature are dealt out.
+SALTS = 64
+
+
+class ShingleSets:
+    """Sorted distinct shingle hashes of the texts of a batch, end to end in `items`; text i has items[bounds[i]:bounds[i + 1]]."""
+
+    def __init__(self, texts: list[str | None]):
+        words = WordBatch(texts, lower=True)
+        runs = run_hashes(words.hashes, SHINGLE)
+        found, sizes = [], np.zeros(len(texts), dtype=np.int64)
+        for i, (lo, hi) in enumerate(zip(words.first[:-1], words.first[1:], strict=True)):
+            if hi - lo >= SHINGLE:
+                own = np.sort(runs[lo : hi - SHINGLE + 1])
+                own = own[np.concatenate(([True], own[1:] != own[:-1]))]
+            elif hi > lo:
+                own = span_hashes(words.hashes[lo:hi], np.array([0]), np.array([hi - lo]))
+            else:
+                continue
+            sizes[i] = len(own)
+            found.append(own)
+        self.sizes, self.items = sizes, np.concatenate(found) if found else np.empty(0, dtype=np.uint64)
+        self.bounds = np.concatenate(([0], np.cumsum(sizes)))
+        self.filled = np.flatnonzero(sizes)
+        self.contents = mix64(self.items)
+        sums = np.add.reduceat(self.contents, self.bounds[self.filled]) if len(self.filled) else np.empty(0, dtype=np.uint64)
+        #: One 64-bit identity of each set that isn't empty, as signed longs, in the order of `filled`.
+        self.keys = mix64(sums + mix64(sizes[self.filled].astype(np.uint64))).view(np.int64)
+
+    def __iter__(self) -> Iterator[np.ndarray]:
+        for lo, hi in zip(self.bounds[:-1], self.bounds[1:], strict=True):
+            yield self.items[lo:hi]
+
+
+class Signatures:
+    """Signatures of the parts of all sets of a batch, in runs: run r is of set `owner[r]` (a place in `filled`), takes
+    values[bounds[r]:bounds[r + 1]], and `use[r]` of them are to be used."""
+
+    def __init__(self, sets: ShingleSets):
+        n = sets.sizes[sets.filled]
+        home = (np.frexp(n.astype(np.float64))[1] - 1) // 2  # powers of BAND
+        most = n * DEN // NUM
+        top = BAND ** (home + 1) - 1
+        upper = np.flatnonzero(most > top)
+        values, owners, uses = [], [], []
+        enough = np.ones(len(n), dtype=bool)
+        for which, band, largest in ((np.arange(len(n)), home, np.minimum(most, top)), (upper, home[upper] + 1, most[upper])):
+            if not len(which):
+                continue
+            at, owner = _stretches(sets.bounds[sets.filled[which]], n[which])
+            tag = (band + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+            bits = (2 * (band + 1) + PARTS_OF.bit_length() - 1).astype(np.uint64)
+            # Items are sorted, so a part, the items of one prefix of bits, is a stretch of them.
+            part = sets.items[at] >> (np.uint64(64) - bits)[owner]
+            begins = np.flatnonzero(np.concatenate(([True], (part[1:] != part[:-1]) | (owner[1:] != owner[:-1]))))
+            sums = np.add.reduceat(sets.contents[at], begins)
+            of = owner[begins]
+            values.append(mix64(sums + part[begins] * np.uint64(0xD1342543DE82EF95) + tag[of]))
+            owners.append(which[of])
+            use = (n[which] + largest) * (DEN - NUM) // (DEN + NUM) + 1
+            uses.append(use)
+            enough[which] &= np.bincount(of, minlength=len(which)) >= use
+        short = np.flatnonzero(~enough)
+        if len(short):
+            at, owner = _stretches(sets.bounds[sets.filled[short]], n[short])
+            values.append(mix64(sets.items[at] + np.uint64(0x632BE59BD9B4E019)))
+            owners.append(short[owner])
+            uses.append(n[short] + (-n[short] * NUM) // DEN + 1)
+        self.values = np.concatenate(values) if values else np.empty(0, dtype=np.uint64)
+        self.owner, self.use, sizes = [], np.concatenate(uses) if uses else [], []
+        for own in owners:
+            starts = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
+            self.owner.append(own[starts])
+            sizes.append(np.diff(np.concatenate((starts, [len(own)]))))
+        self.owner = np.concatenate(self.owner) if owners else np.empty(0, dtype=np.int64)
+        self.bounds = np.concatenate(([0], np.cumsum(np.concatenate(sizes)))) if owners else np.zeros(1, dtype=np.int64)
+
+
+def _stretches(starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Indices of stretches of an array, and the number of the stretch that each belongs to."""
+    owner = np.repeat(np.arange(len(starts)), sizes)
+    return np.arange(len(owner)) + np.repeat(starts - (np.cumsum(sizes) - sizes), sizes), owner
 
 
 def _cells(signatures: np.ndarray) -> np.ndarray:
@@ -97,13 +132,11 @@ def _documents_and_sketch(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFr
     """A row for each document with its set's key and size; at the end the counts of this partition's signatures."""
     counts = np.zeros(1 << CELL_BITS, dtype=np.uint32)
     for part in text_batches(batches):
-        keys, sizes = [], []
-        for shingles in shingle_sets(WordBatch(none_texts(part["text"]), lower=True)):
-            keys.append(set_key(shingles) if len(shingles) else None)
-            sizes.append(len(shingles))
-            if len(shingles):
-                np.add.at(counts, _cells(np.concatenate([s for s, _ in part_signatures(shingles)])), 1)
-        yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64").to_numpy(), "set": pd.array(keys, dtype="Int64"), "n": sizes, "piece": None, "counts": None})
+        sets = ShingleSets(none_texts(part["text"]))
+        keys = pd.array([None] * len(part), dtype="Int64")
+        keys[sets.filled] = sets.keys
+        np.add.at(counts, _cells(Signatures(sets).values), np.uint32(1))
+        yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64").to_numpy(), "set": keys, "n": sets.sizes, "piece": None, "counts": None})
     pieces = [(i, x.tobytes()) for i, x in enumerate(np.split(counts, PIECES)) if x.any()]
     yield pd.DataFrame({"doc_id": None, "set": None, "n": None, "piece": [i for i, _ in pieces], "counts": [x for _, x in pieces]})
 
@@ -132,42 +165,47 @@ def _signature_rows(sketch, frequent: int):
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         counts = sketch.value
         for part in text_batches(batches):
-            keys, sizes, chosen, scores, seen = [], [], [], [], set()
-            for shingles in shingle_sets(WordBatch(none_texts(part["text"]), lower=True)):
-                if not len(shingles) or (key := set_key(shingles)) in seen:
-                    continue
-                seen.add(key)
-                for signatures, use in part_signatures(shingles):
-                    held = counts[_cells(signatures)]
-                    picked = np.lexsort((signatures, held))[:use] if len(signatures) > use else np.arange(len(signatures))
-                    chosen.append(np.stack((signatures[picked], held[picked].astype(np.uint64))))
-                    keys.append(key)
-                    sizes.append(len(picked))
-                    scores.append(int(held.sum() // len(held)))
-            if not keys:
+            sets = ShingleSets(none_texts(part["text"]))
+            signatures = Signatures(sets)
+            held = counts[_cells(signatures.values)]
+            rank = np.minimum(held, (1 << 24) - 1).astype(np.uint64) << np.uint64(40) | signatures.values >> np.uint64(24)
+            _, first = np.unique(sets.keys, return_index=True)
+            new = np.zeros(len(sets.keys), dtype=bool)
+            new[first] = True
+            chosen, sizes, scores = [], [], []
+            for owner, use, lo, hi in zip(signatures.owner, signatures.use, signatures.bounds[:-1], signatures.bounds[1:], strict=True):
+                use = min(use, hi - lo) if new[owner] else 0
+                chosen.append(lo + (np.argpartition(rank[lo:hi], use)[:use] if use < hi - lo else np.arange(hi - lo)))
+                sizes.append(use)
+                scores.append(held[lo:hi].mean() if use else 0)
+            if not chosen:
                 continue
-            signatures, held = np.concatenate(chosen, axis=1)
-            hot = held >= frequent
-            yield pd.DataFrame({"sig": signatures.view(np.int64), "set": np.repeat(np.array(keys, dtype=np.int64), sizes), "score": np.where(hot, np.repeat(np.array(scores, dtype=np.int64), sizes), -1)})
+            at = np.concatenate(chosen)
+            hot = held[at] >= frequent
+            score = np.minimum(np.repeat(np.array(scores), sizes), 2_000_000_000).astype(np.int32)
+            yield pd.DataFrame({"sig": signatures.values[at].view(np.int64), "set": np.repeat(sets.keys[signatures.owner], sizes), "score": np.where(hot, score, np.int32(-1))})
 
     return rows
 
 
 def _shared_groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """From rows sorted by signature and set: the rows of groups with several sets, with the group's first set as leader."""
-    rest = np.empty((2, 0), dtype=np.int64)
+    """From rows sorted by signature and set: each once, without those whose rare signature no other set has; a rare group's first set leads it.
+
+    Frequent signatures come in several partitions, pass, and get their leaders later.
+    """
+    rest = np.empty((3, 0), dtype=np.int64)
 
     def groups(rows: np.ndarray) -> pd.DataFrame:
         new = np.ones(rows.shape[1], dtype=bool)
         new[1:] = (rows[0, 1:] != rows[0, :-1]) | (rows[1, 1:] != rows[1, :-1])
-        sig, member = rows[:, new]
+        sig, member, score = rows[:, new]
         begins = np.flatnonzero(np.concatenate(([True], sig[1:] != sig[:-1]))) if len(sig) else np.empty(0, dtype=np.int64)
         size = np.diff(np.concatenate((begins, [len(sig)])))
-        leader, many = np.repeat(member[begins], size), np.repeat(size > 1, size)
-        return pd.DataFrame({"sig": sig[many], "set": member[many], "leader": leader[many]})
+        leader, kept = np.repeat(member[begins], size), np.repeat(size > 1, size) | (score >= 0)
+        return pd.DataFrame({"sig": sig[kept], "set": member[kept], "leader": leader[kept], "score": score[kept]})
 
     for frame in batches:
-        rows = np.concatenate((rest, frame[["sig", "set"]].to_numpy(dtype=np.int64).T), axis=1)
+        rows = np.concatenate((rest, frame[["sig", "set", "score"]].to_numpy(dtype=np.int64).T), axis=1)
         cut = int(np.searchsorted(rows[0], rows[0, -1])) if rows.shape[1] else 0
         rest = rows[:, cut:]
         yield groups(rows[:, :cut])
@@ -176,9 +214,10 @@ def _shared_groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def _set_arrays(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for part in text_batches(batches):
-        found = list(zip(part["set"], shingle_sets(WordBatch(none_texts(part["text"]), lower=True)), strict=True))
-        found = [(key, x.view(np.int64)) for key, x in found if len(x) and set_key(x) == key]  # a doc_id may stand on several texts
-        yield pd.DataFrame({"set": [key for key, _ in found], "items": [x for _, x in found]})
+        sets = ShingleSets(none_texts(part["text"]))
+        wanted = part["set"].to_numpy()
+        mine = [(key, sets.items[sets.bounds[i] : sets.bounds[i + 1]].view(np.int64)) for i, key in zip(sets.filled, sets.keys, strict=True) if wanted[i] == key]  # a doc_id may stand on several texts
+        yield pd.DataFrame({"set": [key for key, _ in mine], "items": [x for _, x in mine]})
 
 
 def _verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
@@ -222,16 +261,15 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     shared_sketch = spark.sparkContext.broadcast(sketch)
     of_docs = rows.filter("piece is null").select("doc_id", "set", "n")
     sets = of_docs.filter("set is not null and doc_id is not null").groupBy("set").agg(F.min("doc_id").alias("doc_id"))
-    signed = texts.filter("doc_id is not null").mapInPandas(_signature_rows(shared_sketch, frequent), "sig long, set long, score long")
-    signed = keep_table(signed)
-    rare = signed.filter("score < 0").select("sig", "set")
-    shared = rare.repartition("sig").sortWithinPartitions("sig", "set").mapInPandas(_shared_groups, "sig long, set long, leader long")
-    hot = signed.filter("score >= 0").groupBy("sig", "set").agg(F.max("score").alias("score"))
+    signed = texts.filter("doc_id is not null").mapInPandas(_signature_rows(shared_sketch, frequent), "sig long, set long, score int")
+    dealt = signed.repartition("sig", F.when(F.col("score") >= 0, F.pmod("set", F.lit(SALTS))).otherwise(0))
+    shared = keep_table(dealt.sortWithinPartitions("sig", "set").mapInPandas(_shared_groups, "sig long, set long, leader long, score int"))
+    hot = shared.filter("score >= 0").select("sig", "set", "score")
     leaders = keep_table(hot.groupBy("sig").agg(F.max(F.struct("score", "set")).alias("best")).select("sig", F.col("best.set").alias("leader")))
-    groups = keep_table(shared.union(hot.join(leaders, "sig").select("sig", "set", "leader")))
+    groups = shared.filter("score < 0").select("sig", "set", "leader").union(hot.join(leaders, "sig").select("sig", "set", "leader"))
     ends = F.least("set", "leader").alias("a"), F.greatest("set", "leader").alias("b")
     to_leaders = keep_table(groups.filter("set <> leader").select(*ends).distinct())
-    members = groups.select("set").distinct().join(sets, "set")
+    members = shared.select("set").distinct().join(sets, "set")
     arrays = keep_table(texts.join(members, "doc_id").select("text", "set").mapInPandas(_set_arrays, "set long, items array<long>").dropDuplicates(["set"]))
     links = keep_table(_verified(to_leaders, arrays))
     labels = components(links)
