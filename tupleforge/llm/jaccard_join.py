@@ -10,10 +10,11 @@ single shingles too, as do all others like it, so no similar pair is ever lost.
 The order puts rare parts first: a sketch of fixed size counts the contents of parts over all documents, and what
 thousands of documents share (a licence line, a quoted passage) is used by those sets only that hold little else.
 
-Sets that share a signature meet their group's leader first; links are verified on whole sets and joined to
-components. Groups whose members are still in different components then try exactly the pairs across components. Groups
-of rare signatures are bounded by the sketch; members of frequent signatures are dealt out by (signature, set), never
-gathered, and joined by plain equi-joins that adaptive execution can split.
+All sets that share a signature share its leader, so the clusters of leaders hold every pair that may be similar. Clusters are cut
+into units of bounded size, in which whole sets are compared pair by pair and only links that join something come out. Of a
+cluster of several units, the sets that aren't yet in its main component then meet the other members in units as well, so
+large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried. Groups of rare
+signatures are bounded by the sketch; the members of frequent ones are dealt out, never gathered.
 
 Defined results: words are lower-cased in A-Z only; a null or blank text has no shingles and links with nothing; fewer
 than five words make one shingle; equal sets are one set, represented by its smallest doc_id; rows that repeat a doc_id
@@ -40,6 +41,8 @@ BAND, PARTS_OF = 4, 2
 CELL_BITS, PIECES = 22, 64
 #: A signature is frequent if its cell holds at least so many, and so many times the mean cell.
 FREQUENT, FREQUENT_TIMES = 48, 4
+#: Sets of a unit within which all pairs are tried.
+UNIT = 256
 #: Ways in which the members of a frequent signature are dealt out.
 SALTS = 64
 
@@ -212,25 +215,73 @@ def _shared_groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     yield groups(rest)
 
 
-def _set_arrays(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    for part in text_batches(batches):
-        sets = ShingleSets(none_texts(part["text"]))
-        wanted = part["set"].to_numpy()
-        mine = [(key, sets.items[sets.bounds[i] : sets.bounds[i + 1]].view(np.int64)) for i, key in zip(sets.filled, sets.keys, strict=True) if wanted[i] == key]  # a doc_id may stand on several texts
-        yield pd.DataFrame({"set": [key for key, _ in mine], "items": [x for _, x in mine]})
-
-
-def _verified(pairs: DataFrame, arrays: DataFrame) -> DataFrame:
-    """Those of the pairs (a, b) whose whole sets are similar enough."""
-    one, two = arrays.select(F.col("set").alias("a"), F.col("items").alias("x")), arrays.select(F.col("set").alias("b"), F.col("items").alias("y"))
-    sizes = arrays.select("set", F.size("items").alias("n"))
-    likely = (
-        pairs.join(sizes.select(F.col("set").alias("a"), F.col("n").alias("na")), "a")
-        .join(sizes.select(F.col("set").alias("b"), F.col("n").alias("nb")), "b")
-        .filter(f"{DEN} * least(na, nb) >= {NUM} * greatest(na, nb)")
-    )
-    both = likely.select("a", "b").join(one, "a").join(two, "b").withColumn("same", F.size(F.array_intersect("x", "y")))
-    return both.filter(f"{DEN} * same >= {NUM} * (size(x) + size(y) - same)").select("a", "b")
+def _similar_pairs(items: list[np.ndarray], apart: np.ndarray | None = None) -> list[tuple[int, int]]:
+    """Similar pairs among the sets of one unit, or those of them whose values in `apart` differ."""
+    sizes = np.array([len(x) for x in items])
+    value, row = np.concatenate(items), np.repeat(np.arange(len(items)), sizes)
+    order = np.argsort(value, kind="stable")
+    value, row = value[order], row[order]
+    same = np.zeros(len(items) ** 2, dtype=np.int64)
+    at, far = np.arange(len(value) - 1), 1
+    while len(at := at[value[at] == value[at + far]]):
+        same += np.bincount(row[at] * len(items) + row[at + far], minlength=len(same))
+        far += 1
+        at = at[at + far < len(value)]
+    met = np.flatnonzero(same)
+    one, two = met // len(items), met % len(items)
+    linked = DEN * same[met] >= NUM * (sizes[one] + sizes[two] - same[met])
+    if apart is not None:
+        linked &= apart[one] != apart[two]
+    return list(zip(one[linked].tolist(), two[linked].tolist(), strict=True))
+
+
+def _unit_links(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """From texts sorted by unit: links that join what is similar within each unit, no more than a unit has sets."""
+
+    def links(unit: list[tuple]) -> tuple[list[int], list[int]]:
+        texts, wanted, labels = (list(x) for x in zip(*unit, strict=True))
+        sets = ShingleSets(texts)
+        mine = {}
+        for i, key in zip(sets.filled, sets.keys, strict=True):
+            if wanted[i] == key:  # a doc_id may stand on several texts
+                mine.setdefault(key, (sets.items[sets.bounds[i] : sets.bounds[i + 1]], labels[i]))
+        if len(mine) < 2:
+            return [], []
+        keys = list(mine)
+        apart = None if labels[0] is None else np.array([label for _, label in mine.values()])
+        parent = list(range(len(keys)))
+        for i, j in _similar_pairs([x for x, _ in mine.values()], apart):
+            while parent[i] != i:
+                i = parent[i]
+            while parent[j] != j:
+                j = parent[j]
+            parent[max(i, j)] = min(i, j)
+        joined = [i for i in range(len(keys)) if parent[i] != i]
+        return [int(keys[parent[i]]) for i in joined], [int(keys[i]) for i in joined]
+
+    unit: list[tuple] = []
+    now = None
+    for frame in batches:
+        labels = frame["label"].astype(object).where(frame["label"].notna(), None)
+        a, b = [], []
+        for key, text, own, label in zip(zip(frame["leader"], frame["block"], frame["part"], strict=True), none_texts(frame["text"]), frame["set"], labels, strict=True):
+            if key != now and unit:
+                found = links(unit)
+                a += found[0]
+                b += found[1]
+                unit = []
+            now = key
+            unit.append((text, own, label))
+        yield pd.DataFrame({"a": a, "b": b}, dtype="int64")
+    if unit:
+        a, b = links(unit)
+        yield pd.DataFrame({"a": a, "b": b}, dtype="int64")
+
+
+def _links_of_units(units: DataFrame, texts: DataFrame) -> DataFrame:
+    """Links found in units (leader, block, part, set, label) of bounded size."""
+    filled = units.join(texts, "set").repartition("leader", "block", "part").sortWithinPartitions("leader", "block", "part")
+    return filled.select("leader", "block", "part", "set", "label", "text").mapInPandas(_unit_links, "a long, b long")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -267,20 +318,29 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     hot = shared.filter("score >= 0").select("sig", "set", "score")
     leaders = keep_table(hot.groupBy("sig").agg(F.max(F.struct("score", "set")).alias("best")).select("sig", F.col("best.set").alias("leader")))
     groups = shared.filter("score < 0").select("sig", "set", "leader").union(hot.join(leaders, "sig").select("sig", "set", "leader"))
-    ends = F.least("set", "leader").alias("a"), F.greatest("set", "leader").alias("b")
-    to_leaders = keep_table(groups.filter("set <> leader").select(*ends).distinct())
-    members = shared.select("set").distinct().join(sets, "set")
-    arrays = keep_table(texts.join(members, "doc_id").select("text", "set").mapInPandas(_set_arrays, "set long, items array<long>").dropDuplicates(["set"]))
-    links = keep_table(_verified(to_leaders, arrays))
+    # Everything that shares a signature shares its leader: clusters of leaders hold all pairs that may be similar.
+    pairs = keep_table(groups.filter("set <> leader").select("leader", "set").distinct())
+    sizes = keep_table(pairs.groupBy("leader").agg(F.ceil((F.count(F.lit(1)) + 1) / UNIT).cast("int").alias("blocks")))
+    placed = pairs.join(sizes, "leader").select("leader", "set", "blocks", F.pmod(F.xxhash64("set"), "blocks").cast("int").alias("block"))
+    leading = sizes.select("leader", F.col("leader").alias("set"), "blocks", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
+    placed = keep_table(placed.union(leading))
+    members = placed.select("set").distinct().join(sets, "set")
+    member_texts = keep_table(texts.join(members, "doc_id").select("set", "text"))
+    no_label = F.lit(None).cast("long").alias("label")
+    links = keep_table(_links_of_units(placed.select("leader", "block", F.lit(0).alias("part"), "set", no_label), member_texts))
     labels = components(links)
-    labelled = keep_table(groups.select("sig", "set").join(labels, "set", "left").select("sig", "set", F.coalesce("label", "set").alias("label")))
-    mixed = labelled.groupBy("sig").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter("lo < hi").select("sig")
-    open_groups = keep_table(labelled.join(keep_table(mixed), "sig"))
-    one, two = (open_groups.select("sig", F.col("set").alias(s), F.col("label").alias(f"label_{s}")) for s in "ab")
-    across = one.join(two, "sig").filter("label_a < label_b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    untried = keep_table(across.join(to_leaders, ["a", "b"], "left_anti"))
-    more = _verified(untried, arrays)
-    labels = components(links.union(more))
+    # Clusters of several blocks: what isn't yet in the cluster's main component meets all members of other components.
+    large = placed.filter("blocks > 1").dropDuplicates(["leader", "set"])
+    large = keep_table(large.join(labels, "set", "left").withColumn("label", F.coalesce("label", "set")))
+    counts = large.groupBy("leader", "label").agg(F.count(F.lit(1)).alias("n"))
+    shares = counts.groupBy("leader").agg(F.max(F.struct("n", "label")).alias("main"), F.sum("n").alias("all")).filter("all > main.n")
+    shares = keep_table(shares.select("leader", F.col("main.label").alias("main"), F.ceil((F.col("all") - F.col("main.n")) / UNIT).cast("int").alias("parts")))
+    rest = large.join(shares, "leader")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    apart = rest.filter("label <> main").select("leader", every("blocks").alias("block"), F.pmod(F.xxhash64("set", F.lit(1)), "parts").cast("int").alias("part"), "set", "label")
+    whole = rest.select("leader", "block", every("parts").alias("part"), "set", "label")
+    units = keep_table(apart.union(whole).distinct())
+    labels = components(links.union(_links_of_units(units, member_texts)))
     with_label = sets.join(labels, "set", "left").select("set", "doc_id", F.coalesce("label", "set").alias("label"))
     smallest = with_label.groupBy("label").agg(F.min("doc_id").alias("component_id"))
     roots = keep_table(with_label.join(smallest, "label").select("set", "component_id"))
