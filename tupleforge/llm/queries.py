@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,6 +18,28 @@ def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kept.select("doc_id", "n_words", "n_removed", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
+def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tupleforge.llm.bpe import encode_documents
+
+    return encode_documents(table(spark, sf_dir, "documents"), _digests, "n_tokens long, ids_sha256 string, decoded_sha256 string")
+
+
+def _digests(codec, ids: list[int]) -> tuple:
+    """Columns of op3 from the ids of a text and the text they decode to."""
+    names = codec.names
+    listed = ",".join([names[i] for i in ids])
+    decoded = codec.decode(ids).encode("utf-8", "surrogatepass")
+    return len(ids), hashlib.sha256(listed.encode()).hexdigest(), hashlib.sha256(decoded).hexdigest()
+
+
+def op4_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tupleforge.llm.quality import KEEP, fit_quality, held_out, score_quality
+
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    model = fit_quality(docs, labels, ~held_out(F.col("doc_id")))
+    return score_quality(docs, model).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= KEEP).cast("int").alias("predicted"))
+
+
 def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tupleforge.llm.mixing import mix_report
 
@@ -50,6 +73,15 @@ FROM w
 """
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tupleforge.llm.quality import held_out
+    from tupleforge.llm.toxicity import TOXIC, score_toxicity
+
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    out = held_out(F.col("doc_id"), 3, 1)
+    return score_toxicity(docs, labels, ~out).select("doc_id", out.alias("held_out"), "score", (F.col("score") >= TOXIC).cast("int").alias("predicted"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
