@@ -33,16 +33,18 @@ from tupleforge.llm.common import none_texts, text_batches
 SAMPLE, CANDIDATES = 20_000, 4_000
 #: Lengths of word beginnings that may enter the list.
 STEMS = (4, 5, 6)
+#: Least log-likelihood ratio of an entry over the texts that no entry before it explains.
+LEFT_GAIN = 4.0
 #: A text is toxic from this score on.
 TOXIC = 0.7
 #: What a sign may stand for.
-SIGNS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "€": "e", "£": "l", "¡": "i", "¢": "c"}
+SIGNS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "€": "e", "£": "l", "¡": "i", "¢": "c"}
 #: Costs, as natural logarithms, of a sign for a letter, of each letter too many, and of a gap within a word.
 SIGN_COST, REPEAT_COST, GAP_COST = -1.0, -0.7, -0.4
 _LETTER = "a-zà-öø-ÿœßα-ωа-я"
 #: Stretches that may be disguised: letters with signs among them, letters drawn out, letters spaced apart.
 _SPACED = rf"(?<![{_LETTER}0-9])(?:[{_LETTER}0-9@$!|+€][ .\-_*]{{1,2}}){{2,}}[{_LETTER}0-9@$!|+€](?![{_LETTER}0-9])"
-_SIGNED = rf"(?<![^\s\"'(\[,.;:*_\-])(?=[^\s]*[{_LETTER}])(?=[^\s]*[0-9@$|+€!(])[{_LETTER}0-9@$!|+(€]*[{_LETTER}0-9@$|+€]"
+_SIGNED = rf"(?<![^\s\"'(\[,.;:*_\-])(?=[^\s]*[{_LETTER}])(?=[^\s]*[0-9@$|+€!])[{_LETTER}0-9@$!|+€]*[{_LETTER}0-9@$|+€]"
 _DRAWN = rf"[{_LETTER}]*([{_LETTER}])\1\1[{_LETTER}]*"
 _DOTTED = rf"(?<![{_LETTER}])[{_LETTER}]+(?:[*.\-_][{_LETTER}]+)+(?![{_LETTER}])"
 DISGUISED = re.compile(f"{_SPACED}|{_SIGNED}|{_DRAWN}|{_DOTTED}")
@@ -179,15 +181,18 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, usable: Column, model, most:
     of: dict[str, dict[int, int]] = defaultdict(dict)
     for feature, doc, label in zip(found["feature"], found["doc_id"], found["label"], strict=True):
         of[feature][doc] = label
-    least = math.log(max(len(of), 2)) + 5.0
+    least = math.log(max(len(of), 2)) + 3.0
+    full = {f: Counter(docs_of.values()) for f, docs_of in of.items()}
+    of = {f: docs_of for f, docs_of in of.items() if _gain(full[f][1], full[f][0], base) >= least}
     entries: dict[str, float] = {}
     explained: set[int] = set()
     while of:
+        # What stands out over all texts enters while some texts are left that nothing before it explains.
         counts = {f: Counter(label for doc, label in docs_of.items() if doc not in explained) for f, docs_of in of.items()}
         best = max(counts, key=lambda f: (_gain(counts[f][1], counts[f][0], base), len(f), f))
-        if _gain(counts[best][1], counts[best][0], base) < least:
+        if counts[best][1] < 2 or _gain(counts[best][1], counts[best][0], base) < LEFT_GAIN:
             break
-        entries[best] = (counts[best][1] + base) / (counts[best][1] + counts[best][0] + 1)
+        entries[best] = (full[best][1] + base) / (full[best].total() + 1)
         explained |= set(of.pop(best))
         of = {f: docs_of for f, docs_of in of.items() if any(doc not in explained for doc in docs_of)}
     left = toxic - sum(label for doc, label in {doc: label for doc, label in zip(found["doc_id"], found["label"], strict=True)}.items() if doc in explained)
