@@ -16,6 +16,7 @@ each; an empty table gives no rows.
 
 from __future__ import annotations
 
+import hashlib
 import math
 import re
 from collections import Counter, defaultdict
@@ -35,6 +36,8 @@ SAMPLE, CANDIDATES = 20_000, 4_000
 STEMS = (4, 5, 6)
 #: Least log-likelihood ratio of an entry over the texts that no entry before it explains.
 LEFT_GAIN = 4.0
+#: An entry of so many times the least ratio enters whatever else explains its texts.
+SURE = 2.5
 #: A text is toxic from this score on.
 TOXIC = 0.7
 #: What a sign may stand for.
@@ -138,7 +141,8 @@ def _sample_features(model):
         restorer = Restorer(model.value)
         for part in text_batches(batches):
             found = [sorted(features(restorer.text(t or ""))) for t in none_texts(part["text"])]
-            yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "feature": found})
+            twins = ["".join(sorted(hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))[:2]) for own in found]
+            yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "feature": found, "twin": twins})
 
     return rows
 
@@ -164,7 +168,9 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, usable: Column, model, most:
         .select("doc_id", "label")
     )
     sample = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id")
-    spread = sample.mapInPandas(_sample_features(model), "doc_id long, label int, feature array<string>")
+    spread = sample.mapInPandas(_sample_features(model), "doc_id long, label int, feature array<string>, twin string")
+    # Copies would make words of one text look like words of toxic texts: of texts with the same smallest word hashes one counts.
+    spread = spread.groupBy("twin").agg(F.min_by(F.struct("doc_id", "label", "feature"), "doc_id").alias("one")).select("one.*")
     # Counts are taken in Spark; only features that stand out, and where they occur, come to the driver.
     spread = spread.select("doc_id", "label", F.explode("feature").alias("feature")).dropDuplicates(["doc_id", "feature"])
     spread.persist()
@@ -184,7 +190,8 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, usable: Column, model, most:
     least = math.log(max(len(of), 2)) + 3.0
     full = {f: Counter(docs_of.values()) for f, docs_of in of.items()}
     of = {f: docs_of for f, docs_of in of.items() if _gain(full[f][1], full[f][0], base) >= least}
-    entries: dict[str, float] = {}
+    chance = lambda f: (full[f][1] + base) / (full[f].total() + 1)
+    entries: dict[str, float] = {f: chance(f) for f in of if _gain(full[f][1], full[f][0], base) >= SURE * least and chance(f) > 0.9}
     explained: set[int] = set()
     while of:
         # What stands out over all texts enters while some texts are left that nothing before it explains.
@@ -192,7 +199,7 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, usable: Column, model, most:
         best = max(counts, key=lambda f: (_gain(counts[f][1], counts[f][0], base), len(f), f))
         if counts[best][1] < 2 or _gain(counts[best][1], counts[best][0], base) < LEFT_GAIN:
             break
-        entries[best] = (full[best][1] + base) / (full[best].total() + 1)
+        entries[best] = chance(best)
         explained |= set(of.pop(best))
         of = {f: docs_of for f, docs_of in of.items() if any(doc not in explained for doc in docs_of)}
     left = toxic - sum(label for doc, label in {doc: label for doc, label in zip(found["doc_id"], found["label"], strict=True)}.items() if doc in explained)
