@@ -11,7 +11,8 @@ The order puts rare parts first: a sketch of fixed size counts the contents of p
 thousands of documents share (a licence line, a quoted passage) is used by those sets only that hold little else.
 
 All sets that share a signature share its leader, so the clusters of leaders hold every pair that may be similar. Clusters are cut
-into units of bounded size, in which whole sets are compared pair by pair and only links that join something come out. Of a
+into units of bounded size. There, parity bits of all sets (a bit for each shingle, which can't differ in more places than the sets
+themselves) tell which may be similar to any other; those are compared whole, and only links that join something come out. Of a
 cluster of several units, the sets that aren't yet in its main component then meet the other members in units as well, so
 large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried. Groups of rare
 signatures are bounded by the sketch; the members of frequent ones are dealt out, never gathered.
@@ -72,9 +73,15 @@ class ShingleSets:
         #: One 64-bit identity of each set that isn't empty, as signed longs, in the order of `filled`.
         self.keys = mix64(sums + mix64(sizes[self.filled].astype(np.uint64))).view(np.int64)
 
-    def __iter__(self) -> Iterator[np.ndarray]:
-        for lo, hi in zip(self.bounds[:-1], self.bounds[1:], strict=True):
-            yield self.items[lo:hi]
+    def parities(self) -> list[bytes]:
+        """For each set of `filled`, as many bits as its size rounded up to a power of 2 (64 at least): the parity of its items that
+        hash to each bit. Sets that differ in d items differ in d bits at most, also after the halves of the longer are folded."""
+        n = self.sizes[self.filled]
+        bits = np.maximum(64, 1 << np.ceil(np.log2(np.maximum(n, 1))).astype(np.int64))
+        begin = np.concatenate(([0], np.cumsum(bits)))
+        place = np.repeat(begin[:-1], n) + (self.contents & np.repeat(bits - 1, n).astype(np.uint64)).astype(np.int64)
+        packed = np.packbits((np.bincount(place, minlength=begin[-1]) & 1).astype(np.uint8), bitorder="little").tobytes()
+        return [packed[lo // 8 : hi // 8] for lo, hi in zip(begin[:-1], begin[1:], strict=True)]
 
 
 class Signatures:
@@ -138,10 +145,12 @@ def _documents_and_sketch(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFr
         sets = ShingleSets(none_texts(part["text"]))
         keys = pd.array([None] * len(part), dtype="Int64")
         keys[sets.filled] = sets.keys
+        parities = np.full(len(part), None, dtype=object)
+        parities[sets.filled] = sets.parities()
         np.add.at(counts, _cells(Signatures(sets).values), np.uint32(1))
-        yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64").to_numpy(), "set": keys, "n": sets.sizes, "piece": None, "counts": None})
+        yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64").to_numpy(), "set": keys, "n": sets.sizes, "parity": parities, "piece": None, "counts": None})
     pieces = [(i, x.tobytes()) for i, x in enumerate(np.split(counts, PIECES)) if x.any()]
-    yield pd.DataFrame({"doc_id": None, "set": None, "n": None, "piece": [i for i, _ in pieces], "counts": [x for _, x in pieces]})
+    yield pd.DataFrame({"doc_id": None, "set": None, "n": None, "parity": None, "piece": [i for i, _ in pieces], "counts": [x for _, x in pieces]})
 
 
 def _sum_pieces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -278,10 +287,68 @@ def _unit_links(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         yield pd.DataFrame({"a": a, "b": b}, dtype="int64")
 
 
-def _links_of_units(units: DataFrame, texts: DataFrame) -> DataFrame:
-    """Links found in units (leader, block, part, set, label) of bounded size."""
-    filled = units.join(texts, "set").repartition("leader", "block", "part").sortWithinPartitions("leader", "block", "part")
-    return filled.select("leader", "block", "part", "set", "label", "text").mapInPandas(_unit_links, "a long, b long")
+def _maybe_similar(sizes: np.ndarray, parities: list[bytes], apart: np.ndarray | None) -> np.ndarray:
+    """Which sets of a unit differ from some other in few enough bits of parity to be similar to it."""
+    length = np.array([len(x) // 8 for x in parities])
+    found = np.zeros(len(sizes), dtype=bool)
+    for words in np.unique(length):
+        own, longer = np.flatnonzero(length == words), np.flatnonzero(length == 2 * words)
+        bits = np.stack([np.frombuffer(parities[i], dtype=np.uint64) for i in own])
+        rows, others = own, bits
+        if len(longer):
+            twice = np.stack([np.frombuffer(parities[i], dtype=np.uint64) for i in longer])
+            rows, others = np.concatenate((own, longer)), np.concatenate((bits, twice[:, :words] ^ twice[:, words:]))
+        for at, (i, mine) in enumerate(zip(own, bits, strict=True)):
+            if at + 1 == len(rows):
+                break
+            partner = rows[at + 1 :]
+            differ = np.bitwise_count(others[at + 1 :] ^ mine).sum(1, dtype=np.int64)
+            near = (DEN + NUM) * differ <= (DEN - NUM) * (sizes[i] + sizes[partner])
+            if apart is not None:
+                near &= apart[partner] != apart[i]
+            if near.any():
+                found[i] = True
+                found[partner[near]] = True
+    return found
+
+
+def _hopeful(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """From rows sorted by unit: those whose set may be similar to another of the unit. Nothing similar is dropped."""
+    rest: pd.DataFrame | None = None
+    unit = ["leader", "block", "part"]
+
+    def kept(rows: pd.DataFrame) -> pd.DataFrame:
+        keys = rows[unit].to_numpy(dtype=np.int64)
+        begins = np.flatnonzero(np.concatenate(([True], (keys[1:] != keys[:-1]).any(axis=1))))
+        sizes, parities, labels = rows["n"].to_numpy(), rows["parity"].tolist(), rows["label"].to_numpy(dtype=np.float64, na_value=np.nan)
+        codes = rows["label"].astype("Int64")
+        keep = np.zeros(len(rows), dtype=bool)
+        for lo, hi in zip(begins, [*begins[1:], len(rows)], strict=True):
+            if hi - lo > 1:
+                apart = None if np.isnan(labels[lo]) else codes.iloc[lo:hi].to_numpy(dtype=np.int64)
+                keep[lo:hi] = _maybe_similar(sizes[lo:hi], parities[lo:hi], apart)
+        return rows.loc[keep, [*unit, "set", "label"]]
+
+    for frame in batches:
+        frame["label"] = frame["label"].astype("Int64")
+        rows = frame if rest is None else pd.concat((rest, frame), ignore_index=True)
+        last = (rows[unit] == rows[unit].iloc[-1]).all(axis=1).to_numpy() if len(rows) else np.zeros(0, dtype=bool)
+        rest = rows[last]
+        if not last.all():
+            yield kept(rows[~last].reset_index(drop=True))
+    if rest is not None and len(rest):
+        yield kept(rest.reset_index(drop=True))
+
+
+def _links_of_units(units: DataFrame, parities: DataFrame, sets: DataFrame, texts: DataFrame) -> DataFrame:
+    """Links found in units (leader, block, part, set, label) of bounded size: parities choose, whole sets decide."""
+    unit = ["leader", "block", "part"]
+    sized = units.join(parities, "set").repartition(*unit).sortWithinPartitions(*unit)
+    hopeful = keep_table(sized.select(*unit, "set", "label", "n", "parity").mapInPandas(_hopeful, "leader long, block int, part int, set long, label long"))
+    chosen = hopeful.select("set").distinct().join(sets, "set")
+    chosen_texts = keep_table(texts.join(chosen, "doc_id").select("set", "text"))
+    filled = hopeful.join(chosen_texts, "set").repartition(*unit).sortWithinPartitions(*unit)
+    return keep_table(filled.select(*unit, "set", "label", "text").mapInPandas(_unit_links, "a long, b long"))
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -306,12 +373,13 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, and component_id, the smallest doc_id that links reach, itself included."""
     spark = docs.sparkSession
     texts = docs.select("doc_id", "text")
-    rows = keep_table(texts.mapInPandas(_documents_and_sketch, "doc_id long, set long, n long, piece int, counts binary"))
+    rows = keep_table(texts.mapInPandas(_documents_and_sketch, "doc_id long, set long, n long, parity binary, piece int, counts binary"))
     sketch = _sketch(rows)
     frequent = max(FREQUENT, int(FREQUENT_TIMES * sketch.mean(dtype=np.float64)))
     shared_sketch = spark.sparkContext.broadcast(sketch)
     of_docs = rows.filter("piece is null").select("doc_id", "set", "n")
     sets = of_docs.filter("set is not null and doc_id is not null").groupBy("set").agg(F.min("doc_id").alias("doc_id"))
+    parities = rows.filter("set is not null and doc_id is not null").select("set", "n", "parity").dropDuplicates(["set"])
     signed = texts.filter("doc_id is not null").mapInPandas(_signature_rows(shared_sketch, frequent), "sig long, set long, score int")
     dealt = signed.repartition("sig", F.when(F.col("score") >= 0, F.pmod("set", F.lit(SALTS))).otherwise(0))
     shared = keep_table(dealt.sortWithinPartitions("sig", "set").mapInPandas(_shared_groups, "sig long, set long, leader long, score int"))
@@ -324,10 +392,8 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     placed = pairs.join(sizes, "leader").select("leader", "set", "blocks", F.pmod(F.xxhash64("set"), "blocks").cast("int").alias("block"))
     leading = sizes.select("leader", F.col("leader").alias("set"), "blocks", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
     placed = keep_table(placed.union(leading))
-    members = placed.select("set").distinct().join(sets, "set")
-    member_texts = keep_table(texts.join(members, "doc_id").select("set", "text"))
     no_label = F.lit(None).cast("long").alias("label")
-    links = keep_table(_links_of_units(placed.select("leader", "block", F.lit(0).alias("part"), "set", no_label), member_texts))
+    links = _links_of_units(placed.select("leader", "block", F.lit(0).alias("part"), "set", no_label), parities, sets, texts)
     labels = components(links)
     # Clusters of several blocks: what isn't yet in the cluster's main component meets all members of other components.
     large = placed.filter("blocks > 1").dropDuplicates(["leader", "set"])
@@ -340,7 +406,7 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     apart = rest.filter("label <> main").select("leader", every("blocks").alias("block"), F.pmod(F.xxhash64("set", F.lit(1)), "parts").cast("int").alias("part"), "set", "label")
     whole = rest.select("leader", "block", every("parts").alias("part"), "set", "label")
     units = keep_table(apart.union(whole).distinct())
-    labels = components(links.union(_links_of_units(units, member_texts)))
+    labels = components(links.union(_links_of_units(units, parities, sets, texts)))
     with_label = sets.join(labels, "set", "left").select("set", "doc_id", F.coalesce("label", "set").alias("label"))
     smallest = with_label.groupBy("label").agg(F.min("doc_id").alias("component_id"))
     roots = keep_table(with_label.join(smallest, "label").select("set", "component_id"))
