@@ -18,13 +18,19 @@ def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kept.select("doc_id", "n_words", "n_removed", F.sha2("kept_text", 256).alias("kept_sha256"))
 
 
+def op2_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tupleforge.llm.ann import nearest
+
+    return nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 20 == 0)
+
+
 def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tupleforge.llm.bpe import encode_documents
 
-    return encode_documents(table(spark, sf_dir, "documents"), _digests, "n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return encode_documents(table(spark, sf_dir, "documents"), token_digests, "n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
-def _digests(codec, ids: list[int]) -> tuple:
+def token_digests(codec, ids: list[int]) -> tuple:
     """Columns of op3 from the ids of a text and the text they decode to."""
     names = codec.names
     listed = ",".join([names[i] for i in ids])
@@ -46,6 +52,12 @@ def op5_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_report(table(spark, sf_dir, "documents"))
 
 
+def op6_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tupleforge.llm.html_extract import extract_pages
+
+    return extract_pages(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
+
+
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tupleforge.llm.jaccard_join import linked_documents
 
@@ -73,6 +85,14 @@ FROM w
 """
 
 
+def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tupleforge.llm.line_dedup import drop_boilerplate
+
+    pages = drop_boilerplate(table(spark, sf_dir, "pages"))
+    kept = F.array_join("kept", "\n")
+    return pages.select("page_id", "host", F.size("lines").cast("long").alias("n_lines"), (F.size("lines") - F.size("kept")).cast("long").alias("n_dropped"), F.sha2(kept, 256).alias("kept_sha256"))
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tupleforge.llm.quality import held_out
     from tupleforge.llm.toxicity import TOXIC, score_toxicity
@@ -82,9 +102,28 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_toxicity(docs, labels, ~out).select("doc_id", out.alias("held_out"), "score", (F.col("score") >= TOXIC).cast("int").alias("predicted"))
 
 
+def _sql_line_dedup() -> str:
+    from tupleforge.llm.line_dedup import BREAKS, LEAST_PAGES, MARKUP, RATIO, UNSEEN
+
+    return f"""
+WITH p AS (
+  SELECT row_number() OVER () AS page, page_id, lower(regexp_extract(coalesce(url, ''), '^[a-zA-Z][a-zA-Z0-9+.\\-]*://(?:[^/?#@]*@)?([^/?#:]+)', 1)) AS host,
+         list_filter(list_transform(string_split(regexp_replace(regexp_replace(regexp_replace(coalesce(html, ''), '{UNSEEN}', ' ', 'g'), '{BREAKS}', chr(10), 'g'), '{MARKUP}', '', 'g'), chr(10)),
+                     lambda x: trim(regexp_replace(x, '[ \\t\\r\\f\\x0B]+', ' ', 'g'))), lambda x: x <> '') AS lines
+  FROM pages
+), totals AS (SELECT host, count(*) AS pages FROM p GROUP BY host),
+each_line AS (SELECT page, page_id, host, unnest(lines) AS line, generate_subscripts(lines, 1) AS pos FROM p),
+counts AS (SELECT host, line, count(DISTINCT page) AS n FROM each_line GROUP BY host, line),
+frequent AS (SELECT host, line FROM counts JOIN totals USING (host) WHERE pages >= {LEAST_PAGES} AND n > 1 AND n > {RATIO}::DOUBLE * pages),
+kept AS (SELECT page, list(line ORDER BY pos) AS kept FROM each_line ANTI JOIN frequent USING (host, line) GROUP BY page)
+SELECT page_id, host, len(lines) AS n_lines, len(lines) - coalesce(len(kept), 0) AS n_dropped, sha256(coalesce(array_to_string(kept, chr(10)), '')) AS kept_sha256
+FROM p LEFT JOIN kept USING (page)
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_exact_dedup": SQL_EXACT_DEDUP}
+    return {"op8_exact_dedup": SQL_EXACT_DEDUP, "op9_line_dedup": _sql_line_dedup()}
