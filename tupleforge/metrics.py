@@ -82,11 +82,13 @@ def resources(action: Callable[[], object]) -> dict[str, float]:
 
     def watch() -> None:
         nonlocal peak
-        while not stop.wait(0.2):
+        while True:
             try:
                 peak = max(peak, sum(p.memory_info().rss for p in family()) / 1e6)
             except psutil.Error:
                 pass
+            if stop.wait(0.2):
+                return
 
     thread = threading.Thread(target=watch, daemon=True)
     thread.start()

@@ -98,7 +98,7 @@ mapped("selfjoin_elim_nulls", W.F23, O.rows([_STATUS, _SAME]))
 mapped("selfjoin_elim_child_side", W.F19, O.tuples("F19"))
 mapped("selfjoin_guard_predicate", W.F20, O.tuples("F20"))
 mapped("selfjoin_kept", W.F18, O.tuples("F18"), replace(PLAIN, self_join_elim=False))
-mapped("selfjoin_by_key", W.F21_BY_KEY, O.rows([("orders", O.iri("order/", O.num("o_orderkey")), O.v("self"), O.iri("total/", O.enc(O.money("o_totalprice"))))]), replace(PLAIN, declared_keys=True))
+mapped("selfjoin_by_key", W.F21_BY_KEY, O.rows([("orders", O.iri("customer/", O.num("o_custkey")), O.v("spent"), O.iri("total/", O.enc(O.money("o_totalprice"))))]), replace(PLAIN, declared_keys=True))
 
 
 @query(O.tuples("F22"))

@@ -33,7 +33,8 @@ def generate(records: DataFrame, m: TriplesMap, keep: tuple[str, ...] = ()) -> D
         df = df.withColumn(var, to_column(e, df, raw=isinstance(e, Ref | Var)))
     rows = tuple(tuple((c, t.component(c)) for c in components(3)) for t in q.template)
     made = lateral_local(df, rows)
-    kept = [F.col(column_name(source.var, c)).alias(c) for c in keep]
+    kinds = dict(records.dtypes)
+    kept = [F.col(column_name(source.var, c)).cast("timestamp" if kinds[c].startswith("timestamp") else kinds[c]).alias(c) for c in keep]
     return made.filter("s is not null and p is not null and o is not null").select("s", "p", "o", *kept)
 
 
