@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import none_texts
+from tupleforge.llm.common import give_back, in_batches, none_texts
 
 #: Fixed value: how this vocabulary's library splits text into words before it merges bytes.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -104,7 +104,7 @@ class Codec:
     def word(self, word: str) -> tuple[int, ...] | list[int]:
         return self._cached(word) if len(word) < 64 else self.unsplit(word.encode("utf-8"))
 
-    @lru_cache(maxsize=200_000)  # noqa: B019  one codec lives as long as its worker
+    @lru_cache(maxsize=50_000)  # noqa: B019  one codec lives as long as its worker
     def _cached(self, word: str) -> tuple[int, ...]:
         return tuple(self.core._encode_single_piece(word.encode("utf-8")))
 
@@ -211,6 +211,7 @@ def _short(source, finish: Finish, names: list[str], carry: list[str]):
             rows = [finish(codec, codec.encode(t) if t else []) for t in none_texts(frame["_text"])]
             out = frame[carry].reset_index(drop=True)
             yield pd.concat([out, pd.DataFrame(rows, columns=names)], axis=1)
+        give_back()
 
     return encode
 
@@ -248,7 +249,7 @@ def _assemble(source, finish: Finish, names: list[str]):
 
 def encode_documents(docs: DataFrame, finish: Finish = ids_and_text, schema: str = "n_tokens long, ids array<int>, decoded string", carry: list[str] | None = None, vocabulary: str | None = None) -> DataFrame:
     """Every document with the columns that `finish` makes of its ids; `carry` names input columns to keep (doc_id)."""
-    spark = docs.sparkSession
+    spark = in_batches(docs).sparkSession
     carry = carry if carry is not None else ["doc_id"]
     with open(vocabulary or default_vocabulary(), encoding="utf-8") as file:
         source = spark.sparkContext.broadcast(file.read())

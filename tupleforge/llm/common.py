@@ -5,6 +5,8 @@ Everything here reads through Spark's readers only, and writes only to the folde
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -124,8 +126,33 @@ class WordBatch:
         self.hashes = mix64(raw + (self.ends - self.starts).astype(np.uint64) * _MULT)
 
 
-def text_batches(batches: Iterator, most_bytes: int = 2_000_000) -> Iterator:
+#: Rows of a batch that goes to Python, and characters that the kernels work on at once (a longer text stands alone).
+BATCH_ROWS, BATCH_CHARS = 1_000, 700_000
+
+
+def in_batches(df: DataFrame) -> DataFrame:
+    """The same frame, with the session told to hand rows to Python in batches that fit small executors."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(df.sparkSession.conf.get(key, "10000")) > BATCH_ROWS:
+        df.sparkSession.conf.set(key, str(BATCH_ROWS))
+    return df
+
+
+def give_back() -> None:
+    """Return freed memory to the system: workers outlive their tasks, and the C library would keep it."""
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def text_batches(batches: Iterator, most_bytes: int = BATCH_CHARS) -> Iterator:
     """Cut pandas batches with a `text` column into runs of rows of bounded total size; a long text stands alone."""
+    try:
+        yield from _cut(batches, most_bytes)
+    finally:
+        give_back()
+
+
+def _cut(batches: Iterator, most_bytes: int) -> Iterator:
     for frame in batches:
         start, size = 0, 0
         lengths = [len(t) if isinstance(t, str) else 0 for t in frame["text"]]
@@ -141,8 +168,3 @@ def text_batches(batches: Iterator, most_bytes: int = 2_000_000) -> Iterator:
 def none_texts(values) -> list[str | None]:
     """Texts of a pandas column with every kind of missing value as None."""
     return [t if isinstance(t, str) else None for t in values]
-
-
-def spread_scan(df: DataFrame, *columns: str) -> DataFrame:
-    """Only the named columns; the scan keeps the splits that Spark gave it."""
-    return df.select(*[F.col(c) for c in columns])

@@ -21,12 +21,12 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import WHITE_SPACE, keep_table
+from tupleforge.llm.common import WHITE_SPACE, give_back, in_batches, keep_table
 
 #: Salted groups of one digest.
 SALTS = 32
 #: A partition's local groups are handed on when their content reaches this size, so memory stays bounded.
-LOCAL_BYTES = 48_000_000
+LOCAL_BYTES = 24_000_000
 _DROP = {ord(c): None for c in WHITE_SPACE}
 _LOCAL = "digest binary, second binary, salt int, content binary, win_len long, win_id long, n long"
 
@@ -71,6 +71,8 @@ def _local_groups(digest_bytes: int, salts: int):
                 held = 0
         if groups:
             yield rows()
+        groups.clear()
+        give_back()
 
     return combine
 
@@ -84,7 +86,7 @@ def _merge(groups: DataFrame, *keys: str) -> DataFrame:
 
 def duplicate_groups(docs: DataFrame, digest_bytes: int = 32, salts: int = SALTS) -> DataFrame:
     """Groups of more than one equal text: digests, the row that stays, and the number of rows."""
-    local = docs.select("doc_id", "text").mapInPandas(_local_groups(digest_bytes, salts), _LOCAL)
+    local = in_batches(docs.select("doc_id", "text")).mapInPandas(_local_groups(digest_bytes, salts), _LOCAL)
     salted = _merge(local, "digest", "salt")
     merged = _merge(salted.drop("salt"), "digest")
     return merged.filter("n > 1").select("digest", "second", F.col("win_id").alias("keep_id"), "win_len", F.col("n").alias("group_size"))

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import keep_table
+from tupleforge.llm.common import in_batches, keep_table
 
 #: Containers that a page votes for, at most.
 VOTES = 3
@@ -224,6 +224,6 @@ def _extracted(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 def extract_pages(pages: DataFrame) -> DataFrame:
     """Per page: page_id, url, its main text, and the path that it was taken from."""
-    winners = keep_table(winning_paths(pages))
+    winners = keep_table(winning_paths(in_batches(pages)))
     with_path = pages.select("page_id", "url", "html", host_of(F.col("url")).alias("host")).join(winners, "host", "left")
     return with_path.select("page_id", "url", "html", "path").mapInPandas(_extracted, "page_id long, url string, text string, path string")

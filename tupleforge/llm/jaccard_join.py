@@ -32,7 +32,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import WordBatch, keep_table, mix64, none_texts, run_hashes, span_hashes, text_batches
+from tupleforge.llm.common import WordBatch, in_batches, keep_table, mix64, none_texts, run_hashes, span_hashes, text_batches
 
 #: Words of a shingle, and the least similarity as a ratio NUM / DEN.
 SHINGLE, NUM, DEN = 5, 75, 100
@@ -372,7 +372,7 @@ def components(links: DataFrame) -> DataFrame:
 def linked_documents(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, and component_id, the smallest doc_id that links reach, itself included."""
     spark = docs.sparkSession
-    texts = docs.select("doc_id", "text")
+    texts = in_batches(docs.select("doc_id", "text"))
     rows = keep_table(texts.mapInPandas(_documents_and_sketch, "doc_id long, set long, n long, parity binary, piece int, counts binary"))
     sketch = _sketch(rows)
     frequent = max(FREQUENT, int(FREQUENT_TIMES * sketch.mean(dtype=np.float64)))

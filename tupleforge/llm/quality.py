@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import none_texts, text_batches
+from tupleforge.llm.common import in_batches, none_texts, text_batches
 
 #: Labelled documents that the network is fitted on, at most.
 SAMPLE = 4_000
@@ -32,6 +32,8 @@ STEP, SPAN, DIM, FILTERS, HIDDEN = 4, 4, 8, 32, 16
 CHUNK, HOP = 160, 112
 #: Passes over the sample, at least; passes are added until there are UPDATES updates, up to a limit.
 EPOCHS, UPDATES, MOST_EPOCHS, RATE, SEED = 14, 900, 60, 0.01, 11
+#: Characters that are scored at once.
+BATCH = 200_000
 #: A byte counts as repeating if it and RUN - 1 bytes before it equal those some distance before, up to FAR.
 RUN, FAR = 12, 24
 #: A document is of label 1 from this score on.
@@ -219,9 +221,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, usable: Column, most: int =
 
 def _scored(model):
     def score(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in batches:
-            for part in text_batches([frame], 400_000):
-                yield part.drop(columns="text").assign(score=model.value.scores(none_texts(part["text"])))
+        for part in text_batches(batches, BATCH):
+            yield part.drop(columns="text").assign(score=model.value.scores(none_texts(part["text"])))
 
     return score
 
@@ -229,7 +230,7 @@ def _scored(model):
 def score_quality(docs: DataFrame, model: Network | Constant) -> DataFrame:
     """Every document's doc_id and score."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return docs.select("doc_id", "text").mapInPandas(_scored(shared), "doc_id long, score double")
+    return in_batches(docs.select("doc_id", "text")).mapInPandas(_scored(shared), "doc_id long, score double")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, usable: Column, least: float = KEEP) -> DataFrame:
@@ -237,7 +238,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, usable: Column, least: float =
     model = docs.sparkSession.sparkContext.broadcast(fit_quality(docs, labels, usable))
 
     def keep(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for part in text_batches(batches, 400_000):
+        for part in text_batches(batches, BATCH):
             yield part[model.value.scores(none_texts(part["text"])) >= least]
 
-    return docs.mapInPandas(keep, docs.schema)
+    return in_batches(docs).mapInPandas(keep, docs.schema)

@@ -28,7 +28,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import WordBatch, mix64, none_texts, run_hashes, span_hashes, text_batches
+from tupleforge.llm.common import WordBatch, in_batches, mix64, none_texts, run_hashes, span_hashes, text_batches
 
 #: Words of a window, which is the least repeat that is removed.
 WINDOW = 50
@@ -161,7 +161,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
 
     A word goes if it lies in a window whose words also stand in a document with a smaller doc_id.
     """
-    texts = docs.select("doc_id", "text")
+    texts = in_batches(docs.select("doc_id", "text"))
     known = texts.filter("doc_id is not null")
     segments = known.mapInPandas(_segment_rows(window, anchor), "anchor long, key long, doc_id long")
     first = segments.groupBy("anchor", "key").agg(F.min("doc_id").alias("doc_id"))

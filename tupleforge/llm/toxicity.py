@@ -28,7 +28,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import none_texts, text_batches
+from tupleforge.llm.common import in_batches, none_texts, text_batches
 
 #: Labelled documents that the list is learned from, at most, and candidates that enter the greedy choice.
 SAMPLE, CANDIDATES = 20_000, 4_000
@@ -229,7 +229,7 @@ def _scored(shared):
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, usable: Column) -> DataFrame:
     """Every document's doc_id and score."""
-    context = docs.sparkSession.sparkContext
+    context = in_batches(docs).sparkSession.sparkContext
     model = language_model(docs)
     entries, floor = fit_lexicon(docs, labels, usable, context.broadcast(model))
     shared = context.broadcast((model, entries, floor))
