@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import give_back, in_batches, none_texts
+from tupleforge.llm.common import give_back, in_batches, keep_table, none_texts
 
 #: Fixed value: how this vocabulary's library splits text into words before it merges bytes.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -254,13 +254,16 @@ def encode_documents(docs: DataFrame, finish: Finish = ids_and_text, schema: str
     with open(vocabulary or default_vocabulary(), encoding="utf-8") as file:
         source = spark.sparkContext.broadcast(file.read())
     names = [c.strip().split(" ")[0] for c in schema.split(",")]
-    texts = docs.select(*[F.col(f"`{c}`") for c in carry], F.col("text").alias("_text"))
-    kept = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in texts.schema.fields[:-1])
+    # Carried columns pass through Python as text: with nulls beside them, pandas would round large numbers.
+    texts = docs.select(*[F.col(f"`{c}`").cast("string").alias(c) for c in carry], F.col("text").alias("_text"))
+    kept = ", ".join(f"`{c}` string" for c in carry)
     short = texts.filter(f"_text is null or length(_text) <= {LONG}").mapInPandas(_short(source, finish, names, carry), f"{kept}, {schema}")
     long = texts.filter(f"length(_text) > {LONG}").withColumn("_key", F.sha2("_text", 256))
     pieces = long.select("_key", "_text").dropDuplicates(["_key"]).mapInPandas(_leaves(source), "_key string, _at long, _section int, _piece string")
     leaf = "_key string, _at long, _section int, _piece string, _lengths array<int>, _counts array<int>, _ids array<int>"
     spread = pieces.repartition("_key", "_at").mapInPandas(_encode_leaves(source), leaf)
-    joined = spread.groupBy("_key").applyInPandas(_assemble(source, finish, names), f"_key string, {schema}")
+    # Written, so that copies of one long text in many documents are split by adaptive execution.
+    joined = keep_table(spread.groupBy("_key").applyInPandas(_assemble(source, finish, names), f"_key string, {schema}"))
     long_done = long.drop("_text").join(joined, "_key").select(*[F.col(f"`{c}`") for c in carry], *names)
-    return short.union(long_done)
+    kinds = dict(docs.dtypes)
+    return short.union(long_done).select(*[F.col(f"`{c}`").cast(kinds[c]).alias(c) for c in carry], *names)

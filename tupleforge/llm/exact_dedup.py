@@ -53,7 +53,7 @@ def _local_groups(digest_bytes: int, salts: int):
         for batch in batches:
             for doc_id, text in zip(batch["doc_id"], batch["text"], strict=True):
                 text = text if isinstance(text, str) else ""
-                doc_id = None if pd.isna(doc_id) else int(doc_id)
+                doc_id = int(doc_id) if isinstance(doc_id, str) else None
                 raw = text.translate(_DROP).encode("utf-8", "surrogatepass")
                 digest, second, content = hashlib.sha256(raw).digest()[:digest_bytes], hashlib.md5(raw).digest(), squeeze(raw)
                 found = groups.setdefault(digest, [])
@@ -86,7 +86,7 @@ def _merge(groups: DataFrame, *keys: str) -> DataFrame:
 
 def duplicate_groups(docs: DataFrame, digest_bytes: int = 32, salts: int = SALTS) -> DataFrame:
     """Groups of more than one equal text: digests, the row that stays, and the number of rows."""
-    local = in_batches(docs.select("doc_id", "text")).mapInPandas(_local_groups(digest_bytes, salts), _LOCAL)
+    local = in_batches(docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text")).mapInPandas(_local_groups(digest_bytes, salts), _LOCAL)
     salted = _merge(local, "digest", "salt")
     merged = _merge(salted.drop("salt"), "digest")
     return merged.filter("n > 1").select("digest", "second", F.col("win_id").alias("keep_id"), "win_len", F.col("n").alias("group_size"))
@@ -96,13 +96,14 @@ def exact_duplicates(docs: DataFrame, digest_bytes: int = 32, carry: list[str] |
     """Per document: doc_id, keep_id, group_size, kept and the digest of its normalised text."""
     groups = keep_table(duplicate_groups(docs, digest_bytes))
     rows = docs.select(
-        F.struct(*[F.col(f"`{c}`") for c in (carry or [])], F.col("doc_id").alias("_own_id")).alias("_row"),
+        F.struct(*[F.col(f"`{c}`") for c in (carry or ["doc_id"])]).alias("_row"),
+        F.col("doc_id").alias("_own"),
         F.sha2(normalised(F.col("text")), 256).alias("text_sha256"),
         F.unhex(F.md5(normalised(F.col("text")))).alias("second"),
         F.length(F.coalesce(F.col("text"), F.lit(""))).alias("_len"),
     ).withColumn("digest", F.expr(f"substring(unhex(text_sha256), 1, {digest_bytes})"))
     joined = rows.join(groups, ["digest", "second"], "left")
-    own = F.col("_row._own_id")
+    own = F.col("_own")
     alone = F.col("group_size").isNull()
     return joined.select(
         "_row",

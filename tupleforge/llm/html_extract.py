@@ -205,7 +205,8 @@ def _votes(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
                 hosts.append(host)
                 paths.append(path)
                 weights.append(round(1_000_000 * by_path[path] / total))
-        yield pd.DataFrame({"host": hosts, "path": paths, "weight": weights})
+        if hosts:
+            yield pd.DataFrame({"host": hosts, "path": paths, "weight": weights})
 
 
 def winning_paths(pages: DataFrame) -> DataFrame:
@@ -225,5 +226,5 @@ def _extracted(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 def extract_pages(pages: DataFrame) -> DataFrame:
     """Per page: page_id, url, its main text, and the path that it was taken from."""
     winners = keep_table(winning_paths(in_batches(pages)))
-    with_path = pages.select("page_id", "url", "html", host_of(F.col("url")).alias("host")).join(winners, "host", "left")
-    return with_path.select("page_id", "url", "html", "path").mapInPandas(_extracted, "page_id long, url string, text string, path string")
+    with_path = pages.select(F.col("page_id").cast("string").alias("page_id"), "url", "html", host_of(F.col("url")).alias("host")).join(winners, "host", "left")
+    return with_path.select("page_id", "url", "html", "path").mapInPandas(_extracted, "page_id string, url string, text string, path string").withColumn("page_id", F.col("page_id").cast("long"))

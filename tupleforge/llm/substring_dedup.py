@@ -150,7 +150,7 @@ def _cleaned(window: int, anchor: int):
                 edges = np.flatnonzero(np.diff(np.concatenate(([0], own.view(np.int8), [0])))) if removed else np.empty(0, dtype=np.int64)
                 out.append((int(hi - lo), removed, b" ".join(kept).decode("utf-8", "surrogatepass"), edges.astype(np.int32)))
             result = pd.DataFrame(out, columns=["n_words", "n_removed", "kept_text", "edges"])
-            result.insert(0, "doc_id", part["doc_id"].astype("Int64").to_numpy())
+            result.insert(0, "doc_id", part["doc_id"].to_numpy())
             yield result
 
     return clean
@@ -174,5 +174,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
     with_lists = texts.join(lists, "doc_id", "left")
     windows = with_lists.select("doc_id", "text", "shared").mapInPandas(_window_rows(window, anchor), "anchor long, win long, doc_id long")
     wins = windows.groupBy("anchor", "win").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.collect_list("win").alias("wins"))
-    schema = "doc_id long, n_words long, n_removed long, kept_text string, edges array<int>"
-    return with_lists.join(wins, "doc_id", "left").mapInPandas(_cleaned(window, anchor), schema)
+    # A doc_id passes through Python as text: with nulls beside it, pandas would round large numbers.
+    joined = with_lists.join(wins, "doc_id", "left").withColumn("doc_id", F.col("doc_id").cast("string"))
+    cleaned = joined.mapInPandas(_cleaned(window, anchor), "doc_id string, n_words long, n_removed long, kept_text string, edges array<int>")
+    return cleaned.withColumn("doc_id", F.col("doc_id").cast("long"))

@@ -141,7 +141,7 @@ def _sample_features(model):
         restorer = Restorer(model.value)
         for part in text_batches(batches):
             found = [sorted(features(restorer.text(t or ""))) for t in none_texts(part["text"])]
-            twins = ["".join(sorted(hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))[:2]) for own in found]
+            twins = ["".join(sorted(hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))[:3]) for own in found]
             yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "feature": found, "twin": twins})
 
     return rows
@@ -233,4 +233,5 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, usable: Column) -> DataFr
     model = language_model(docs)
     entries, floor = fit_lexicon(docs, labels, usable, context.broadcast(model))
     shared = context.broadcast((model, entries, floor))
-    return docs.select("doc_id", "text").mapInPandas(_scored(shared), "doc_id long, score double")
+    texts = docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text")  # pandas would round large ids beside nulls
+    return texts.mapInPandas(_scored(shared), "doc_id string, score double").withColumn("doc_id", F.col("doc_id").cast("long"))
