@@ -148,9 +148,10 @@ def _documents_and_sketch(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFr
         parities = np.full(len(part), None, dtype=object)
         parities[sets.filled] = sets.parities()
         np.add.at(counts, _cells(Signatures(sets).values), np.uint32(1))
-        yield pd.DataFrame({"doc_id": part["doc_id"].astype("Int64").to_numpy(), "set": keys, "n": sets.sizes, "parity": parities, "piece": None, "counts": None})
+        yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": keys, "n": sets.sizes, "parity": parities, "piece": None, "counts": None})
     pieces = [(i, x.tobytes()) for i, x in enumerate(np.split(counts, PIECES)) if x.any()]
-    yield pd.DataFrame({"doc_id": None, "set": None, "n": None, "parity": None, "piece": [i for i, _ in pieces], "counts": [x for _, x in pieces]})
+    if pieces:
+        yield pd.DataFrame({"doc_id": None, "set": None, "n": None, "parity": None, "piece": [i for i, _ in pieces], "counts": [x for _, x in pieces]})
 
 
 def _sum_pieces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -160,7 +161,8 @@ def _sum_pieces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for piece, counts in zip(frame["piece"], frame["counts"], strict=True):
             have = np.frombuffer(counts, dtype=np.uint32)
             sums[piece] = np.minimum(sums.get(piece, np.zeros(1, dtype=np.uint64)) + have, np.uint64(0xFFFFFFFF)).astype(np.uint64)
-    yield pd.DataFrame({"piece": list(sums), "counts": [x.astype(np.uint32).tobytes() for x in sums.values()]}, columns=["piece", "counts"])
+    if sums:
+        yield pd.DataFrame({"piece": list(sums), "counts": [x.astype(np.uint32).tobytes() for x in sums.values()]})
 
 
 def _sketch(rows: DataFrame) -> np.ndarray:
@@ -373,7 +375,8 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, and component_id, the smallest doc_id that links reach, itself included."""
     spark = docs.sparkSession
     texts = in_batches(docs.select("doc_id", "text"))
-    rows = keep_table(texts.mapInPandas(_documents_and_sketch, "doc_id long, set long, n long, parity binary, piece int, counts binary"))
+    as_text = texts.select(F.col("doc_id").cast("string").alias("doc_id"), "text")  # pandas would round large ids beside nulls
+    rows = keep_table(as_text.mapInPandas(_documents_and_sketch, "doc_id string, set long, n long, parity binary, piece int, counts binary").withColumn("doc_id", F.col("doc_id").cast("long")))
     sketch = _sketch(rows)
     frequent = max(FREQUENT, int(FREQUENT_TIMES * sketch.mean(dtype=np.float64)))
     shared_sketch = spark.sparkContext.broadcast(sketch)
@@ -407,13 +410,15 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     whole = rest.select("leader", "block", every("parts").alias("part"), "set", "label")
     units = keep_table(apart.union(whole).distinct())
     labels = components(links.union(_links_of_units(units, parities, sets, texts)))
-    with_label = sets.join(labels, "set", "left").select("set", "doc_id", F.coalesce("label", "set").alias("label"))
-    smallest = with_label.groupBy("label").agg(F.min("doc_id").alias("component_id"))
-    roots = keep_table(with_label.join(smallest, "label").select("set", "component_id"))
-    return of_docs.join(roots, "set", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    # Written tables on both sides: a component of a third of all sets is split by adaptive execution.
+    linked = keep_table(labels.join(sets, "set").select("set", "doc_id", "label"))
+    smallest = keep_table(linked.groupBy("label").agg(F.min("doc_id").alias("component_id")))
+    roots = keep_table(linked.join(smallest, "label").select("set", "component_id"))
+    of_sets = keep_table(sets.join(roots, "set", "left").select("set", F.coalesce("component_id", "doc_id").alias("component_id")))
+    return of_docs.join(of_sets, "set", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
-    """One document of each component, that with the smallest doc_id; all columns unchanged."""
+    """One document of each component, that with the smallest doc_id, and those without doc_id; all columns unchanged."""
     roots = linked_documents(docs).filter("doc_id = component_id").select(F.col("doc_id").alias("_root")).distinct()
-    return docs.join(roots, docs["doc_id"] == roots["_root"], "left_semi")
+    return docs.join(roots, docs["doc_id"] == roots["_root"], "left_semi").union(docs.filter(F.col("doc_id").isNull()))

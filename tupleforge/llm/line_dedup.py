@@ -40,8 +40,9 @@ def boilerplate(lines: DataFrame, ratio: float = RATIO, least_pages: int = LEAST
     """(host, frequent): keys of the lines that stand on more than `ratio` of a host's pages."""
     totals = lines.groupBy("host").agg(F.count(F.lit(1)).alias("pages")).filter(F.col("pages") >= least_pages)
     each = lines.select("host", F.explode(F.array_distinct("lines")).alias("line")).select("host", _key(F.col("line")).alias("key"))
-    counts = each.groupBy("host", "key.a", "key.b").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    frequent = counts.join(totals, "host").filter(F.col("n") > F.lit(ratio) * F.col("pages"))
+    counts = each.groupBy("host", F.col("key.a").alias("a"), F.col("key.b").alias("b")).agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+    # Written tables on both sides: a host with a third of all lines is split by adaptive execution.
+    frequent = keep_table(counts).join(keep_table(totals), "host").filter(F.col("n") > F.lit(ratio) * F.col("pages"))
     return frequent.groupBy("host").agg(F.collect_list(F.struct("a", "b")).alias("frequent"))
 
 
