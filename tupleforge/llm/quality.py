@@ -22,7 +22,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import in_batches, none_texts, text_batches
+from tupleforge.llm.common import give_back, in_batches, none_texts, text_batches
 
 #: Labelled documents that the network is fitted on, at most.
 SAMPLE = 4_000
@@ -216,6 +216,8 @@ def fit_quality(docs: DataFrame, labels: DataFrame, usable: Column, most: int =
         return Constant((label.sum() + 1) / (len(label) + 2))
     network = Network()
     network.fit(none_texts(sample["text"]), label)
+    del sample
+    give_back()
     return network
 
 
@@ -230,15 +232,22 @@ def _scored(model):
 def score_quality(docs: DataFrame, model: Network | Constant) -> DataFrame:
     """Every document's doc_id and score."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    return in_batches(docs.select("doc_id", "text")).mapInPandas(_scored(shared), "doc_id long, score double")
+    # A doc_id passes through Python as text: with nulls beside it, pandas would round large numbers.
+    texts = in_batches(docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text"))
+    return texts.mapInPandas(_scored(shared), "doc_id string, score double").withColumn("doc_id", F.col("doc_id").cast("long"))
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, usable: Column, least: float = KEEP) -> DataFrame:
-    """The documents that score at least `least`, all columns unchanged."""
+    """The documents that score at least `least`; rows pass as Arrow records, so no column changes."""
     model = docs.sparkSession.sparkContext.broadcast(fit_quality(docs, labels, usable))
 
-    def keep(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for part in text_batches(batches, BATCH):
-            yield part[model.value.scores(none_texts(part["text"])) >= least]
+    def keep(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            texts = pd.DataFrame({"text": pd.Series(batch.column("text").to_pylist(), dtype=object)})
+            scores = [model.value.scores(none_texts(part["text"])) for part in text_batches([texts], BATCH)]
+            if scores:
+                yield batch.filter(pa.array(np.concatenate(scores) >= least))
 
-    return in_batches(docs).mapInPandas(keep, docs.schema)
+    return in_batches(docs).mapInArrow(keep, docs.schema)
