@@ -289,3 +289,41 @@ def test_empty_sources_make_nothing(spark):
     none = LogicalSource("SELECT * FROM region WHERE false", "query", options=(("tables", "region"),))
     for config in (OptimizerConfig(), OptimizerConfig.tuned(), OptimizerConfig(distinct_strategy="source")):
         assert run(W.doc(replace(W.F1, source=none)), spark, SMALL, config).count() == 0
+
+
+def test_order_holds_when_groups_share_subjects(spark):
+    config = OptimizerConfig(order=True, dims=("s", "p", "o"), granularity="tuple")
+    assert not optimize(W.SMALL_STAR, config).subjects_apart() and optimize(W.SMALL_STAR, OptimizerConfig(order=True)).subjects_apart()
+    got = [(r.s, r.p, r.o) for r in run(W.SMALL_STAR, spark, SMALL, config).collect()]
+    assert got == sorted(got, key=lambda t: tuple(x.encode() for x in t)) and len(got) == len(set(got))
+
+
+def test_many_groups_are_merged_again(spark):
+    few = OptimizerConfig(granularity="tuple", dims=("s", "p"), most_groups=3)
+    assert len(optimize(W.SMALL_STAR, few).groups) == 3 < len(optimize(W.SMALL_STAR, replace(few, most_groups=64)).groups)
+    assert sorted(map(tuple, run(W.SMALL_STAR, spark, SMALL, few).collect())) == sorted(map(tuple, run(W.SMALL_STAR, spark, SMALL).collect()))
+
+
+def test_terms_of_one_kind_lie_together():
+    terms = ['"b"', "<a>", "_:z", '"1"^^<d>', '"a"@en', "_:a", '"0"^^<d>']
+    assert sorted(terms, key=I.sparql_rank) == ["_:a", "_:z", "<a>", '"a"@en', '"b"', '"0"^^<d>', '"1"^^<d>']
+
+
+def test_text_views_and_broken_records_are_sources(spark, tmp_path):
+    from tupleforge.sources.logical import load
+
+    (tmp_path / "a.txt").write_text("one\ntwo\n")
+    (tmp_path / "b.json").write_text('{"k": 1}\nbroken\n')
+    spark.range(3).createOrReplaceTempView("three")
+    assert load(spark, LogicalSource(f"{tmp_path}/*.txt", "text"), "").count() == 2
+    assert load(spark, LogicalSource("three", "view"), "").count() == 3
+    assert load(spark, LogicalSource(f"{tmp_path}/b.json", "json", schema="k INT", options=(("mode", "DROPMALFORMED"),)), "").collect()[0].k == 1
+    blank = load(spark, LogicalSource("SELECT '' AS a UNION ALL SELECT 'x'", "query", null_value=""), "")
+    assert sorted(str(r.a) for r in blank.collect()) == ["None", "x"]
+
+
+def test_invalid_literals_are_counted_while_they_pass(spark):
+    from tupleforge.operators.dataframe import watched
+
+    df, seen = watched(run(W.doc(W.F1), spark, SMALL))
+    assert df.count() == 10 and seen.get == {"checked": 10, "invalid": 0}

@@ -142,3 +142,12 @@ def validated(tuples: DataFrame, mode: str = "flag") -> DataFrame:
     )
     flagged = tuples.withColumn("valid", ok)
     return flagged if mode == "flag" else flagged.filter("valid").drop("valid")
+
+
+def watched(tuples: DataFrame):
+    """Tuples unchanged, and an observation that holds the numbers of checked and invalid literals once they have run."""
+    from pyspark.sql import Observation
+
+    seen = Observation()
+    flagged = validated(tuples, "flag")
+    return flagged.observe(seen, F.count(F.lit(1)).alias("checked"), F.count(F.when(~F.col("valid"), 1)).alias("invalid")).drop("valid"), seen

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -96,6 +98,9 @@ def run_group(group: Group, ctx: Context, config: OptimizerConfig) -> DataFrame:
 def run_plan(plan: Plan, ctx: Context, engine: str = "df") -> DataFrame:
     """All groups under a plain union: tuples of different groups can't coincide."""
     config = plan.config
+    whole_order = config.order and not plan.subjects_apart()
+    if whole_order:
+        config = replace(config, order=False)
     if engine == "rdd":
         whole = [rdd_tuples(merge(list(g.queries), config.arity, distinct=config.distinct), ctx, components(config.arity)) for g in plan.groups]
     else:
@@ -103,6 +108,8 @@ def run_plan(plan: Plan, ctx: Context, engine: str = "df") -> DataFrame:
     out = whole[0]
     for df in whole[1:]:
         out = out.unionByName(df)
+    if whole_order:
+        out = out.orderBy(*components(config.arity))
     if engine == "local":
         out = out.coalesce(1)
     return validated(out, config.validate) if config.validate != "off" else out
