@@ -167,8 +167,11 @@ def py_lexical(x: str) -> str:
     return x[1:-1] if x.startswith("<") and x.endswith(">") else x[2:] if x.startswith("_:") else x
 
 
-def to_column(e: Expr, df: DataFrame, raw: bool = False) -> Column:
-    """The expression over a frame of bindings; values that aren't strings come in lexical form unless raw."""
+def to_column(e: Expr, df: DataFrame, raw: bool = False, plain: frozenset[str] = frozenset()) -> Column:
+    """The expression over a frame of bindings; values that aren't strings come in lexical form unless raw.
+
+    `plain` names string columns that are known to hold numbers or times only, which need neither encoding nor escaping.
+    """
     if isinstance(e, Const):
         return F.lit(e.value)
     if isinstance(e, Var | Ref):
@@ -183,7 +186,7 @@ def to_column(e: Expr, df: DataFrame, raw: bool = False) -> Column:
         for r in sorted(e.refs, key=len, reverse=True):
             sql = re.sub(rf"\b{re.escape(r)}\b", f"`{column_name(e.record, r)}`", sql)
         return F.expr(sql)
-    args = [to_column(a, df) for a in e.args]
+    args = [to_column(a, df, plain=plain) for a in e.args]
     if e.name == "bound":
         return args[0].isNotNull()
     if e.name == "coalesce":
@@ -194,15 +197,18 @@ def to_column(e: Expr, df: DataFrame, raw: bool = False) -> Column:
         return args[0] & args[1] if e.name == "&&" else args[0] | args[1]
     if e.name == "in":
         return args[0].isin(*[a.value for a in e.args[1:]])
-    if e.name in ("strdt", "literal") and _digits_only(e.args[0], df):  # nothing to escape in numbers and times
+    if e.name in ("strdt", "literal") and digits_only(e.args[0], df, plain=plain):  # nothing to escape in numbers and times
         return terms.typed(args[0], e.args[1].value, escaped=False) if e.name == "strdt" and isinstance(e.args[1], Const) else terms.literal(args[0], escaped=False) if e.name == "literal" else FUNCTIONS["strdt"][0](*args)
-    if e.name == "encode" and _digits_only(e.args[0], df, times=False):
+    if e.name == "encode" and digits_only(e.args[0], df, times=False, plain=plain):
         return args[0]
     return FUNCTIONS[e.name][0](*args)
 
 
-def _digits_only(e: Expr, df: DataFrame, times: bool = True) -> bool:
+def digits_only(e: Expr, df: DataFrame, times: bool = True, plain: frozenset[str] = frozenset()) -> bool:
+    """Whether a value's text consists of digits, signs and points (and, if times may be among them, of T and colons)."""
     name = column_name(e.record, e.name) if isinstance(e, Ref) else e.name if isinstance(e, Var) else None
+    if name in plain:
+        return True
     if name not in df.columns:
         return False
     kind = df.schema[name].dataType

@@ -8,9 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tupleforge.functions.exprs import Call, Ref, Var, to_column
+from tupleforge.functions.exprs import Call, Const, Expr, Native, Ref, Var, to_column, variables
 from tupleforge.functions.terms import XSD
-from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, column_name
+from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, column_name, definitions, expand
 from tupleforge.sources.logical import load
 
 
@@ -36,7 +36,7 @@ def compile_op(op: Op, ctx: Context) -> DataFrame:
             df = compile_op(child, ctx)
             match condition:
                 case Call("bound", (Var() | Ref() as v,)):
-                    return df.filter(to_column(v, df, raw=True).isNotNull())
+                    return _bound(df, v, child)
             return df.filter(F.coalesce(to_column(condition, df), F.lit(False)))
         case Project(child, names):
             df = compile_op(child, ctx)
@@ -63,6 +63,27 @@ def compile_op(op: Op, ctx: Context) -> DataFrame:
     raise TypeError(f"no way to evaluate {op!r}")
 
 
+#: Functions that are unbound exactly when an argument is.
+_STRICT = frozenset({"iri_encoded", "literal", "strdt", "strlang", "bnode", "concat", "encode"})
+
+
+def _strict(e: Expr) -> bool:
+    return not isinstance(e, Call | Native) or isinstance(e, Call) and e.name in _STRICT and all(map(_strict, e.args))
+
+
+def _bound(df: DataFrame, v: Var | Ref, child: Op) -> DataFrame:
+    """Bindings in which v is bound. Where v is rendered from references, those are tested: scans can do it, and nothing is rendered for it."""
+    e = expand(v, definitions(child)) if isinstance(v, Var) and not isinstance(child, Union) else v
+    if isinstance(e, Const):
+        return df
+    leaves = sorted(variables(e))
+    if not _strict(e) or not set(leaves) <= set(df.columns):
+        return df.filter(to_column(v, df, raw=True).isNotNull())
+    for c in leaves:
+        df = df.filter(F.col(f"`{c}`").isNotNull())
+    return df
+
+
 def _join(op: Join, ctx: Context) -> DataFrame:
     left, right = compile_op(op.left, ctx), compile_op(op.right, ctx)
     shared = [c for c in left.columns if c in right.columns]

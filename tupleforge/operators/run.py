@@ -7,7 +7,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tupleforge.functions.exprs import to_column, variables
+from tupleforge.functions.exprs import Call, Expr, digits_only, to_column, variables
 from tupleforge.operators.dataframe import Context, compile_op, lateral_local, validated
 from tupleforge.operators.reference import rdd_tuples
 from tupleforge.plans.algebra import definitions, expose, used_columns
@@ -21,12 +21,14 @@ def keyed_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
     """DISTINCT on (tag of the shape, texts in the slots); terms are rendered after the shuffle."""
     patterns = keyed(list(group.queries), arity)
     width = max((len(k.shape.slots) for k in patterns), default=0)
-    parts = []
+    parts, plain = [], {}
     for i, q in enumerate(group.queries):
         df = compile_op(expose(q.op, frozenset().union(*(variables(e) for k in patterns if k.query == i for e in k.shape.slots))), ctx)
         rows = []
         for k in (k for k in patterns if k.query == i):
             slots = [to_column(e, df).cast("string") for e in k.shape.slots]
+            own = {f"k{n}" for n, e in enumerate(k.shape.slots) if digits_only(e, df, times=False)}
+            plain[k.tag] = plain.get(k.tag, own) & own
             row = F.struct(F.lit(k.tag).alias("tag"), *[(slots[n] if n < len(slots) else F.lit(None).cast("string")).alias(f"k{n}") for n in range(width)])
             bound = None
             for s in slots:
@@ -43,10 +45,20 @@ def keyed_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
     for at, c in enumerate(components(arity)):
         value = None
         for tag, shape in sorted(shapes.items()):
-            made = to_column(shape.rendering[at], out)
+            made = to_column(shape.rendering[at], out, plain=frozenset(plain[tag]))
             value = F.when(F.col("tag") == tag, made) if value is None else value.when(F.col("tag") == tag, made)
         columns.append(value.alias(c))
-    return _complete(out.select(*columns), arity)
+    # Slots are bound, so only an IRI that holds bad characters can be unbound now. A filter on other terms would be
+    # pushed below DISTINCT, and terms would be rendered twice.
+    out = out.select(*columns)
+    for at, c in enumerate(components(arity)):
+        if any("iri" in _calls(s.rendering[at]) for s in shapes.values()):
+            out = out.filter(F.col(c).isNotNull())
+    return out
+
+
+def _calls(e: Expr) -> set[str]:
+    return {e.name}.union(*map(_calls, e.args)) if isinstance(e, Call) else set()
 
 
 def _complete(df: DataFrame, arity: int) -> DataFrame:
