@@ -7,6 +7,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tupleforge.functions import terms
 
@@ -26,19 +27,19 @@ def register_view(tuples: DataFrame, name: str = "tuples") -> None:
     tuples.createOrReplaceTempView(name)
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def percent_encode_py(x: pd.Series) -> pd.Series:
     """Percent-encoding by Python's library, in Arrow batches; a cross-check of the built-in form."""
     return x.map(lambda v: None if v is None else terms.py_encode(v))
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def distinct_terms(x: pd.Series) -> int:
     """Number of distinct terms of a group, as an aggregate in pandas."""
     return int(x.nunique())
 
 
-@F.udtf(returnType="s string, p string, o string")
+@F.udtf(returnType=T.StructType([T.StructField(c, T.StringType()) for c in "spo"]))
 class ExpandRow:
     """A record's subject with (predicate, object) pairs as tuples, one by one."""
 
