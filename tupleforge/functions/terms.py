@@ -33,6 +33,11 @@ def text(c: Column, kind: T.DataType | None) -> Column:
     return c.cast("string")
 
 
+def canonical(c: Column, kind: T.DataType | None) -> Column:
+    """A value such that equal texts come from equal values only: money is rounded as its text is, all else is kept."""
+    return c.cast("decimal(18,2)") if isinstance(kind, T.DoubleType | T.FloatType) else c
+
+
 def percent_encode(c: Column) -> Column:
     return F.replace(F.replace(F.replace(F.url_encode(c), F.lit("+"), F.lit("%20")), F.lit("*"), F.lit("%2A")), F.lit("%7E"), F.lit("~"))
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,7 +11,7 @@ from pyspark.sql import types as T
 from tupleforge.functions.exprs import Call, Const, Expr, Native, Ref, Var, to_column, variables
 from tupleforge.functions.terms import XSD
 from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, column_name, definitions, expand
-from tupleforge.sources.logical import load
+from tupleforge.sources.logical import LogicalSource, load
 
 
 @dataclass
@@ -22,12 +22,19 @@ class Context:
     sf_dir: str
     allow_cross: bool = False
     lateral: str = "explode"
+    loaded: dict = field(default_factory=dict, repr=False)
+
+    def records(self, source: LogicalSource) -> DataFrame:
+        """A source's frame, opened once for all queries of a run."""
+        if source not in self.loaded:
+            self.loaded[source] = load(self.spark, source, self.sf_dir)
+        return self.loaded[source]
 
 
 def compile_op(op: Op, ctx: Context) -> DataFrame:
     match op:
         case Source(source, var):
-            df = load(ctx.spark, source, ctx.sf_dir)
+            df = ctx.records(source)
             return df.select(*[F.col(f"`{c}`").alias(column_name(var, c)) for c in df.columns])
         case Extend(child, var, expr):
             df = compile_op(child, ctx)

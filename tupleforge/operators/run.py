@@ -10,16 +10,52 @@ from pyspark.sql import functions as F
 from tupleforge.functions.exprs import Call, Expr, digits_only, to_column, variables
 from tupleforge.operators.dataframe import Context, compile_op, lateral_local, validated
 from tupleforge.operators.reference import rdd_tuples
-from tupleforge.plans.algebra import definitions, expose, used_columns
+from tupleforge.functions import terms
+from tupleforge.plans.algebra import definitions, expose, sources, used_columns
 from tupleforge.plans.construct import components, merge
 from tupleforge.plans.mapping import MappingDoc
 from tupleforge.plans.optimize import Group, OptimizerConfig, Plan, optimize
-from tupleforge.plans.pullup import keyed
+from tupleforge.plans.pullup import KeyedPattern, Shape, keyed
 
 
 def keyed_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
-    """DISTINCT on (tag of the shape, texts in the slots); terms are rendered after the shuffle."""
+    """DISTINCT on what fills the slots of shapes; terms are rendered after the shuffle."""
     patterns = keyed(list(group.queries), arity)
+    # Columns of a columnar source cost only what is read of them, so each shape reads its own and keeps its types;
+    # other sources are read once, and a tag tells shapes apart.
+    if all(s.source.kind in ("table", "view") for q in group.queries for s in sources(q.op)):
+        return _by_shape(group, patterns, ctx, arity)
+    return _by_tag(group, patterns, ctx, arity)
+
+
+def _by_shape(group: Group, patterns: list[KeyedPattern], ctx: Context, arity: int) -> DataFrame:
+    wanted = lambda i: frozenset().union(*(variables(e) for k in patterns if k.query == i for e in k.shape.slots))
+    frames = [compile_op(expose(q.op, wanted(i)), ctx) for i, q in enumerate(group.queries)]
+    out = None
+    for tag in sorted({k.tag for k in patterns}):
+        own = [k for k in patterns if k.tag == tag]
+        slots = [[terms.canonical(to_column(e, frames[k.query], raw=True), _kind(e, frames[k.query])) for e in k.shape.slots] for k in own]
+        made = [frames[k.query].select(*[c.alias(f"k{n}") for n, c in enumerate(s)]) if s else frames[k.query].select(F.lit(1).alias("one")).limit(1) for k, s in zip(own, slots, strict=True)]
+        if len({tuple(t for _, t in m.dtypes) for m in made}) > 1:  # other types, but maybe the same texts
+            made = [m.select(*[terms.text(F.col(c), m.schema[c].dataType).alias(c) for c in m.columns]) for m in made]
+        rows = made[0]
+        for m in made[1:]:
+            rows = rows.unionByName(m)
+        for c in rows.columns:
+            rows = rows.filter(F.col(c).isNotNull())
+        rows = rows.distinct()
+        shape = own[0].shape
+        rendered = _tested(rows.select(*[to_column(shape.rendering[at], rows).alias(c) for at, c in enumerate(components(arity))]), [shape], arity)
+        out = rendered if out is None else out.unionByName(rendered)
+    return out
+
+
+def _kind(e: Expr, df: DataFrame):
+    name = next(iter(variables(e)))
+    return df.schema[name].dataType if name in df.columns else None
+
+
+def _by_tag(group: Group, patterns: list[KeyedPattern], ctx: Context, arity: int) -> DataFrame:
     width = max((len(k.shape.slots) for k in patterns), default=0)
     parts, plain = [], {}
     for i, q in enumerate(group.queries):
@@ -48,13 +84,16 @@ def keyed_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
             made = to_column(shape.rendering[at], out, plain=frozenset(plain[tag]))
             value = F.when(F.col("tag") == tag, made) if value is None else value.when(F.col("tag") == tag, made)
         columns.append(value.alias(c))
-    # Slots are bound, so only an IRI that holds bad characters can be unbound now. A filter on other terms would be
-    # pushed below DISTINCT, and terms would be rendered twice.
-    out = out.select(*columns)
+    return _tested(out.select(*columns), list(shapes.values()), arity)
+
+
+def _tested(df: DataFrame, shapes: list[Shape], arity: int) -> DataFrame:
+    """Slots are bound, so only an IRI that holds bad characters can be unbound. A filter on other terms would be pushed
+    below DISTINCT, and terms would be rendered twice."""
     for at, c in enumerate(components(arity)):
-        if any("iri" in _calls(s.rendering[at]) for s in shapes.values()):
-            out = out.filter(F.col(c).isNotNull())
-    return out
+        if any("iri" in _calls(s.rendering[at]) for s in shapes):
+            df = df.filter(F.col(c).isNotNull())
+    return df
 
 
 def _calls(e: Expr) -> set[str]:
