@@ -58,9 +58,20 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most_ti
     return ranked.select("_src", "_src_null", "source_size", target.alias("target"))
 
 
+def _random(key: Column, seed: int) -> Column:
+    """32 bits from a text, the same in any engine."""
+    return F.conv(F.substring(F.md5(F.concat(F.coalesce(key.cast("string"), F.lit("")), F.lit(f"|{seed}"))), 1, 8), 16, 10).cast("long")
+
+
+def _size_class(size: Column) -> Column:
+    """Four classes for each power of two, in whole numbers."""
+    power = F.length(F.bin(size + 1)) - 1
+    return (power * 4 + F.expr("shiftright((size + 1) * 4, length(bin(size + 1)) - 1)") - 4).cast("int")
+
+
 def copies_of(docs: DataFrame, carry: list[str], seed: int = 17) -> DataFrame:
     """(carried columns, size, source_size, target, copies) of every row of docs with doc_id, text and source."""
-    salt = F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(SALTS)).cast("int")
+    salt = F.pmod(_random(F.col("doc_id"), seed), F.lit(SALTS)).cast("int")
     rows = docs.select(
         F.struct(*[F.col(f"`{c}`") for c in carry]).alias("_row"),
         F.col("doc_id").alias("_id"),
@@ -68,7 +79,7 @@ def copies_of(docs: DataFrame, carry: list[str], seed: int = 17) -> DataFrame:
         F.col("source").isNull().alias("_src_null"),
         word_count(F.col("text")).alias("size"),
         salt.alias("_salt"),
-    ).withColumn("_class", F.floor(F.log2(F.col("size") + 1) * 4).cast("int"))
+    ).withColumn("_class", _size_class(F.col("size")))
     buckets = rows.groupBy(*_KEYS).agg(F.count(F.lit(1)).alias("_n"), F.sum("size").alias("_words"))
     targets = source_targets(buckets.groupBy("_src", "_src_null").agg(F.sum("_words").alias("source_size")))
     in_order = Window.partitionBy("_src", "_src_null").orderBy("_class", "_salt")
@@ -79,9 +90,10 @@ def copies_of(docs: DataFrame, carry: list[str], seed: int = 17) -> DataFrame:
         .withColumn("_each", each)
         .withColumn("_step", F.pmod(F.pmod(F.col("_n"), F.lit(COPY)).cast("decimal(20,0)") * F.col("_each"), modulus).cast("long"))
         .withColumn("_start", F.pmod(F.sum("_step").over(in_order) - F.col("_step"), F.lit(COPY)))
-        .select(*_KEYS, "source_size", "target", "_each", "_start")
+        .withColumn("_first", _random(F.concat("_src", F.when(F.col("_src_null"), "|").otherwise("")), seed))
+        .select(*_KEYS, "source_size", "target", "_each", "_start", "_first")
     )
-    place = F.row_number().over(Window.partitionBy(*_KEYS).orderBy("size", F.xxhash64("_id", F.lit(seed + 1)), "_id"))
+    place = F.row_number().over(Window.partitionBy(*_KEYS).orderBy("size", _random(F.col("_id"), seed + 1), "_id"))
     rows = rows.withColumn("_place", place.cast("long"))
     offsets = _near_offsets(rows.drop("_row").join(laid, _KEYS), seed)
     return (
@@ -98,9 +110,9 @@ def _crossed(offset: Column) -> Column:
 
 
 def _near_offsets(placed: DataFrame, seed: int) -> DataFrame:
-    """One random offset for each source: of TRIES random ones, that whose words come nearest to the target."""
-    tries = [F.pmod(F.xxhash64("_src", "_src_null", F.lit(seed), F.lit(i)), F.lit(COPY)) for i in range(TRIES)]
-    taken = placed.groupBy("_src", "_src_null").agg(F.first("target").alias("_t"), *[F.sum(F.col("size") * _crossed(u)).alias(f"_try{i}") for i, u in enumerate(tries)])
+    """One random offset for each source: of TRIES, evenly spaced from a random one on, that whose words come nearest to the target."""
+    tries = [F.pmod(F.col("_first") + F.lit(i * (COPY // TRIES)), F.lit(COPY)) for i in range(TRIES)]
+    taken = placed.groupBy("_src", "_src_null", "_first").agg(F.first("target").alias("_t"), *[F.sum(F.col("size") * _crossed(u)).alias(f"_try{i}") for i, u in enumerate(tries)])
     nearest = F.array_min(F.array(*[F.struct(F.abs(F.col(f"_try{i}") - F.col("_t")).alias("far"), u.alias("offset")) for i, u in enumerate(tries)]))
     return taken.select("_src", "_src_null", nearest["offset"].alias("_offset"))
 

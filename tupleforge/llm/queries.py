@@ -121,9 +121,43 @@ FROM p LEFT JOIN kept USING (page)
 """
 
 
+#: The whole line of a source in one window; the engine sums buckets of it first, which gives the same places.
+SQL_MIX = r"""
+WITH t AS (
+  SELECT row_number() OVER () AS row, doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents
+), per_source AS (
+  SELECT source, sum(size)::BIGINT AS s, [5, 2, 1][1 + (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3]::BIGINT AS w FROM t GROUP BY source
+), ranked AS (
+  SELECT *, sum(s) OVER () AS total, sum(w) OVER () - coalesce(sum(w) OVER before, 0) AS weight_left, coalesce(sum(3 * s) OVER before, 0) AS used
+  FROM per_source WINDOW before AS (ORDER BY s / w, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)
+), capped AS (SELECT *, w * (total - used) > 3 * s * weight_left AS full_up FROM ranked),
+targets AS (
+  SELECT source, s, CASE WHEN full_up THEN (3 * s)::DOUBLE ELSE (w * (total - coalesce(sum(3 * s) FILTER (full_up) OVER (), 0)))::DOUBLE / (sum(w) FILTER (NOT full_up) OVER ())::DOUBLE END AS target FROM capped
+), lines AS (
+  SELECT source, s, target, CASE WHEN s > 0 THEN floor(target / s * 4294967296.0)::HUGEINT ELSE 0 END AS each,
+         ('0x' || substr(md5(coalesce(source, '|') || '|17'), 1, 8))::BIGINT AS first
+  FROM targets
+), sized AS (
+  SELECT *, length(bin(size + 1)) - 1 AS power, ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || '|17'), 1, 8))::BIGINT % 64 AS salt,
+         ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || '|18'), 1, 8))::BIGINT AS shuffled
+  FROM t
+), placed AS (
+  SELECT row, doc_id, sized.source, size, row_number() OVER (PARTITION BY sized.source ORDER BY power * 4 + (((size + 1) * 4) >> power), salt, size, shuffled, doc_id NULLS FIRST) AS place, s, target, each, first
+  FROM sized JOIN lines ON sized.source IS NOT DISTINCT FROM lines.source
+), tried AS (
+  SELECT *, (first + i * 268435456) % 4294967296 AS u,
+         ((first + i * 268435456) % 4294967296 + place * each) // 4294967296 - ((first + i * 268435456) % 4294967296 + (place - 1) * each) // 4294967296 AS copies
+  FROM placed, range(16) AS r(i)
+), sums AS (SELECT source, u, abs(sum(size * copies)::DOUBLE - any_value(target)) AS far FROM tried GROUP BY source, u),
+best AS (SELECT source, arg_min(u, (far, u)) AS u FROM sums GROUP BY source)
+SELECT doc_id, size, s AS source_size, target, CAST(size * copies AS BIGINT) AS taken
+FROM tried JOIN best ON tried.source IS NOT DISTINCT FROM best.source AND tried.u = best.u
+"""
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op8_exact_dedup": SQL_EXACT_DEDUP, "op9_line_dedup": _sql_line_dedup()}
+    return {"op5_mix_sources": SQL_MIX, "op8_exact_dedup": SQL_EXACT_DEDUP, "op9_line_dedup": _sql_line_dedup()}
