@@ -4,13 +4,18 @@ from __future__ import annotations
 
 from concurrent.futures import ThreadPoolExecutor
 
+from pandas import DataFrame as pandas_frame
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from tupleforge.functions.exprs import Const
 from tupleforge.operators.dataframe import Context, compile_op
-from tupleforge.plans.construct import components, merge
+from tupleforge.operators.reference import evaluate_python
+from tupleforge.plans.algebra import sources, used_columns
+from tupleforge.plans.construct import components, merge, split_patterns
 from tupleforge.plans.mapping import MappingDoc
 from tupleforge.plans.optimize import OptimizerConfig, optimize
+from tupleforge.plans.translate import workload_without_self_joins
 from tupleforge.sources.logical import load
 
 #: Rows that the in-memory baselines accept, at most; they exist for comparison, not for data of any size.
@@ -18,8 +23,6 @@ IN_MEMORY_ROWS = 3_000_000
 
 
 def _bag(doc: MappingDoc, ctx: Context) -> DataFrame:
-    from tupleforge.plans.translate import workload_without_self_joins
-
     queries, _ = workload_without_self_joins(doc)
     return compile_op(merge(queries, distinct=False), ctx)
 
@@ -44,31 +47,21 @@ def sort_unique(doc: MappingDoc, ctx: Context) -> DataFrame:
 
 def per_predicate(doc: MappingDoc, ctx: Context) -> DataFrame:
     """DISTINCT apart for each predicate that patterns name, under a plain union."""
-    return compile_each(doc, ctx)
-
-
-def compile_each(doc: MappingDoc, ctx: Context) -> DataFrame:
-    from tupleforge.functions.exprs import Const
-    from tupleforge.plans.construct import split_patterns
-    from tupleforge.plans.translate import workload_without_self_joins
-
     queries, _ = workload_without_self_joins(doc)
     by: dict = {}
     for q in split_patterns(queries):
         by.setdefault(q.template[0].p if isinstance(q.template[0].p, Const) else None, []).append(q)
     if None in by:  # a computed predicate may be any of them
         by = {None: [q for own in by.values() for q in own]}
-    frames = [compile_op(merge(own, distinct=True), ctx) for own in by.values()]
-    out = frames[0]
-    for df in frames[1:]:
-        out = out.unionByName(df)
+    out = None
+    for own in by.values():
+        df = compile_op(merge(own, distinct=True), ctx)
+        out = df if out is None else out.unionByName(df)
     return out
 
 
 def hashset(doc: MappingDoc, ctx: Context) -> DataFrame:
     """One task with one set in memory."""
-    import pandas as pd
-
     bag = _bag(doc, ctx)
 
     def unique(batches):
@@ -78,16 +71,13 @@ def hashset(doc: MappingDoc, ctx: Context) -> DataFrame:
             seen.update(new)
             if len(seen) > IN_MEMORY_ROWS:
                 raise MemoryError("the in-memory baseline is for small data")
-            yield pd.DataFrame(new, columns=list(components(3)))
+            yield pandas_frame(new, columns=list(components(3)))
 
     return bag.coalesce(1).mapInPandas(unique, "s string, p string, o string")
 
 
 def pandas(doc: MappingDoc, ctx: Context) -> DataFrame:
     """Each map in pandas on the driver, groups in a pool of threads, sets in memory."""
-    from tupleforge.operators.reference import evaluate_python
-    from tupleforge.plans.algebra import sources, used_columns
-
     plan = optimize(doc, OptimizerConfig(pullup=False))
     cache: dict = {}
     used: dict = {}

@@ -8,9 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tupleforge.functions.exprs import Call, Const, Expr, Native, Ref, Var, to_column, variables
+from tupleforge.functions.exprs import Call, Const, Expr, Native, Ref, Var, column_name, to_column, variables
 from tupleforge.functions.terms import XSD
-from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, column_name, definitions, expand
+from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, definitions, expand
 from tupleforge.sources.logical import LogicalSource, load
 
 

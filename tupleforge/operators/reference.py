@@ -7,9 +7,9 @@ from itertools import product
 from pyspark import RDD
 from pyspark.sql import DataFrame
 
-from tupleforge.functions.exprs import evaluate
+from tupleforge.functions.exprs import column_name, evaluate
 from tupleforge.operators.dataframe import Context
-from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, Op, OrderBy, Project, Slice, Source, Union, column_name, used_columns
+from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, Op, OrderBy, Project, Slice, Source, Union, used_columns
 from tupleforge.sources.logical import load
 
 Binding = dict

@@ -205,9 +205,11 @@ def from_turtle(text: str, sources: dict[str, LogicalSource] | None = None) -> M
             return TermMap.template(t, term_type or ("literal" if more["datatype"] or more["lang"] else "iri"), **more)
         return TermMap.reference(one(n, "reference") or one(n, "column"), term_type or default, **more)
 
+    def constants(values: list) -> list[TermMap]:
+        return [TermMap.constant(f'"{x[1:]}"' if x.startswith('"') else f"<{x}>") for x in values]
+
     def either(n: str, full: str, short: str, default: str) -> list[TermMap]:
-        direct = [TermMap.constant(f'"{x[1:]}"' if x.startswith('"') else f"<{x}>") for x in found[n].get(short, [])]
-        return [term_map(x, default) for x in found[n].get(full, [])] + direct
+        return [term_map(x, default) for x in found[n].get(full, [])] + constants(found[n].get(short, []))
 
     maps = []
     for name, properties in found.items():
@@ -216,12 +218,13 @@ def from_turtle(text: str, sources: dict[str, LogicalSource] | None = None) -> M
         subject = properties["subjectMap"][0] if "subjectMap" in properties else None
         pos = []
         for po in properties.get("predicateObjectMap", []):
-            objects: list[TermMap | RefObject] = either(po, "objectMap", "object", "literal")
+            objects: list[TermMap | RefObject] = []
             for n in found[po].get("objectMap", []):
                 if parent := one(n, "parentTriplesMap"):
-                    conditions = tuple((one(c, "child"), one(c, "parent")) for c in found[n].get("joinCondition", []))
-                    objects = [x for x in objects if x.kind != "reference" or x.value is not None] + [RefObject(parent, conditions)] if not isinstance(objects, tuple) else objects
-            objects = [x for x in objects if isinstance(x, RefObject) or x.value is not None]
+                    objects.append(RefObject(parent, tuple((one(c, "child"), one(c, "parent")) for c in found[n].get("joinCondition", []))))
+                else:
+                    objects.append(term_map(n, "literal"))
+            objects += constants(found[po].get("object", []))
             pos += [PredicateObject(p, o) for p in either(po, "predicateMap", "predicate", "iri") for o in objects]
         s = term_map(subject, "iri") if subject else TermMap.constant(properties["subject"][0])
         graphs = tuple(either(subject, "graphMap", "graph", "iri")) if subject else ()
