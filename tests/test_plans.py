@@ -327,3 +327,11 @@ def test_invalid_literals_are_counted_while_they_pass(spark):
 
     df, seen = watched(run(W.doc(W.F1), spark, SMALL))
     assert df.count() == 10 and seen.get == {"checked": 10, "invalid": 0}
+
+
+def test_determinants_leave_one_distinct_on_records(spark):
+    plan = optimize(W.doc(W.F13), OptimizerConfig.tuned())
+    assert [g.strategy for g in plan.groups] == ["source"]
+    assert explained(run(W.doc(W.F13), spark, SMALL, OptimizerConfig.tuned())).count("Exchange ") == 1
+    plain = W.doc(replace(W.F13, source=replace(W.F13.source, determinants=())))
+    assert [g.strategy for g in optimize(plain, OptimizerConfig.tuned()).groups] == ["key"]

@@ -15,7 +15,7 @@ from tupleforge.plans.algebra import definitions, expose, sources, used_columns
 from tupleforge.plans.construct import components, merge
 from tupleforge.plans.mapping import MappingDoc
 from tupleforge.plans.optimize import Group, OptimizerConfig, Plan, optimize
-from tupleforge.plans.pullup import KeyedPattern, Shape, keyed
+from tupleforge.plans.pullup import KeyedPattern, Shape, keyed, unique_once_deduplicated
 
 
 def keyed_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
@@ -106,8 +106,9 @@ def _complete(df: DataFrame, arity: int) -> DataFrame:
     return df
 
 
-def source_distinct(group: Group, ctx: Context, arity: int, final: bool = True) -> DataFrame:
-    """DISTINCT on the records' used columns before patterns expand them; `final` repeats it on tuples where that isn't proven needless."""
+def source_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
+    """DISTINCT on the records' used columns before patterns expand them, and again on tuples unless that is proven needless."""
+    final = not unique_once_deduplicated(list(group.queries), arity)
     parts = []
     for q in group.queries:
         df = compile_op(expose(q.op, used_columns(q.op)), ctx)

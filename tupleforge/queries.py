@@ -422,6 +422,7 @@ mapped("base_naive", W.STAR, O.STAR, engine="naive")
 # --- measures and the workload of duplicates
 
 mapped("dup20_distinct", W.doc(W.F13), O.tuples("F13"), replace(PLAIN, distinct_strategy="key"))
+mapped("dup20_source", W.doc(W.F13), O.tuples("F13"), TUNED)
 mapped("dup_events", W.doc(W.F14), O.tuples("F14"), replace(PLAIN, distinct_strategy="key"))
 mapped("dup_lineitem", W.doc(W.F15), O.tuples("F15"), replace(PLAIN, distinct_strategy="key"))
 _TEXTS = TriplesMap("texts", LogicalSource("documents"), W.iri("lang/{lang}"), (W.po("text", W.R("text")),))

@@ -31,6 +31,7 @@ class LogicalSource:
     null_value: str | None = None
     multi: frozenset[str] = frozenset()
     column: str | None = None
+    determinants: tuple[frozenset[str], ...] = ()
 
     def same_records(self, other: LogicalSource) -> bool:
         """Whether both emit the same bag of records: location, formulation and iterator agree."""
