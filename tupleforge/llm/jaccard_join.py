@@ -38,8 +38,8 @@ from tupleforge.llm.common import WordBatch, in_batches, keep_table, mix64, none
 SHINGLE, NUM, DEN = 5, 75, 100
 #: Size bands are powers of this; a band has PARTS_OF times its largest size in parts.
 BAND, PARTS_OF = 4, 2
-#: Cells of the sketch, and pieces in which it is summed.
-CELL_BITS, PIECES = 22, 64
+#: Cells of the sketch, pieces in which it is summed, and lanes of partitions that are summed before.
+CELL_BITS, PIECES, LANES = 22, 64, 32
 #: A signature is frequent if its cell holds at least so many, and so many times the mean cell.
 FREQUENT, FREQUENT_TIMES = 48, 4
 #: Sets of a unit within which all pairs are tried.
@@ -166,9 +166,11 @@ def _sum_pieces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 
 def _sketch(rows: DataFrame) -> np.ndarray:
-    """The counts over all documents: 16 MB however many there are."""
+    """The counts over all documents: 16 MB however many there are; added up in three steps, so no task reads a piece of every partition."""
     schema = "piece int, counts binary"
-    summed = rows.filter("piece is not null").select("piece", "counts").mapInPandas(_sum_pieces, schema).repartition(PIECES, "piece").mapInPandas(_sum_pieces, schema)
+    own = rows.filter("piece is not null").select("piece", "counts").mapInPandas(_sum_pieces, schema)
+    lanes = own.withColumn("lane", F.pmod(F.spark_partition_id(), F.lit(LANES))).repartition("piece", "lane").select("piece", "counts").mapInPandas(_sum_pieces, schema)
+    summed = lanes.repartition(PIECES, "piece").mapInPandas(_sum_pieces, schema)
     out = np.zeros(1 << CELL_BITS, dtype=np.uint32).reshape(PIECES, -1)
     for row in summed.collect():
         out[row.piece] += np.frombuffer(row.counts, dtype=np.uint32)
