@@ -387,6 +387,25 @@ def test_articles_of_the_given_pages(spark):
         assert r.text == want and r.n_chars == len(want)
 
 
+@pytest.mark.parametrize("body", [
+    "<article><h1>HEAD</h1><div class=lead>LEAD</div><div class=content><p>TEXT</p></div></article>",
+    "<div class=wrap><div class=post><h1>HEAD</h1><div class=lead>LEAD</div><div class=content><p>TEXT</p></div></div><div class=foot>All rights reserved</div></div>",
+    "<article>LEAD<section><h2>HEAD</h2><p>TEXT</p></section></article>",
+    "<div class=post><section class=a><p>LEAD</p></section><section class=b><p>HEAD</p><p>TEXT</p></section></div>",
+    "<article><h1>HEAD</h1><p>LEAD</p><table><tr><td>TEXT</td><td>TEXT</td></tr></table></article>",
+])
+def test_headline_lead_and_sections_stay(spark, body):
+    from tupleforge.llm.html_extract import extract_pages
+
+    head, lead = "A headline of some sixty letters about what was seen in town", "The lead says in short what follows " * 5
+    page = f"<html><body><nav>Home</nav>{body}<footer>Foot</footer></body></html>".replace("HEAD", head).replace("LEAD", lead)
+    whole, rare = page.replace("TEXT", "A long text goes on here. " * 100), page.replace(lead, "").replace("TEXT", "Another text. " * 200)
+    rows = [(k, f"http://h.example/{k}", rare if k % 2 else whole) for k in range(7)] + [(7, "http://h.example/odd", "<p>An odd page, without any of that.</p>" + rare)]
+    for r in extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect():
+        assert head in r.text and (r.page_id % 2 or lead.strip() in r.text) and r.text.count(" text") >= 100, r.page_id
+        assert "Home" not in r.text and "rights" not in r.text and "odd page" not in r.text
+
+
 # --- 7: similarity join
 
 def brute_links(docs):

@@ -1,12 +1,15 @@
 """Main text of web pages by consensus paths of hosts.
 
-Each page scores its containers (elements that hold paragraphs) by the text in them, less what stands in links, and votes
-for the paths of the best ones, where a path is the tags and classes from the body down with digits generalised. Spark
-adds the votes up by host, so one odd page, or one long comment thread, doesn't decide; every page is then extracted again
-from the elements on its host's winning path, or from its own best container where it has none there.
+Each page scores the paths of its containers (elements that hold paragraphs) by all text below them, less what stands in
+links, where a path is the tags and classes from the body down with digits generalised. So a headline, a lead or a further
+section makes the common ancestor beat the part that holds most text; of equal paths the deepest is the page's choice. Spark
+adds the choices up by host, and how often a path was whole, that is, no other path had more text. A host's path is the most
+frequent choice, or the nearest path above it that is whole on most pages, so one odd page, or one long comment thread,
+doesn't decide; every page is then extracted again from the elements on its host's path, or from its own best path where
+it has none there.
 
 Defined results: a null or empty html has an empty text; a page without url belongs to the host ""; unclosed and stray tags
-are read as browsers would roughly read them; equal votes go to the first path in order; rows that repeat a page_id
+are read as browsers would roughly read them; equal choices go to the deepest path, then the first in order; rows that repeat a page_id
 get a row each; an empty table gives no rows; only page_id, url and html are read.
 """
 
@@ -17,17 +20,22 @@ import re
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tupleforge.llm.common import in_batches, keep_table
 
-#: Containers that a page votes for, at most.
+#: Paths with less text than its best that a page tells of, at most.
 VOTES = 3
+#: A path is its host's if it is whole on so large a share of the pages that have the most frequent choice.
+WHOLE = 0.9
+#: Characters that bare text of a generic element must have more of to count, as labels and copyright lines stand there.
+LABEL = 40
 #: Kinds of elements.
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 _BLOCK = frozenset("address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html li main menu nav ol p pre section summary table tbody td tfoot th thead title tr ul".split())
 _CONTAINER = frozenset("article body center div main section td".split())
+_GENERIC = frozenset("body center div section".split())
 _SKIPPED = frozenset("aside button canvas dialog fieldset footer form head header iframe input label menu nav noscript object option select svg template textarea title audio video".split())
 _ENDS_P = _BLOCK - {"body", "html", "head"}
 _CLOSES = {"li": "li", "dd": "dd dt", "dt": "dd dt", "tr": "tr td th", "td": "td th", "th": "td th", "option": "option"}
@@ -63,12 +71,12 @@ class Element:
 
 
 class Block:
-    """Text of one block: its innermost container, the containers around that, characters, and characters in links."""
+    """Text of one block: the containers around it, the innermost last, its characters, those in links, and its tag."""
 
-    __slots__ = ("around", "text", "links")
+    __slots__ = ("around", "text", "links", "tag")
 
-    def __init__(self, around: list[Element], text: str, links: int):
-        self.around, self.text, self.links = around, text, links
+    def __init__(self, around: list[Element], text: str, links: int, tag: str):
+        self.around, self.text, self.links, self.tag = around, text, links, tag
 
 
 def _attributes(source: str) -> dict[str, str]:
@@ -97,7 +105,8 @@ def blocks_of(source: str) -> list[Block]:
         if pieces:
             text = " ".join(html_lib.unescape("".join(pieces)).split())
             if text:
-                out.append(Block([e for e in stack if e.container is e], text, min(link_chars, len(text))))
+                tag = next((e.tag for e in reversed(stack) if e.tag in _BLOCK), "body")
+                out.append(Block([e for e in stack if e.container is e], text, min(link_chars, len(text)), tag))
             pieces.clear()
         link_chars = 0
 
@@ -173,48 +182,56 @@ def blocks_of(source: str) -> list[Block]:
     return out
 
 
-def container_scores(blocks: list[Block]) -> dict[Element, float]:
-    """Text outside links for the innermost container, half of it for the one around, and a bonus for tags made for it."""
-    scores: dict[Element, float] = {}
-    for block in blocks:
-        worth = len(block.text) - 2.0 * block.links + 10 * block.text.count(",")
-        for element, share in zip(reversed(block.around), (1.0, 0.5, 0.2), strict=False):
-            scores[element] = scores.get(element, 0.0) + share * worth
-    return {e: s * (1.5 if e.tag in ("article", "main") else 1.0) for e, s in scores.items()}
+def path_scores(blocks: list[Block]) -> dict[str, float]:
+    """All text below the elements of each path, without what is mostly links, and a bonus for tags made for main text."""
+    worth = [max(0, len(b.text) - 2 * b.links - (LABEL if b.tag in _GENERIC else 0)) for b in blocks]
+    if not any(worth):
+        worth = [len(b.text) for b in blocks]
+    scores: dict[str, float] = {}
+    for block, w in zip(blocks, worth, strict=True):
+        for path, tag in {e.path: e.tag for e in block.around}.items():
+            scores[path] = scores.get(path, 0.0) + w * (1.5 if tag in ("article", "main") else 1.0)
+    return scores
+
+
+def _ranked(scores: dict[str, float]) -> list[str]:
+    """Paths by score, of equal ones the deepest first."""
+    return sorted(scores, key=lambda p: (-scores[p], -p.count("/"), p))
 
 
 def text_of(blocks: list[Block], path: str | None) -> tuple[str, str]:
-    """The main text from elements on the path, or from the best container if there are none; and the path used."""
+    """The main text from elements on the path, or from the page's best path if there are none; and the path used."""
     chosen = [b for b in blocks if path is not None and any(e.path == path for e in b.around)]
     if not chosen and blocks:
-        scores = container_scores(blocks)
-        best = max(scores, key=scores.get)
-        chosen, path = [b for b in blocks if best in b.around], best.path
+        path = _ranked(path_scores(blocks))[0]
+        chosen = [b for b in blocks if any(e.path == path for e in b.around)]
     return " ".join(b.text for b in chosen), path or ""
 
 
 def _votes(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     for frame in batches:
-        hosts, paths, weights = [], [], []
+        rows = []
         for host, source in zip(frame["host"], frame["html"], strict=True):
-            by_path: dict[str, float] = {}
-            for element, score in container_scores(blocks_of(source) if isinstance(source, str) else []).items():
-                by_path[element.path] = by_path.get(element.path, 0.0) + max(score, 0.0)
-            total = sum(by_path.values())
-            for path in sorted(by_path, key=lambda p: (-by_path[p], p))[:VOTES] if total else ():
-                hosts.append(host)
-                paths.append(path)
-                weights.append(round(1_000_000 * by_path[path] / total))
-        if hosts:
-            yield pd.DataFrame({"host": hosts, "path": paths, "weight": weights})
+            scores = path_scores(blocks_of(source) if isinstance(source, str) else [])
+            ranked = _ranked(scores)
+            whole = [p for p in ranked if scores[p] == scores[ranked[0]]]
+            rows += [(host, p, int(i == 0), 1) for i, p in enumerate(whole)]
+            rows += [(host, p, 0, 0) for p in ranked[len(whole) : len(whole) + VOTES]]
+        if rows:
+            yield pd.DataFrame(rows, columns=["host", "path", "chosen", "whole"])
 
 
 def winning_paths(pages: DataFrame) -> DataFrame:
-    """(host, path): the path with most votes of each host; votes are whole numbers, so the order of adding doesn't matter."""
-    votes = pages.select(host_of(F.col("url")).alias("host"), "html").mapInPandas(_votes, "host string, path string, weight long")
-    added = votes.groupBy("host", "path").agg(F.sum("weight").alias("weight"))
-    best = added.groupBy("host").agg(F.min(F.struct((-F.col("weight")).alias("less"), "path")).alias("best"))
-    return best.select("host", F.col("best.path").alias("path"))
+    """(host, path): the path of each host; votes are whole numbers, so the order of adding doesn't matter."""
+    votes = pages.select(host_of(F.col("url")).alias("host"), "html").mapInPandas(_votes, "host string, path string, chosen long, whole long")
+    added = votes.groupBy("host", "path").agg(F.sum("chosen").alias("chosen"), F.sum("whole").alias("whole"), F.count(F.lit(1)).alias("n"))
+    depth = F.size(F.split("path", "/"))
+    first = Window.partitionBy("host").orderBy(F.desc("chosen"), depth.desc(), "path")
+    top = added.select("host", "path", "whole", *[F.first(c).over(first).alias(f"top_{c}") for c in ("path", "n")])
+    above = F.col("top_path").startswith(F.concat("path", F.lit("/"))) & (F.col("whole") >= WHOLE * F.col("top_n"))
+    itself = F.col("path") == F.col("top_path")
+    fits = top.filter(above | itself).withColumn("fits", F.col("whole") >= WHOLE * F.col("top_n"))
+    return fits.groupBy("host").agg(F.max(F.struct("fits", depth.alias("depth"), "path")).alias("best")).select("host", F.col("best.path").alias("path"))
 
 
 def _extracted(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
