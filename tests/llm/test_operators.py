@@ -266,6 +266,21 @@ def test_disguised_words_are_restored(spark):
     assert got[90] > 0.7 > got[91] and all((got[i] > 0.7) == bool(y) for i, _, y in toxic)
 
 
+def test_every_disguise_meets_the_list(spark):
+    from tupleforge.llm.toxicity import Restorer, language_model, score_toxicity
+
+    seen = ["iddiott", "!d¡ot", "c£own", "“1d10t”", "/1d10t", "—1d10t", "#1d10t", "<1d10t>", "id iot", "i di ot", "i/d/i/o/t", "id/iot", "1d 10t", "s¢um", "4$$", "stu pid!"]
+    letters = str.maketrans("0123456789", "bcdfghklmn")
+    bad = ("stupid", "idiot", "scum", "ass", "clown")
+    texts = [(" ".join(words_of(20, k)).translate(letters) + (f" you {bad[k // 3 % 5]} here" if k % 3 == 0 else " you are here"), int(k % 3 == 0)) for k in range(180)]
+    docs = frame(spark, [t for t, _ in texts] + [f"you {s} here" for s in seen] + ["you were here"])
+    labels = spark.createDataFrame([(i, y) for i, (_, y) in enumerate(texts)], "doc_id long, toxic int")
+    got = {r.doc_id: r.score for r in score_toxicity(docs, labels, F.lit(True)).collect()}
+    assert [s for i, s in enumerate(seen, 180) if got[i] <= 0.7] == [] and got[180 + len(seen)] < 0.7
+    restore = Restorer(language_model(docs)).text
+    assert all(restore(clean) == clean for clean in ("you are here", "in 2024 for $100", "3/4 of it", "a $5 note"))
+
+
 def test_repetition_channel_and_gradients():
     from tupleforge.llm.quality import Layout, Network, repeating
 

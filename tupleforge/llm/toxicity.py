@@ -1,7 +1,7 @@
 """Toxicity by way of a noisy channel: disguised words are restored first, and the restored text is scored.
 
 A writer's disguises are a channel from letters to what is seen: digits and signs for letters, letters drawn out, letters
-spaced apart. Each stretch of text that may be disguised becomes a lattice of what could have been meant; the Viterbi path
+doubled or spaced apart, words in pieces. Each stretch of text that may be disguised becomes a lattice of what could have been meant; the Viterbi path
 through it under a character language model (trigram counts over every document of the corpus) and the costs of the channel is
 what it is restored to. Text without a trace of disguise has one path only and passes unchanged.
 
@@ -45,13 +45,26 @@ SIGNS = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb",
 #: Costs, as natural logarithms, of a sign for a letter, of each letter too many, and of a gap within a word.
 SIGN_COST, REPEAT_COST, GAP_COST = -1.0, -0.7, -0.4
 _LETTER = "a-zà-öø-ÿœßα-ωа-я"
-#: Stretches that may be disguised: letters with signs among them, letters drawn out, letters spaced apart.
-_SPACED = rf"(?<![{_LETTER}0-9])(?:[{_LETTER}0-9@$!|+€][ .\-_*]{{1,2}}){{2,}}[{_LETTER}0-9@$!|+€](?![{_LETTER}0-9])"
-_SIGNED = rf"(?<![^\s\"'(\[,.;:*_\-])(?=[^\s]*[{_LETTER}])(?=[^\s]*[0-9@$|+€!])[{_LETTER}0-9@$!|+€]*[{_LETTER}0-9@$|+€]"
-_DRAWN = rf"[{_LETTER}]*([{_LETTER}])\1\1[{_LETTER}]*"
-_DOTTED = rf"(?<![{_LETTER}])[{_LETTER}]+(?:[*.\-_][{_LETTER}]+)+(?![{_LETTER}])"
-DISGUISED = re.compile(f"{_SPACED}|{_SIGNED}|{_DRAWN}|{_DOTTED}")
+_SIGN = "".join(map(re.escape, SIGNS))
+#: Signs that may stand for letters anywhere; an exclamation mark doesn't at the end of a word.
+_FIRM = "".join(re.escape(c) for c in SIGNS if c != "!")
+#: What may stand in a gap within a word.
+_GAP = rf"(?:[^\w\s{_SIGN}]|[ _\u00a0])"
+_DOT = rf"(?:[^\w\s'’{_SIGN}]|_)"
+#: Stretches that may be disguised: letters spaced apart, pieces of a word with signs between, signs among letters or alone
+#: (but no numbers, amounts and runs of one sign), letters drawn out.
+_SPACED = rf"(?<![{_LETTER}0-9])(?:[{_LETTER}{_SIGN}]{_GAP}{{1,2}}){{2,}}[{_LETTER}{_SIGN}](?![{_LETTER}0-9])"
+_PIECE = rf"[{_FIRM}]*[{_LETTER}][{_LETTER}{_FIRM}]*"
+_DOTTED = rf"(?<![{_LETTER}{_SIGN}]){_PIECE}(?:{_DOT}{{1,2}}{_PIECE})+(?![{_LETTER}])"
+_PLAIN = rf"(?:[$€£¢+]?[0-9]+[$€£¢+]?|(?P<same>[{_SIGN}])(?P=same)*)(?![{_LETTER}{_SIGN}])"
+_SIGNED = rf"(?<![{_LETTER}{_SIGN}])(?!{_PLAIN})(?=[{_LETTER}]*(?:[{_FIRM}]|!+[{_LETTER}{_FIRM}]))[{_LETTER}{_SIGN}]*[{_LETTER}{_FIRM}]"
+_DRAWN = rf"[{_LETTER}]*(?P<drawn>[{_LETTER}])(?P=drawn){{2}}[{_LETTER}]*"
+DISGUISED = re.compile(f"(?<![{_LETTER}])(?:{_SPACED}|{_DOTTED}|{_SIGNED}|{_DRAWN})")
 _WORDS = re.compile(rf"[{_LETTER}]+")
+_GAPS = re.compile(_GAP)
+#: Bytes of a text for a first look at what may spell an entry: one of each class of letters and signs, and those of gaps.
+_CLASS = bytes.maketrans(b"l1|!b6890234@5$7+", b"iiiigggg" + b"ozeaasstt")
+_GAP_BYTES = bytes(i for i in range(128) if _GAPS.fullmatch(chr(i)))
 #: Symbols of the language model: a to z, then white space, then everything else.
 SYMBOLS = 28
 _SYMBOL = np.full(256, 27, dtype=np.int64)
@@ -103,7 +116,7 @@ class Restorer:
         for run in re.finditer(r"(.)\1*", seen):
             c, n = run.group(1), len(run.group())
             letters = SIGNS.get(c, "")
-            if c in " .-_*":
+            if not c.isalnum() and not letters:
                 slots.append([("", GAP_COST if spaced else 1.5 * GAP_COST), (" ", 0.0 if not spaced else 4 * GAP_COST)])
             elif letters:
                 options = [(x * k, SIGN_COST + REPEAT_COST * (n - k)) for x in letters for k in range(1, min(n, 2) + 1)]
@@ -130,6 +143,41 @@ class Restorer:
         return max(best.values())[1].rstrip(" ")
 
 
+class HiddenEntries:
+    """Words of a restored text that spell a list entry with letters doubled, in pieces, or with signs that stayed.
+
+    Clean text is full of doubled letters and short words: only what may hide an entry is decoded for those, and the language
+    model keeps what is clean. A word of signs that spells an entry, and isn't a number, stands for it.
+    """
+
+    def __init__(self, entries: list[str]):
+        like = {c: "".join(sign for sign, meant in SIGNS.items() if c in meant) for c in "abcdefghijklmnopqrstuvwxyz"}
+        letter = lambda c: f"[{re.escape(c + like.get(c, ''))}]+"
+        gap = f"{_GAP}{{0,2}}"
+        start = rf"(?<![{_LETTER}0-9])"
+        self.spelled = [(self.squeezed(e), e, re.compile(f"{start}{gap.join(map(letter, e))}(?P<tail>[{_LETTER}]*)(?![0-9])")) for e in sorted(entries)]
+
+    @staticmethod
+    def squeezed(text: str) -> bytes:
+        """Signs and the letters that share one as one symbol, without gaps and repetition: equal for all that may spell an entry."""
+        data = np.frombuffer(text.encode("utf-8", "surrogatepass").translate(_CLASS, _GAP_BYTES), dtype=np.uint8)
+        return data[np.flatnonzero(np.diff(data, prepend=np.uint8(0)))].tobytes()
+
+    def __call__(self, restored: str, decode) -> list[str]:
+        squeezed = self.squeezed(restored)
+        found = []
+        for key, entry, pattern in self.spelled:
+            n = squeezed.count(key)
+            if n and n > restored.count(entry):
+                for m in pattern.finditer(restored):
+                    seen = m.group()
+                    if seen.startswith(entry):
+                        continue
+                    stays = not seen.isalpha() and not seen.isdigit() and not _GAPS.search(seen)
+                    found.append(entry + m["tail"] if stays else decode(seen))
+        return found
+
+
 def features(restored: str) -> set[str]:
     """Words and word beginnings of a restored text; a beginning ends in a star."""
     words = set(_WORDS.findall(restored))
@@ -213,12 +261,17 @@ def _scored(shared):
         whole = {e: p for e, p in entries.items() if not e.endswith("*")}
         stems = {e[:-1]: p for e, p in entries.items() if e.endswith("*")}
         spelled = sorted({re.escape(e) for e in [*whole, *stems]}, key=len, reverse=True)
+        hidden = HiddenEntries([*whole, *stems])
         probe = re.compile(f"(?<![{_LETTER}])(?:{'|'.join(spelled)})[{_LETTER}]*") if spelled else None
         for frame in batches:
             out = []
             for text in none_texts(frame["text"]):
                 clean = 1.0 - floor
-                for word in set(probe.findall(restorer.text(text))) if probe and text else ():
+                restored = restorer.text(text) if probe and text else ""
+                words = set(probe.findall(restored)) if restored else set()
+                for meant in hidden(restored, restorer.decode) if restored else ():
+                    words.update(probe.findall(meant))
+                for word in words:
                     for entry, p in ((word, whole.get(word)), *((word[:n], stems.get(word[:n])) for n in STEMS if len(word) > n)):
                         clean *= 1.0 - (p or 0.0)
                 out.append(1.0 - clean)
