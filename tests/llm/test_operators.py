@@ -599,6 +599,19 @@ def test_stages_against_brute_force(spark, library):
     assert P.run(spark, SMALL).count() == now.count()
 
 
+def test_stages_keep_one_row_of_each_group(spark):
+    import corpus_pipeline as P
+
+    near = words_of(200, 1)
+    texts = [" ".join(near)] * 3 + [" ".join([*near[:190], "x"])] * 2 + [" ".join(words_of(50, 3))] * 3
+    docs = frame(spark, texts, [4, 4, None, None, 4, None, None, 9])
+    exact = P.exact_duplicates(spark, docs, SMALL)
+    assert sorted((r.doc_id, len(r.text)) for r in exact.collect()) == sorted([(4, len(texts[0])), (4, len(texts[3])), (9, len(texts[5]))])
+    for given in (docs, exact):
+        ids = sorted(r.doc_id for r in P.near_duplicates(spark, given, SMALL).collect())
+        assert ids == [4, 9]
+
+
 def test_stages_take_awkward_rows(spark, odd_docs):
     import corpus_pipeline as P
 

@@ -116,6 +116,8 @@ def exact_duplicates(docs: DataFrame, digest_bytes: int = 32, carry: list[str] |
 
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
-    """The documents that stay, with all their columns."""
-    kept = exact_duplicates(docs, carry=docs.columns).filter("kept")
-    return kept.select(*[F.col(f"_row.`{c}`") for c in docs.columns])
+    """One row of each group, with all its columns; among rows that repeat the winner's doc_id the first of the written ones."""
+    kept = keep_table(exact_duplicates(docs, carry=docs.columns).filter("kept").select("_row", "group_size", "text_sha256"))
+    several = kept.filter("group_size > 1").withColumn("_at", F.monotonically_increasing_id())
+    one = several.groupBy("text_sha256").agg(F.min_by("_row", "_at").alias("_row")).select("_row")
+    return kept.filter("group_size = 1").select("_row").union(one).select(*[F.col(f"_row.`{c}`") for c in docs.columns])

@@ -421,6 +421,13 @@ def linked_documents(docs: DataFrame) -> DataFrame:
 
 
 def one_of_each_group(docs: DataFrame) -> DataFrame:
-    """One document of each component, that with the smallest doc_id, and those without doc_id; all columns unchanged."""
-    roots = linked_documents(docs).filter("doc_id = component_id").select(F.col("doc_id").alias("_root")).distinct()
-    return docs.join(roots, docs["doc_id"] == roots["_root"], "left_semi").union(docs.filter(F.col("doc_id").isNull()))
+    """One row of each component, that with the smallest doc_id; all columns unchanged.
+
+    Where a doc_id is null or repeated, rows are numbered in the order of doc_id (nulls last) and linked by these numbers.
+    """
+    rows, key = docs, "doc_id"
+    n, distinct = docs.agg(F.count(F.lit(1)), F.count_distinct("doc_id")).first()
+    if distinct < n:
+        rows, key = keep_table(docs.orderBy(F.asc_nulls_last("doc_id")).withColumn("_at", F.monotonically_increasing_id())), "_at"
+    roots = linked_documents(rows.select(F.col(key).alias("doc_id"), "text")).filter("doc_id = component_id").select(F.col("doc_id").alias("_root"))
+    return rows.join(roots, rows[key] == roots["_root"], "left_semi").select(*[F.col(f"`{c}`") for c in docs.columns])
