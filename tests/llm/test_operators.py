@@ -158,6 +158,18 @@ def test_neighbours_of_awkward_vectors(spark):
     assert (np.abs(value - vectors @ vectors[:20].T) <= spread).mean() > 0.998, "error bounds hold"
 
 
+def test_repeated_vectors_are_one_query(spark):
+    from tupleforge.llm.ann import nearest
+
+    rng = np.random.default_rng(3)
+    rows = [(i, [float(x) for x in rng.normal(size=8)]) for i in range(1, 60)]
+    asked = [(0, [1.0, 0.0] * 4)] * 3 + [(0, [-1.0, 2.0] * 4)]
+    df = spark.createDataFrame([*rows, *asked], "vec_id long, embedding array<double>")
+    found = [(r["rank"], r.vec_id) for r in nearest(df, F.col("vec_id") == 0).collect()]
+    want = [sorted(rows, key=lambda r: -np.dot(r[1], v))[:20] for v in (asked[0][1], asked[3][1])]
+    assert sorted(found) == sorted((k, v[0]) for one in want for k, v in enumerate(one, 1))
+
+
 # --- 3: BPE
 
 @pytest.fixture(scope="module")

@@ -9,7 +9,8 @@ Queries and indexed vectors meet in blocks: every vector goes to every block of
 its k best for each query, so the last step sees few rows of each query. The centre is fitted on at most SAMPLE vectors; every row is indexed.
 
 Defined results: vectors that are null, empty, all zero, or hold null or non-finite components take no part; vectors of
-different lengths don't meet; a query's own vec_id is never its neighbour; rows that repeat a vec_id are candidates of their own;
+different lengths don't meet; a query's own vec_id is never its neighbour; rows that repeat a vec_id are candidates of their own, and one query for each
+different vector;
 with fewer candidates than k all are returned; equal scores go to smaller ids; a null vec_id takes no part; an empty table gives no rows.
 """
 
@@ -79,7 +80,7 @@ def _index_rows(shared):
     def index(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in batches:
             for dim, own in frame.groupby(frame["embedding"].map(len)):
-                vectors = np.stack([np.asarray(v, dtype=np.float64) for v in own["embedding"]])
+                vectors = np.stack([np.asarray(v, dtype=np.float64) for v in own["embedding"]]) + 0.0  # one zero, as bytes are compared
                 codes, length, agree = encode(vectors, shared.value.get(dim, np.zeros(dim)))
                 yield pd.DataFrame({"vec_id": own["vec_id"].to_numpy(), "dim": dim, "code": [c.tobytes() for c in codes], "length": length, "agree": agree, "vector": [v.tobytes() for v in vectors]})
 
@@ -87,7 +88,7 @@ def _index_rows(shared):
 
 
 def _search_unit(shared, k: int):
-    schema = ["query_id", "vec_id", "score"]
+    schema = ["query_id", "query_key", "vec_id", "score"]
 
     def search(found: pd.DataFrame, asked: pd.DataFrame) -> pd.DataFrame:
         if not len(found) or not len(asked):
@@ -95,7 +96,7 @@ def _search_unit(shared, k: int):
         dim = int(found["dim"].iloc[0])
         stack = lambda column, kind: np.stack([np.frombuffer(x, dtype=kind) for x in column])
         vectors, queries = stack(found["vector"], np.float64), stack(asked["vector"], np.float64)
-        ids, query_ids = found["vec_id"].to_numpy(), asked["vec_id"].to_numpy()
+        ids, query_ids, keys = found["vec_id"].to_numpy(), asked["vec_id"].to_numpy(), asked["query_key"].to_numpy()
         value, spread = estimate(stack(found["code"], np.uint8), found["length"].to_numpy(), found["agree"].to_numpy(), queries, shared.value.get(dim, np.zeros(dim)))
         low, high = value - spread, value + spread
         rows = []
@@ -106,7 +107,7 @@ def _search_unit(shared, k: int):
             picked = np.flatnonzero((high[:, j] >= least) & other)
             scores = (vectors[picked] * queries[j]).sum(1)
             best = np.lexsort((ids[picked], -scores))[:k]
-            rows.append((np.full(len(best), query_id), ids[picked][best], scores[best]))
+            rows.append((np.full(len(best), query_id), np.full(len(best), keys[j]), ids[picked][best], scores[best]))
         return pd.DataFrame({c: np.concatenate(x) for c, x in zip(schema, zip(*rows, strict=True), strict=True)})
 
     return search
@@ -120,12 +121,14 @@ def nearest(embeddings: DataFrame, is_query: Column, k: int = 20) -> DataFrame:
     query_blocks, vector_blocks = max(1, -(-counts[1] // QUERY_BLOCK)), max(1, -(-counts[0] // VECTOR_BLOCK))
     index = vectors.mapInPandas(_index_rows(shared), "vec_id long, dim int, code binary, length double, agree double, vector binary")
     every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
-    own = lambda n, seed: F.pmod(F.xxhash64("vec_id", F.lit(seed)), F.lit(n)).cast("int")
-    found = index.withColumn("vb", own(vector_blocks, 1)).withColumn("qb", every(query_blocks))
-    asked = index.filter(is_query).select("vec_id", "dim", "vector", own(query_blocks, 2).alias("qb")).withColumn("vb", every(vector_blocks))
+    # The place of a vector hangs on its row too, so rows that repeat a vec_id don't gather in one unit.
+    own = lambda n, seed, *columns: F.pmod(F.xxhash64(*columns, F.lit(seed)), F.lit(n)).cast("int")
+    found = index.withColumn("vb", own(vector_blocks, 1, "vec_id", "vector", F.monotonically_increasing_id())).withColumn("qb", every(query_blocks))
+    asked = index.filter(is_query).select("vec_id", "dim", "vector").dropDuplicates(["vec_id", "vector"])
+    asked = asked.withColumn("query_key", F.xxhash64("vector")).withColumn("qb", own(query_blocks, 2, "vec_id", "vector")).withColumn("vb", every(vector_blocks))
     unit = ["dim", "qb", "vb"]
-    best = found.groupBy(*unit).cogroup(asked.groupBy(*unit)).applyInPandas(_search_unit(shared, k), "query_id long, vec_id long, score double")
-    rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
+    best = found.groupBy(*unit).cogroup(asked.groupBy(*unit)).applyInPandas(_search_unit(shared, k), "query_id long, query_key long, vec_id long, score double")
+    rank = F.row_number().over(Window.partitionBy("query_id", "query_key").orderBy(F.desc("score"), "vec_id"))
     return best.withColumn("rank", rank).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
