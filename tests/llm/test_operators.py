@@ -108,6 +108,16 @@ def test_repeats_of_every_length_and_offset(spark):
     assert repeats(empty(spark)) == []
 
 
+def test_large_ids_beside_null_ones_keep_first_passages(spark):
+    from tupleforge.llm.substring_dedup import remove_repeats
+
+    passage = words_of(70, 2)
+    texts = [" ".join(words_of(60, k) + passage[k % 5 :] + words_of(40, 9 + k)) for k in range(4)]
+    docs = frame(spark, texts, [BIG, BIG + 2, None, BIG + 4]).coalesce(1)
+    gone = {r.doc_id: r.n_removed for r in remove_repeats(docs).collect()}
+    assert gone[BIG] == gone[None] == 0 and gone[BIG + 2] == 69 and gone[BIG + 4] == 67
+
+
 def test_spans_are_maximal(spark):
     from tupleforge.llm.substring_dedup import remove_repeats
 

@@ -116,7 +116,7 @@ def _window_rows(window: int, anchor: int):
             found = Segments(WordBatch(none_texts(part["text"])), window, anchor)
             which = np.flatnonzero(np.isin(_coded(found.doc, found.key), _listed(part, "shared")))
             segment, at = _spread(found, which)
-            ids = part["doc_id"].to_numpy(dtype=np.int64)
+            ids = np.array([int(i) for i in part["doc_id"]], dtype=np.int64)
             yield pd.DataFrame({"anchor": _as_long(found.anchor[segment]), "win": _as_long(found.windows[at]), "doc_id": ids[found.doc[segment]]})
 
     return rows
@@ -172,7 +172,8 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, anchor: int = ANCHOR)
         F.collect_list(F.expr("if(sole = 0, key, null)")).alias("shared"),
     )
     with_lists = texts.join(lists, "doc_id", "left")
-    windows = with_lists.select("doc_id", "text", "shared").mapInPandas(_window_rows(window, anchor), "anchor long, win long, doc_id long")
+    # As text, as beside nulls pandas would round large ids; a filter here would keep the exchange of the texts from being reused.
+    windows = with_lists.select(F.col("doc_id").cast("string").alias("doc_id"), "text", "shared").mapInPandas(_window_rows(window, anchor), "anchor long, win long, doc_id long")
     wins = windows.groupBy("anchor", "win").agg(F.min("doc_id").alias("doc_id")).groupBy("doc_id").agg(F.collect_list("win").alias("wins"))
     # A doc_id passes through Python as text: with nulls beside it, pandas would round large numbers.
     joined = with_lists.join(wins, "doc_id", "left").withColumn("doc_id", F.col("doc_id").cast("string"))
