@@ -3,8 +3,8 @@
 Each document's expected number of copies is laid end to end on a line, source by source; a copy is emitted
 for every integer boundary that a document's stretch crosses, after one random offset for each source. The line of a
 source is cut into buckets of documents of like size, so no task holds a whole source: counts of buckets are summed
-first, and each document then needs its place within its bucket only. Documents of like size lie together, so the
-words taken from a source stay close to its target.
+first, and each document then needs its place within its bucket only. Documents of like size lie together, so the words taken
+from a source differ from its target by little more than the words of its longest document. Texts are read and counted once.
 
 Defined results: a null text has size 0; a null source is a source of its own, last in order; rows that repeat a
 doc_id are documents of their own; a null doc_id sorts first in its bucket; an empty table gives no rows; columns of
@@ -16,17 +16,15 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import WORD_PATTERN
+from tupleforge.llm.common import WORD_PATTERN, keep_table
 
 #: The weights that the sources get in turn, and how often a source may be used up.
 WEIGHTS = (5, 2, 1)
 MOST_TIMES = 3
 #: A copy is a boundary at a multiple of this; expected copies are whole multiples of 1 / COPY.
 COPY = 1 << 32
-#: Random offsets among which the one that comes nearest to a source's target is taken.
-TRIES = 16
-#: Buckets of each size class of a source.
-SALTS = 64
+#: Buckets of each size class of a source, by a hash of doc_id and text: rows that share a doc_id, or have none, are spread too.
+SALTS = 1_024
 _KEYS = ["_src", "_src_null", "_class", "_salt"]
 
 
@@ -58,9 +56,9 @@ def source_targets(sizes: DataFrame, weights: tuple[int, ...] = WEIGHTS, most_ti
     return ranked.select("_src", "_src_null", "source_size", target.alias("target"))
 
 
-def _random(key: Column, seed: int) -> Column:
-    """32 bits from a text, the same in any engine."""
-    return F.conv(F.substring(F.md5(F.concat(F.coalesce(key.cast("string"), F.lit("")), F.lit(f"|{seed}"))), 1, 8), 16, 10).cast("long")
+def _random(key: Column, place: int = 0) -> Column:
+    """32 bits from a text, the same in any engine: eight hexadecimal digits of its digest, from one place of it."""
+    return F.conv(F.substring(F.md5(key), 1 + 8 * place, 8), 16, 10).cast("long")
 
 
 def _size_class(size: Column) -> Column:
@@ -71,52 +69,40 @@ def _size_class(size: Column) -> Column:
 
 def copies_of(docs: DataFrame, carry: list[str], seed: int = 17) -> DataFrame:
     """(carried columns, size, source_size, target, copies) of every row of docs with doc_id, text and source."""
-    salt = F.pmod(_random(F.col("doc_id"), seed), F.lit(SALTS)).cast("int")
-    rows = docs.select(
+    chance = F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(f"|{seed}|"), F.coalesce("text", F.lit("")))
+    sized = docs.select(
         F.struct(*[F.col(f"`{c}`") for c in carry]).alias("_row"),
         F.col("doc_id").alias("_id"),
         F.coalesce(F.col("source"), F.lit("")).alias("_src"),
         F.col("source").isNull().alias("_src_null"),
         word_count(F.col("text")).alias("size"),
-        salt.alias("_salt"),
-    ).withColumn("_class", _size_class(F.col("size")))
+        F.pmod(_random(chance), F.lit(SALTS)).cast("int").alias("_salt"),
+        _random(chance, 1).alias("_shuffled"),
+    )
+    rows = keep_table(sized).withColumn("_class", _size_class(F.col("size")))
     buckets = rows.groupBy(*_KEYS).agg(F.count(F.lit(1)).alias("_n"), F.sum("size").alias("_words"))
     targets = source_targets(buckets.groupBy("_src", "_src_null").agg(F.sum("_words").alias("source_size")))
     in_order = Window.partitionBy("_src", "_src_null").orderBy("_class", "_salt")
     each = F.when(F.col("source_size") > 0, F.floor(F.col("target") / F.col("source_size") * COPY)).otherwise(0).cast("long")
     modulus = F.lit(COPY).cast("decimal(20,0)")
+    offset = _random(F.concat("_src", F.when(F.col("_src_null"), "|").otherwise(""), F.lit(f"|{seed}")))
     laid = (
         buckets.join(targets, ["_src", "_src_null"])
         .withColumn("_each", each)
         .withColumn("_step", F.pmod(F.pmod(F.col("_n"), F.lit(COPY)).cast("decimal(20,0)") * F.col("_each"), modulus).cast("long"))
-        .withColumn("_start", F.pmod(F.sum("_step").over(in_order) - F.col("_step"), F.lit(COPY)))
-        .withColumn("_first", _random(F.concat("_src", F.when(F.col("_src_null"), "|").otherwise("")), seed))
-        .select(*_KEYS, "source_size", "target", "_each", "_start", "_first")
+        .withColumn("_start", F.pmod(F.sum("_step").over(in_order) - F.col("_step") + offset, F.lit(COPY)))
+        .select(*_KEYS, "source_size", "target", "_each", "_start")
     )
-    place = F.row_number().over(Window.partitionBy(*_KEYS).orderBy("size", _random(F.col("_id"), seed + 1), "_id"))
-    rows = rows.withColumn("_place", place.cast("long"))
-    offsets = _near_offsets(rows.drop("_row").join(laid, _KEYS), seed)
+    place = F.row_number().over(Window.partitionBy(*_KEYS).orderBy("size", "_shuffled", "_id"))
+    end = F.col("_start") + F.col("_place") * F.col("_each")
     return (
-        rows.join(laid.join(offsets, ["_src", "_src_null"]), _KEYS)
-        .withColumn("copies", _crossed(F.col("_offset")))
+        rows.withColumn("_place", place.cast("long"))
+        .join(laid, _KEYS)
+        .withColumn("copies", F.shiftright(end, 32) - F.shiftright(end - F.col("_each"), 32))
         .select("_row", "size", "source_size", "target", "copies")
     )
 
 
-def _crossed(offset: Column) -> Column:
-    """Integer boundaries within a document's stretch of its source's line."""
-    end = F.col("_start") + offset + F.col("_place") * F.col("_each")
-    return F.shiftright(end, 32) - F.shiftright(end - F.col("_each"), 32)
-
-
-def _near_offsets(placed: DataFrame, seed: int) -> DataFrame:
-    """One random offset for each source: of TRIES, evenly spaced from a random one on, that whose words come nearest to the target."""
-    tries = [F.pmod(F.col("_first") + F.lit(i * (COPY // TRIES)), F.lit(COPY)) for i in range(TRIES)]
-    taken = placed.groupBy("_src", "_src_null", "_first").agg(F.first("target").alias("_t"), *[F.sum(F.col("size") * _crossed(u)).alias(f"_try{i}") for i, u in enumerate(tries)])
-    nearest = F.array_min(F.array(*[F.struct(F.abs(F.col(f"_try{i}") - F.col("_t")).alias("far"), u.alias("offset")) for i, u in enumerate(tries)]))
-    return taken.select("_src", "_src_null", nearest["offset"].alias("_offset"))
-
-
 def mix_sources(docs: DataFrame, seed: int = 17) -> DataFrame:
     """The mixed corpus: each document as often as the mix takes it, all columns of docs unchanged."""
     chosen = copies_of(docs, docs.columns, seed).filter("copies > 0")
