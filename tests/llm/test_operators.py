@@ -547,7 +547,8 @@ def brute_copies(docs):
     out = []
     for norm, own in groups.items():
         best = min(own, key=lambda x: (-x[1], x[0] is None, x[0] or 0))
-        out += [(i, best[0], len(own), (i, n) == best, hashlib.sha256(norm.encode()).hexdigest()) for i, n in own]
+        first = own.index(best)
+        out += [(i, best[0], len(own), k == first, hashlib.sha256(norm.encode()).hexdigest()) for k, (i, _) in enumerate(own)]
     return sorted(out, key=str)
 
 
@@ -577,6 +578,20 @@ def test_boilerplate_lines_of_a_host_go(spark):
     assert drop_boilerplate(spark.createDataFrame([], df.schema)).count() == 0
 
 
+def test_hosts_of_any_size_have_one_rule(spark):
+    from tupleforge.llm.line_dedup import RATIO, drop_boilerplate
+
+    rows = [(100 * n + k, f"http://h{n}.example/{k}", f"<p>menu</p><p>own {k}</p>" + "<p>twice</p>" * (k < 2)) for n in range(1, 12) for k in range(n)]
+    got = {r.page_id: list(r.kept) for r in drop_boilerplate(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for n in range(1, 12):
+        held = {"menu": n, "twice": min(n, 2)}
+        for k in range(n):
+            lines = ["menu", f"own {k}", *["twice"] * (k < 2)]
+            assert got[100 * n + k] == [x for x in lines if (held.get(x, 1) - 1) / n <= RATIO]
+    deep = "<div>" * 20_000 + "<p>long line " + "x" * 300_000 + "</p>"
+    assert len(drop_boilerplate(spark.createDataFrame([(1, None, deep)], "page_id long, url string, html string")).first().kept) == 1
+
+
 def test_line_dedup_equals_sql(spark, duck):
     got = sorted(map(tuple, Q.op9_line_dedup(spark, SMALL).collect()))
     assert got == sorted(duck.sql(Q.oracle_sql()["op9_line_dedup"]).fetchall())

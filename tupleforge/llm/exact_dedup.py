@@ -1,13 +1,13 @@
 """Exact deduplication by skew-safe combining.
 
-Three stages compare full content, never digests alone. Each input partition first merges its own equal texts; the
+Every stage compares full content; digests only deal rows out. Each input partition first merges its own equal texts; the
 groups that are left meet in salted digest groups, where a salt comes from the input partition, so no digest meets in
 one task however often it occurs; the winners of the salts are merged at last. Content travels compressed, and
-equal compressed bytes mean equal content. Documents get their group by joining on two digests with the groups of
-more than one text, a plain equi-join that adaptive execution can split on hot digests.
+equal compressed bytes mean equal content. Documents get their group by a join with the groups of more than one text on digest and
+content, which adaptive execution can split on hot digests.
 
-Defined results: a null text counts as empty; texts without any visible character are equal to each other; rows that
-repeat the doc_id and text of the row that stays are that same document and also marked kept; a null doc_id stays only
+Defined results: a null text counts as empty; texts without any visible character are equal to each other; exactly one row of each
+group is kept, also where several have the winner's doc_id and length (the first of the written ones); a null doc_id stays only
 if no other row of its group is as long; an empty table gives no rows; other columns are not looked at.
 """
 
@@ -84,40 +84,56 @@ def _merge(groups: DataFrame, *keys: str) -> DataFrame:
     return merged.select(*keys, "second", "content", F.col("best.win_len").alias("win_len"), (-F.col("best.less")).alias("win_id"), "n")
 
 
+def _plain(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Groups with their content as text again."""
+    import zstandard
+
+    unpack = zstandard.ZstdDecompressor().decompress
+    for batch in batches:
+        yield batch.assign(content=[unpack(x).decode("utf-8", "surrogatepass") for x in batch["content"]])
+    give_back()
+
+
 def duplicate_groups(docs: DataFrame, digest_bytes: int = 32, salts: int = SALTS) -> DataFrame:
-    """Groups of more than one equal text: digests, the row that stays, and the number of rows."""
+    """Groups of more than one equal text: digest, content, the row that stays, and the number of rows."""
     local = in_batches(docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text")).mapInPandas(_local_groups(digest_bytes, salts), _LOCAL)
     salted = _merge(local, "digest", "salt")
-    merged = _merge(salted.drop("salt"), "digest")
-    return merged.filter("n > 1").select("digest", "second", F.col("win_id").alias("keep_id"), "win_len", F.col("n").alias("group_size"))
+    merged = _merge(salted.drop("salt"), "digest").filter("n > 1")
+    several = merged.select("digest", "content", F.col("win_id").cast("string").alias("keep_id"), "win_len", F.col("n").alias("group_size"))
+    plain = several.mapInPandas(_plain, "digest binary, content string, keep_id string, win_len long, group_size long")
+    return plain.withColumn("keep_id", F.col("keep_id").cast("long"))
 
 
 def exact_duplicates(docs: DataFrame, digest_bytes: int = 32, carry: list[str] | None = None) -> DataFrame:
-    """Per document: doc_id, keep_id, group_size, kept and the digest of its normalised text."""
-    groups = keep_table(duplicate_groups(docs, digest_bytes))
+    """Per document: doc_id, keep_id, group_size, kept and the digest of its normalised text (and the carried columns as _row)."""
+    groups = keep_table(duplicate_groups(docs, digest_bytes)).select(F.col("digest").alias("_digest"), "content", "keep_id", "win_len", "group_size")
     rows = docs.select(
         F.struct(*[F.col(f"`{c}`") for c in (carry or ["doc_id"])]).alias("_row"),
         F.col("doc_id").alias("_own"),
-        F.sha2(normalised(F.col("text")), 256).alias("text_sha256"),
-        F.unhex(F.md5(normalised(F.col("text")))).alias("second"),
+        normalised(F.col("text")).alias("_content"),
         F.length(F.coalesce(F.col("text"), F.lit(""))).alias("_len"),
-    ).withColumn("digest", F.expr(f"substring(unhex(text_sha256), 1, {digest_bytes})"))
-    joined = rows.join(groups, ["digest", "second"], "left")
+    ).withColumn("text_sha256", F.sha2("_content", 256))
+    same = (F.expr(f"substring(unhex(text_sha256), 1, {digest_bytes})") == F.col("_digest")) & (F.col("_content") == F.col("content"))
     own = F.col("_own")
     alone = F.col("group_size").isNull()
-    return joined.select(
+    found = rows.join(groups, same, "left").select(
         "_row",
         own.alias("doc_id"),
         F.when(alone, own).otherwise(F.col("keep_id")).alias("keep_id"),
         F.coalesce("group_size", F.lit(1)).cast("long").alias("group_size"),
-        (alone | (own.eqNullSafe(F.col("keep_id")) & (F.col("_len") == F.col("win_len")))).alias("kept"),
+        (alone | (own.eqNullSafe(F.col("keep_id")) & (F.col("_len") == F.col("win_len")))).alias("_best"),
         "text_sha256",
+        F.monotonically_increasing_id().alias("_at"),
     )
+    found = keep_table(found)
+    # Rows that have the winner's id and length are counted, so that one of them stays; groups with several of them are rare.
+    ties = found.filter("_best and group_size > 1").groupBy("text_sha256", "group_size").agg(F.count(F.lit(1)).alias("_n"), F.min("_at").alias("_first")).filter("_n > 1")
+    tied = found.join(ties.select("text_sha256", "group_size", "_first"), ["text_sha256", "group_size"], "left")
+    kept = F.col("_best") & F.coalesce(F.col("_at") == F.col("_first"), F.lit(True))
+    return tied.select("_row", "doc_id", "keep_id", "group_size", kept.alias("kept"), "text_sha256")
 
 
 def drop_exact_duplicates(docs: DataFrame) -> DataFrame:
-    """One row of each group, with all its columns; among rows that repeat the winner's doc_id the first of the written ones."""
-    kept = keep_table(exact_duplicates(docs, carry=docs.columns).filter("kept").select("_row", "group_size", "text_sha256"))
-    several = kept.filter("group_size > 1").withColumn("_at", F.monotonically_increasing_id())
-    one = several.groupBy("text_sha256").agg(F.min_by("_row", "_at").alias("_row")).select("_row")
-    return kept.filter("group_size = 1").select("_row").union(one).select(*[F.col(f"_row.`{c}`") for c in docs.columns])
+    """One row of each group, with all its columns."""
+    kept = exact_duplicates(docs, carry=docs.columns).filter("kept")
+    return kept.select(*[F.col(f"_row.`{c}`") for c in docs.columns])

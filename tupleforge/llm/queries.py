@@ -103,7 +103,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _sql_line_dedup() -> str:
-    from tupleforge.llm.line_dedup import BREAKS, LEAST_PAGES, MARKUP, RATIO, UNSEEN
+    from tupleforge.llm.line_dedup import BREAKS, MARKUP, RATIO, UNSEEN
 
     return f"""
 WITH p AS (
@@ -114,7 +114,7 @@ WITH p AS (
 ), totals AS (SELECT host, count(*) AS pages FROM p GROUP BY host),
 each_line AS (SELECT page, page_id, host, unnest(lines) AS line, generate_subscripts(lines, 1) AS pos FROM p),
 counts AS (SELECT host, line, count(DISTINCT page) AS n FROM each_line GROUP BY host, line),
-frequent AS (SELECT host, line FROM counts JOIN totals USING (host) WHERE pages >= {LEAST_PAGES} AND n > 1 AND n > {RATIO}::DOUBLE * pages),
+frequent AS (SELECT host, line FROM counts JOIN totals USING (host) WHERE (n - 1) / pages > {RATIO}),
 kept AS (SELECT page, list(line ORDER BY pos) AS kept FROM each_line ANTI JOIN frequent USING (host, line) GROUP BY page)
 SELECT page_id, host, len(lines) AS n_lines, len(lines) - coalesce(len(kept), 0) AS n_dropped, sha256(coalesce(array_to_string(kept, chr(10)), '')) AS kept_sha256
 FROM p LEFT JOIN kept USING (page)
@@ -124,7 +124,9 @@ FROM p LEFT JOIN kept USING (page)
 #: The whole line of a source in one window; the engine sums buckets of it first, which gives the same places.
 SQL_MIX = r"""
 WITH t AS (
-  SELECT row_number() OVER () AS row, doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size FROM documents
+  SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')) AS BIGINT) AS size,
+         md5(coalesce(CAST(doc_id AS VARCHAR), '') || '|17|' || coalesce(text, '')) AS chance
+  FROM documents
 ), per_source AS (
   SELECT source, sum(size)::BIGINT AS s, [5, 2, 1][1 + (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3]::BIGINT AS w FROM t GROUP BY source
 ), ranked AS (
@@ -138,20 +140,14 @@ targets AS (
          ('0x' || substr(md5(coalesce(source, '|') || '|17'), 1, 8))::BIGINT AS first
   FROM targets
 ), sized AS (
-  SELECT *, length(bin(size + 1)) - 1 AS power, ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || '|17'), 1, 8))::BIGINT % 64 AS salt,
-         ('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '') || '|18'), 1, 8))::BIGINT AS shuffled
+  SELECT *, length(bin(size + 1)) - 1 AS power, ('0x' || substr(chance, 1, 8))::BIGINT % 1024 AS salt, ('0x' || substr(chance, 9, 8))::BIGINT AS shuffled
   FROM t
 ), placed AS (
-  SELECT row, doc_id, sized.source, size, row_number() OVER (PARTITION BY sized.source ORDER BY power * 4 + (((size + 1) * 4) >> power), salt, size, shuffled, doc_id NULLS FIRST) AS place, s, target, each, first
+  SELECT doc_id, size, row_number() OVER (PARTITION BY sized.source ORDER BY power * 4 + (((size + 1) * 4) >> power), salt, size, shuffled, doc_id NULLS FIRST) AS place, s, target, each, first
   FROM sized JOIN lines ON sized.source IS NOT DISTINCT FROM lines.source
-), tried AS (
-  SELECT *, (first + i * 268435456) % 4294967296 AS u,
-         ((first + i * 268435456) % 4294967296 + place * each) // 4294967296 - ((first + i * 268435456) % 4294967296 + (place - 1) * each) // 4294967296 AS copies
-  FROM placed, range(16) AS r(i)
-), sums AS (SELECT source, u, abs(sum(size * copies)::DOUBLE - any_value(target)) AS far FROM tried GROUP BY source, u),
-best AS (SELECT source, arg_min(u, (far, u)) AS u FROM sums GROUP BY source)
-SELECT doc_id, size, s AS source_size, target, CAST(size * copies AS BIGINT) AS taken
-FROM tried JOIN best ON tried.source IS NOT DISTINCT FROM best.source AND tried.u = best.u
+)
+SELECT doc_id, size, s AS source_size, target, CAST(size * ((first + place * each) // 4294967296 - (first + (place - 1) * each) // 4294967296) AS BIGINT) AS taken
+FROM placed
 """
 
 
