@@ -212,7 +212,7 @@ def test_bpe_equals_the_library(spark, odd, odd_docs, library):
 def test_bpe_of_long_and_unsplit_texts(spark, codec, library, monkeypatch):
     from tupleforge.llm import bpe
 
-    monkeypatch.setattr(bpe, "LEAF", 40)
+    monkeypatch.setattr(bpe, "TASK_LEAF", 40)
     monkeypatch.setattr(bpe, "LONG_WORD", 16)
     rng = random.Random(4)
     kinds = ["ab", "aé ", " \n", "'sre ll", "12", "a.,!?", "日本語", "abcdefghij", "\t  x", "-=", "a<|endoftext|> "]
@@ -220,10 +220,29 @@ def test_bpe_of_long_and_unsplit_texts(spark, codec, library, monkeypatch):
         text = "".join(rng.choice(rng.choice(kinds)) if rng.random() < 0.9 else "<|endoftext|>" for _ in range(rng.randrange(1, 400)))
         got = codec.assemble(codec.leaf(s, p) for s, p in codec.leaves(text))
         assert got == library.encode(text, add_special_tokens=False).ids, text
+        for leaf in (16, 64, 256):
+            monkeypatch.setattr(bpe, "LEAF", leaf)
+            assert codec.encode(text) == got, (leaf, text)
     word = "".join(rng.choice("abcde") for _ in range(3000))
     assert codec.unsplit(word.encode()) == library.encode(word, add_special_tokens=False).ids
 
 
+def test_every_long_text_goes_through_the_tree(duck, codec, library, monkeypatch):
+    """Joins are counted on the given texts: a text of n leaves takes n - 1 of them, whatever its length."""
+    from tupleforge.llm import bpe
+
+    joins, join, join_words, join_tokens = collections.Counter(), bpe.Codec.concatenate, bpe.Codec.join, bpe.Codec.join_tokens
+    monkeypatch.setattr(bpe.Codec, "concatenate", lambda *a: joins.update(["text"]) or join(*a))
+    monkeypatch.setattr(bpe.Codec, "join", lambda *a: joins.update(["words"]) or join_words(*a))
+    monkeypatch.setattr(bpe.Codec, "join_tokens", lambda *a: joins.update(["tokens"]) or join_tokens(*a))
+    texts = [t for (t,) in duck.sql("SELECT text FROM '/root/testdata/sf0.01/documents.parquet' WHERE text IS NOT NULL").fetchall()]
+    for text in [*texts, "word " * 5000, "日本語" * 3000, "x" * 9000, "a  b\t" * 4000]:
+        before = joins.total()
+        assert codec.encode(text) == library.encode(text, add_special_tokens=False).ids
+        assert joins.total() - before >= -(-len(text) // bpe.LEAF) - 1
+    assert min(joins[k] for k in ("text", "words", "tokens")) > 0 and joins["text"] > 200
+
+
 def test_bpe_cuts_long_documents_into_tasks(spark, library):
     from tupleforge.llm.bpe import LONG, encode_documents
 

@@ -1,10 +1,11 @@
 """Byte-level BPE encoding and decoding of whole texts, with tree concatenation for long ones.
 
-Texts up to LONG characters are encoded where they lie. Longer ones are cut into leaves, which tasks encode in parallel;
-then neighbours are joined pairwise up a tree. A join encodes a window around it anew, from a point in the left side that
-what follows can't change, and the window grows until it meets a boundary of the right side: from there on both
-sides agree exactly. Within one word of any length the same holds for tokens: halves are encoded apart, and the window of
-tokens around the join grows until its first and last tokens stand beside their neighbours as the encoder itself would put them.
+A text longer than a leaf is encoded by halves, down to leaves, and neighbours are joined pairwise up the tree. A join encodes a
+window around it anew, between places where a word begins whatever stands further away, and the window grows until the tokens that
+each side has in it are those that the side gives alone: from there on both sides agree exactly. Text that is long without such
+places is joined word by word, and a word of any length token by token: halves are encoded apart, and the window of tokens around
+the join grows until its first and last tokens stand beside their neighbours as the encoder itself would put them. Leaves of texts
+of more than LONG characters go to tasks of their own.
 
 Defined results: a null text is an empty one, without ids; a special token's string in a text is that token, as the
 tokenizers library has it; rows that repeat a doc_id get a row each; an empty table gives no rows; columns besides doc_id
@@ -14,6 +15,7 @@ and text are carried only if asked for.
 from __future__ import annotations
 
 import json
+import re
 from collections.abc import Callable, Iterator
 from functools import lru_cache
 
@@ -26,10 +28,12 @@ from tupleforge.llm.common import give_back, in_batches, keep_table, none_texts
 
 #: Fixed value: how this vocabulary's library splits text into words before it merges bytes.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Characters from which a text is encoded leaf by leaf, and of a leaf.
-LONG, LEAF = 50_000, 12_500
-#: Bytes from which a single word is encoded by halves.
-LONG_WORD = 1_024
+#: Characters of a leaf within a task; of a text whose leaves go to other tasks, and of such a leaf.
+LEAF, LONG, TASK_LEAF = 2_048, 50_000, 12_500
+#: Bytes of a leaf within a word.
+LONG_WORD = 256
+#: Places where a word begins in any context: a space between two letters or digits.
+_SURE = re.compile(r"(?<=[^\W_]) (?=[^\W_])")
 
 
 def default_vocabulary() -> str:
@@ -64,13 +68,36 @@ class Codec:
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
 
     def encode(self, text: str) -> list[int]:
-        if len(text) <= LONG:
-            try:
-                return self.core.encode(text, allowed_special="all", disallowed_special=())
-            except BaseException as error:  # the library's own splitter gives up on some very long runs
-                if isinstance(error, KeyboardInterrupt | SystemExit | MemoryError):
-                    raise
-        return self.assemble(self.leaf(kind, piece) for kind, piece in self.leaves(text))
+        ids: list[int] = []
+        for section, part in enumerate(self.sections(text)):
+            ids += [self.special[part]] if section % 2 else self.tree(part) if self.regular(part) else self.assemble(self.leaf(0, part[at : at + LEAF]) for at in range(0, len(part), LEAF))
+        return ids
+
+    def regular(self, text: str) -> bool:
+        """Whether a text has sure places in every stretch of a leaf's length."""
+        if len(text) <= LEAF:
+            return True
+        places = np.fromiter((m.start() for m in _SURE.finditer(text)), dtype=np.int64)
+        return bool((np.diff(np.concatenate(([0], places, [len(text)]))) <= LEAF // 4).all())
+
+    def tree(self, text: str) -> list[int]:
+        """Tokens of plain text: halves apart, then joined."""
+        if len(text) <= LEAF:
+            return self.core.encode_ordinary(text)
+        half = len(text) // 2
+        return self.concatenate(text, half, self.tree(text[:half]), self.tree(text[half:]))
+
+    def concatenate(self, text: str, at: int, left: list[int], right: list[int]) -> list[int]:
+        """Tokens of a text from those of its parts before and after a place."""
+        reach, alone = 32, self.core.encode_ordinary
+        while True:
+            a = max((m.start() for m in _SURE.finditer(text, max(0, at - reach - LEAF), max(0, at - reach))), default=0)
+            found = _SURE.search(text, at + reach)
+            b = found.start() if found else len(text)
+            tail, head = alone(text[a:at]), alone(text[at:b])
+            if left[len(left) - len(tail) :] == tail and right[: len(head)] == head:
+                return left[: len(left) - len(tail)] + alone(text[a:b]) + right[len(head) :]
+            reach *= 4
 
     def decode(self, ids: list[int]) -> str:
         return self.core.decode(ids, errors="replace")
@@ -84,8 +111,8 @@ class Codec:
     def leaves(self, text: str) -> Iterator[tuple[int, str]]:
         """(section, piece): pieces of one section belong together; special tokens are sections of their own."""
         for section, part in enumerate(self.sections(text)):
-            for at in range(0, len(part), LEAF):
-                yield section, part[at : at + LEAF] if section % 2 == 0 else part
+            for at in range(0, len(part), TASK_LEAF):
+                yield section, part[at : at + TASK_LEAF] if section % 2 == 0 else part
                 if section % 2:
                     break
 
