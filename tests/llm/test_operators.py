@@ -353,6 +353,27 @@ def test_scores_do_not_depend_on_batches():
     assert np.allclose(network.scores(texts), [network.scores([t])[0] for t in texts], atol=1e-6)
 
 
+def test_long_texts_are_scored_in_tiles(monkeypatch):
+    """Tiles give what the whole gives, and a text of 20 MB takes little more memory than itself."""
+    import resource
+
+    from tupleforge.llm import quality
+
+    network = quality.Network()
+    for n in (3_000, 9_999, 40_000):
+        text = " ".join(words_of(n, n)) + " again and again" * 50
+        whole = network.scores([text, ""])[0]
+        for tile in (1, 3, 256):
+            monkeypatch.setattr(quality, "TILE", tile)
+            monkeypatch.setattr(quality, "LONG", 10)
+            assert abs(network.scores([text])[0] - whole) < 1e-6
+    text = "some words of a very long text, " * 650_000
+    before = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss
+    monkeypatch.setattr(quality, "TILE", 256)
+    assert 0 <= network.scores([text])[0] <= 1
+    assert (resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before) / 1024 < 500
+
+
 # --- 5: mixing
 
 def brute_targets(sizes, weights=(5, 2, 1), most=3):

@@ -5,11 +5,12 @@ are max-pooled over overlapping chunks; the largest and the smallest chunk maxim
 dense layer to one probability. Pooling both ways lets the network see junk in one chunk of an otherwise clean text, and
 text that lacks what every clean chunk has.
 
-The network is fitted on at most SAMPLE labelled documents, those with the smallest hashes of their doc_id; scoring reads every whole
-text and needs memory for one batch of bytes only.
+The network is fitted on at most SAMPLE labelled documents of at most SAMPLE_CHARS characters, those with the smallest hashes of their
+doc_id. Scoring reads every whole text: a long one in tiles of whole chunks, of which only the running maxima stay, so memory is
+bounded whatever the length.
 
-Defined results: a null text is an empty one and gets a score as any other; a document with contradicting labels is left out of the
-sample; without labelled rows of both kinds the score is the share of label 1 smoothed towards a half; rows that repeat a
+Defined results: a null text is an empty one and gets a score as any other; a document with contradicting labels, or whose rows differ
+in text, is left out of the sample; without labelled rows of both kinds the score is the share of label 1 smoothed towards a half; rows that repeat a
 doc_id get a row each; an empty table gives no rows.
 """
 
@@ -24,16 +25,16 @@ from pyspark.sql import functions as F
 
 from tupleforge.llm.common import give_back, in_batches, none_texts, text_batches
 
-#: Labelled documents that the network is fitted on, at most.
-SAMPLE = 4_000
+#: Labelled documents that the network is fitted on, at most, and characters of one of them, at most.
+SAMPLE, SAMPLE_CHARS = 4_000, 200_000
 #: Bytes of a step, steps of a filter, values of a byte's vector, filters, hidden units.
 STEP, SPAN, DIM, FILTERS, HIDDEN = 4, 4, 8, 32, 16
 #: Steps of a chunk, and from one chunk to the next.
 CHUNK, HOP = 160, 112
 #: Passes over the sample, at least; passes are added until there are UPDATES updates, up to a limit.
 EPOCHS, UPDATES, MOST_EPOCHS, RATE, SEED = 14, 900, 60, 0.01, 11
-#: Characters that are scored at once.
-BATCH = 200_000
+#: Characters that are scored at once, bytes from which a text is scored in tiles, and chunks of a tile.
+BATCH, LONG, TILE = 200_000, 262_144, 256
 #: A byte counts as repeating if it and RUN - 1 bytes before it equal those some distance before, up to FAR.
 RUN, FAR = 12, 24
 #: A document is of label 1 from this score on.
@@ -119,10 +120,35 @@ class Network:
         return hidden, hidden @ self.p["w2"] + self.p["b2"]
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
-        layout = Layout(texts)
-        z, _ = self.pooled(layout, self.responses(layout))
+        if len(texts) == 1 and len(texts[0] or "") * 4 > LONG and len(data := texts[0].encode("utf-8", "surrogatepass")) > LONG:
+            z = self.pooled_in_tiles(data)
+        else:
+            layout = Layout(texts)
+            z, _ = self.pooled(layout, self.responses(layout))
         return 1 / (1 + np.exp(-self.head(z)[1].astype(np.float64)))
 
+    def pooled_in_tiles(self, data: bytes) -> np.ndarray:
+        """What `pooled` gives for one text, from a run of chunks at a time; each tile also sees the bytes that repetition looks back at."""
+        places = -(-len(data) // STEP) + 2 - SPAN
+        last = max(0, places - CHUNK)
+        starts = np.array([*range(0, last, HOP), last])
+        back = -(-(RUN + FAR) // STEP)
+        most, least = np.full(FILTERS, -np.inf, dtype=np.float32), np.full(FILTERS, np.inf, dtype=np.float32)
+        for own in np.split(starts, range(TILE, len(starts), TILE)):
+            end = min(int(own[-1]) + CHUNK, places)
+            begin = max(0, int(own[0]) - back)
+            steps = end - begin + SPAN - 1
+            piece = data[begin * STEP : (begin + steps) * STEP]
+            tile = Layout.__new__(Layout)
+            tile.bytes = np.frombuffer(piece + bytes(steps * STEP - len(piece)), dtype=np.uint8)
+            tile.repeats = repeating(tile.bytes).reshape(-1, STEP).mean(1, dtype=np.float32)
+            tile.bounds = np.stack((own - begin, np.minimum(own + CHUNK, places) - begin), axis=1).ravel()
+            out = self.responses(tile)
+            # reduceat takes no bound at the end of its input
+            chunks = np.maximum.reduceat(np.concatenate((out, out[-1:])), tile.bounds, axis=0)[::2]
+            most, least = np.maximum(most, chunks.max(0)), np.minimum(least, chunks.min(0))
+        return np.concatenate((most, -least))[None]
+
     def gradients(self, layout: Layout, label: np.ndarray, weight: np.ndarray) -> dict[str, np.ndarray]:
         out = self.responses(layout)
         z, chunks = self.pooled(layout, out)
@@ -195,8 +221,10 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, name: str, usable: Colum
         .limit(most)
         .select("doc_id", "label")
     )
-    found = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").toPandas()
-    return found.drop_duplicates("doc_id").sort_values("doc_id").reset_index(drop=True)
+    found = docs.filter(F.coalesce(F.length("text"), F.lit(0)) <= SAMPLE_CHARS).select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(ids), "doc_id")
+    # One row for each id, put together before anything comes to the driver.
+    one = found.groupBy("doc_id", "label").agg(F.min("text").alias("text"), F.max("text").alias("_most")).filter("text = _most").drop("_most")
+    return one.toPandas().sort_values("doc_id").reset_index(drop=True)
 
 
 class Constant:
