@@ -322,6 +322,34 @@ def test_every_disguise_meets_the_list(spark):
     assert all(restore(clean) == clean for clean in ("you are here", "in 2024 for $100", "3/4 of it", "a $5 note"))
 
 
+def test_decoding_equals_enumeration():
+    """The Viterbi path against every path of small lattices, and stretches of any length in linear time."""
+    import itertools
+    import time
+
+    from tupleforge.llm.toxicity import SPACE, SYMBOLS, Restorer, _symbol
+
+    rng = np.random.default_rng(4)
+    restorer = Restorer(np.log(rng.dirichlet(np.ones(SYMBOLS) * 0.3, size=(SYMBOLS, SYMBOLS)) + 1e-9))
+
+    def cost(meant, price):
+        x = y = SPACE
+        for c in meant + " ":
+            z = _symbol(c)
+            price += restorer.model[x][y][z]
+            x, y = y, z
+        return price
+
+    for seen in ("1d10t", "s t u p i d", "stuuupid", "i-d-i-o-t", "m0r0n", "ñ1ñ0", "a$$", "l00ser", "äää1", "сс0", "6ad"):
+        paths = [("".join(m for m, _ in p), sum(c for _, c in p)) for p in itertools.product(*restorer.lattice(seen))]
+        best = max(cost(*p) for p in paths)
+        assert any(m.rstrip(" ") == restorer.decode(seen) and abs(cost(m, c) - best) < 1e-9 for m, c in paths), seen
+    for unit in ("-", "a-", "ab-", "1,", "a1", "aaab", "!", "$ "):
+        began = time.perf_counter()
+        restorer.text(unit * 40_000)
+        assert time.perf_counter() - began < 20, unit
+
+
 def test_repetition_channel_and_gradients():
     from tupleforge.llm.quality import Layout, Network, repeating
 

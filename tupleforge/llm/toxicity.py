@@ -2,12 +2,14 @@
 
 A writer's disguises are a channel from letters to what is seen: digits and signs for letters, letters drawn out, letters
 doubled or spaced apart, words in pieces. Each stretch of text that may be disguised becomes a lattice of what could have been meant; the Viterbi path
-through it under a character language model (trigram counts over every document of the corpus) and the costs of the channel is
+through it under a character language model (trigram counts over every document of the corpus, each letter a symbol of its own) and the costs of the channel is
 what it is restored to. Text without a trace of disguise has one path only and passes unchanged.
 
 The scorer is a short list of words and word beginnings, learned greedily from labelled, restored texts: the best entry by likelihood
 ratio is taken, the texts it explains are set aside, and so on until nothing stands out against chance. A text's score
-is the chance that at least one of its entries makes it toxic.
+is the chance that at least one of its entries makes it toxic. It is learned from at most SAMPLE labelled documents of at most
+SAMPLE_CHARS characters; of labelled texts that share their TWIN smallest word hashes (copies and near copies) one counts, as words of
+one much copied text would else look like words of toxic texts.
 
 Defined results: a null text is an empty one; without labels of both kinds the list is empty, and every text gets the
 share of toxic labels, smoothed; a document with contradicting labels isn't learned from; rows that repeat a doc_id get a row
@@ -28,10 +30,10 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import in_batches, none_texts, text_batches
+from tupleforge.llm.common import in_batches, keep_table, none_texts, text_batches
 
-#: Labelled documents that the list is learned from, at most, and candidates that enter the greedy choice.
-SAMPLE, CANDIDATES = 20_000, 4_000
+#: Labelled documents that the list is learned from, at most, characters of one of them, at most, and word hashes that tell texts apart.
+SAMPLE, SAMPLE_CHARS, TWIN = 20_000, 200_000, 3
 #: Lengths of word beginnings that may enter the list.
 STEMS = (4, 5, 6)
 #: Least log-likelihood ratio of an entry over the texts that no entry before it explains.
@@ -65,24 +67,33 @@ _GAPS = re.compile(_GAP)
 #: Bytes of a text for a first look at what may spell an entry: one of each class of letters and signs, and those of gaps.
 _CLASS = bytes.maketrans(b"l1|!b6890234@5$7+", b"iiiigggg" + b"ozeaasstt")
 _GAP_BYTES = bytes(i for i in range(128) if _GAPS.fullmatch(chr(i)))
-#: Symbols of the language model: a to z, then white space, then everything else.
-SYMBOLS = 28
-_SYMBOL = np.full(256, 27, dtype=np.int64)
-_SYMBOL[97:123] = np.arange(26)
-_SYMBOL[65:91] = np.arange(26)
-_SYMBOL[[32, 9, 10, 11, 12, 13]] = 26
+#: Letters that are symbols of the language model; after them come white space, other signs, and OTHERS classes of other letters.
+_OWN = "abcdefghijklmnopqrstuvwxyzàáâãäåæçèéêëìíîïðñòóôõöøùúûüýþÿœß"
+OTHERS = 16
+SPACE, SIGN = len(_OWN), len(_OWN) + 1
+SYMBOLS = SIGN + 1 + OTHERS
 
 
 def _symbol(c: str) -> int:
-    return ord(c) - 97 if "a" <= c <= "z" else 26 if c.isspace() else 27
+    c = c.lower() if len(c.lower()) == 1 else c
+    return _OWN.index(c) if c in _OWN else SPACE if c.isspace() else SIGN + 1 + ord(c) % OTHERS if c.isalpha() else SIGN
+
+
+#: The symbol of each character of the first plane.
+_SYMBOL = np.array([_symbol(chr(i)) for i in range(1 << 16)], dtype=np.int64)
+_SYMBOL_OF = _SYMBOL.tolist()
+#: Characters that are counted at once.
+SLICE = 1 << 19
 
 
 def _count_trigrams(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     counts = np.zeros(SYMBOLS**3, dtype=np.int64)
     for part in text_batches(batches):
-        data = " ".join(["", *(t for t in none_texts(part["text"]) if t), ""]).encode("utf-8", "surrogatepass")
-        s = _SYMBOL[np.frombuffer(data, dtype=np.uint8)]
-        counts += np.bincount((s[:-2] * SYMBOLS + s[1:-1]) * SYMBOLS + s[2:], minlength=SYMBOLS**3)
+        for text in [" ".join(["", *(t for t in none_texts(part["text"]) if t), ""])]:
+            for at in range(0, max(1, len(text) - 2), SLICE):
+                codes = np.frombuffer(text[at : at + SLICE + 2].encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
+                s = _SYMBOL[np.minimum(codes, 0xFFFF)]
+                counts += np.bincount((s[:-2] * SYMBOLS + s[1:-1]) * SYMBOLS + s[2:], minlength=SYMBOLS**3)
     used = np.flatnonzero(counts)
     yield pd.DataFrame({"gram": used, "n": counts[used]})
 
@@ -103,7 +114,10 @@ class Restorer:
 
     def __init__(self, model: np.ndarray):
         self.model = model.tolist()
-        self.decode = lru_cache(maxsize=100_000)(self._decode)
+        self._kept = lru_cache(maxsize=100_000)(self._decode)
+
+    def decode(self, seen: str) -> str:
+        return self._kept(seen) if len(seen) <= 64 else self._decode(seen)
 
     def text(self, text: str) -> str:
         return DISGUISED.sub(lambda m: self.decode(m.group()), text.lower())
@@ -127,20 +141,25 @@ class Restorer:
 
     def _decode(self, seen: str) -> str:
         model = self.model
-        best: dict[tuple[int, int], tuple[float, str]] = {(26, 26): (0.0, "")}
+        # Of each state the cost of the best path to it, what that path meant last, and the path before; so a stretch of any length takes linear time.
+        best: dict[tuple[int, int], tuple[float, str, tuple | None]] = {(SPACE, SPACE): (0.0, "", None)}
         for slot in [*self.lattice(seen), [(" ", 0.0)]]:
-            step: dict[tuple[int, int], tuple[float, str]] = {}
-            for (a, b), (cost, path) in best.items():
+            step: dict[tuple[int, int], tuple[float, str, tuple | None]] = {}
+            for (a, b), path in best.items():
                 for meant, price in slot:
-                    x, y, total = a, b, cost + price
+                    x, y, total = a, b, path[0] + price
                     for c in meant:
-                        z = _symbol(c)
+                        z = _SYMBOL_OF[min(ord(c), 0xFFFF)]
                         total += model[x][y][z]
                         x, y = y, z
                     if (x, y) not in step or step[x, y][0] < total:
-                        step[x, y] = (total, path + meant)
+                        step[x, y] = (total, meant, path)
             best = step
-        return max(best.values())[1].rstrip(" ")
+        path, pieces = max(best.values(), key=lambda p: (p[0], p[1])), []
+        while path is not None:
+            pieces.append(path[1])
+            path = path[2]
+        return "".join(reversed(pieces)).rstrip(" ")
 
 
 class HiddenEntries:
@@ -189,7 +208,7 @@ def _sample_features(model):
         restorer = Restorer(model.value)
         for part in text_batches(batches):
             found = [sorted(features(restorer.text(t or ""))) for t in none_texts(part["text"])]
-            twins = ["".join(sorted(hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))[:3]) for own in found]
+            twins = ["".join(sorted(hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))[:TWIN]) or str(i) for i, own in zip(part["doc_id"], found, strict=True)]
             yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "feature": found, "twin": twins})
 
     return rows
@@ -215,29 +234,26 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, usable: Column, model, most:
         .limit(most)
         .select("doc_id", "label")
     )
-    sample = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id")
+    sample = docs.filter(F.coalesce(F.length("text"), F.lit(0)) <= SAMPLE_CHARS).select("doc_id", "text").join(F.broadcast(ids), "doc_id")
     spread = sample.mapInPandas(_sample_features(model), "doc_id long, label int, feature array<string>, twin string")
-    # Copies would make words of one text look like words of toxic texts: of texts with the same smallest word hashes one counts.
     spread = spread.groupBy("twin").agg(F.min_by(F.struct("doc_id", "label", "feature"), "doc_id").alias("one")).select("one.*")
     # Counts are taken in Spark; only features that stand out, and where they occur, come to the driver.
-    spread = spread.select("doc_id", "label", F.explode("feature").alias("feature")).dropDuplicates(["doc_id", "feature"])
-    spread.persist()
-    counted = spread.groupBy("feature").agg(F.sum("label").alias("toxic"), F.count(F.lit(1)).alias("n"))
+    spread = keep_table(spread.select("doc_id", "label", F.explode_outer("feature").alias("feature")).dropDuplicates(["doc_id", "feature"]))
     totals = spread.dropDuplicates(["doc_id"]).agg(F.count(F.lit(1)), F.coalesce(F.sum("label"), F.lit(0))).first()
     n, toxic = float(totals[0]), float(totals[1])
     if not 0 < toxic < n:
-        spread.unpersist()
         return {}, (toxic + 1) / (n + 2)
     base = toxic / n
-    likely = counted.filter("toxic >= 3 and toxic > 0.5 * n").orderBy(F.desc("toxic"), "feature").limit(CANDIDATES)
-    found = spread.join(F.broadcast(likely.select("feature")), "feature").toPandas()
-    spread.unpersist()
+    likely = spread.filter("feature is not null").groupBy("feature").agg(F.sum("label").alias("toxic"), F.count(F.lit(1)).alias("n")).filter("toxic >= 3 and toxic > 0.5 * n")
+    likely = keep_table(likely)
+    least = math.log(max(likely.count(), 2)) + 3.0
+    p = F.col("toxic") / F.col("n")
+    gain = F.col("toxic") * F.log(p / base) + F.when(F.col("n") > F.col("toxic"), (F.col("n") - F.col("toxic")) * F.log((1 - p) / (1 - base))).otherwise(0.0)
+    found = spread.join(likely.filter(p > max(base, 0.5)).filter(gain >= least).select("feature"), "feature").toPandas()
     of: dict[str, dict[int, int]] = defaultdict(dict)
     for feature, doc, label in zip(found["feature"], found["doc_id"], found["label"], strict=True):
         of[feature][doc] = label
-    least = math.log(max(len(of), 2)) + 3.0
     full = {f: Counter(docs_of.values()) for f, docs_of in of.items()}
-    of = {f: docs_of for f, docs_of in of.items() if _gain(full[f][1], full[f][0], base) >= least}
     chance = lambda f: (full[f][1] + base) / (full[f].total() + 1)
     entries: dict[str, float] = {f: chance(f) for f in of if _gain(full[f][1], full[f][0], base) >= SURE * least and chance(f) > 0.9}
     explained: set[int] = set()
