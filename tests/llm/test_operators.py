@@ -511,6 +511,41 @@ def test_headline_lead_and_sections_stay(spark, body):
         assert "Home" not in r.text and "rights" not in r.text and "odd page" not in r.text
 
 
+@pytest.mark.parametrize("body", [
+    "<div class='layout with-sidebar'><article><header><h1>HEAD</h1></header><p class=byline>By A. Writer</p><p>TEXT</p></article></div>",
+    "<div class=search-engine-article><h1>HEAD</h1><p>By A. Writer</p><p>TEXT</p></div>",
+    "<div id=search><div class=no-comments><h1>HEAD</h1><p>By A. Writer</p><p>TEXT</p></div></div>",
+    "<div class=page><main class='has-banner'><h1>HEAD</h1><p>By A. Writer</p><p>TEXT</p></main><section class=comments-area><p>THREAD</p></section></div>",
+    "<div class=post><h1>HEAD</h1><p>By A. Writer</p><p>TEXT</p><div class='ad-slot left'>Buy it</div><ul class=related-posts><li>More</li></ul></div>",
+])
+def test_names_count_by_what_they_name(spark, body):
+    from tupleforge.llm.html_extract import extract_pages
+
+    text = "A long text goes on here, with words and words. " * 12
+    page = f"<html><body><div class=site-header>Site</div><div class='cookie-notice box'>Cookies</div>{body}<div class=page-footer>Foot</div></body></html>"
+    page = page.replace("HEAD", "The headline").replace("TEXT", text).replace("THREAD", "Somebody says something at length. " * 40)
+    rows = [(k, f"http://h.example/{k}", page) for k in range(3)]
+    for r in extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect():
+        assert r.text == f"The headline By A. Writer {text.strip()}"
+
+
+def test_deep_and_long_pages_take_linear_memory():
+    import time
+    import tracemalloc
+
+    from tupleforge.llm.html_extract import Page
+
+    inner = "<p>The text of it, which is long enough to count.</p>"
+    for page in ("<div>" * 100_000 + inner, "<div class=a>x" * 50_000 + inner, "<b>" * 100_000 + inner + "</i>" * 100_000, "<p>some text, and more</p>" * 200_000, "</section>" * 100_000 + inner, "<span>" * 50_000 + "<div>t</div>" * 20_000):
+        tracemalloc.start()
+        began = time.perf_counter()
+        found = Page(page)
+        text, _ = found.extracted(None)
+        assert text and time.perf_counter() - began < 60
+        assert tracemalloc.get_traced_memory()[1] < 200e6, page[:40]
+        tracemalloc.stop()
+
+
 # --- 7: similarity join
 
 def brute_links(docs):
