@@ -25,6 +25,7 @@ from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
 
+import ahocorasick
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -174,21 +175,28 @@ class HiddenEntries:
         letter = lambda c: f"[{re.escape(c + like.get(c, ''))}]+"
         gap = f"{_GAP}{{0,2}}"
         start = rf"(?<![{_LETTER}0-9])"
-        self.spelled = [(self.squeezed(e), e, re.compile(f"{start}{gap.join(map(letter, e))}(?P<tail>[{_LETTER}]*)(?![0-9])")) for e in sorted(entries)]
+        self.spelled: dict[str, list[tuple[str, re.Pattern]]] = defaultdict(list)
+        for e in sorted(entries):
+            self.spelled[self.squeezed(e)].append((e, re.compile(f"{start}{gap.join(map(letter, e))}(?P<tail>[{_LETTER}]*)(?![0-9])")))
+        # One pass over a text finds which entries it may spell, however many there are.
+        self.finder = ahocorasick.Automaton()
+        for key in filter(None, self.spelled):
+            self.finder.add_word(key, key)
+        self.finder.make_automaton()
 
     @staticmethod
-    def squeezed(text: str) -> bytes:
+    def squeezed(text: str) -> str:
         """Signs and the letters that share one as one symbol, without gaps and repetition: equal for all that may spell an entry."""
         data = np.frombuffer(text.encode("utf-8", "surrogatepass").translate(_CLASS, _GAP_BYTES), dtype=np.uint8)
-        return data[np.flatnonzero(np.diff(data, prepend=np.uint8(0)))].tobytes()
+        return data[np.flatnonzero(np.diff(data, prepend=np.uint8(0)))].tobytes().decode("latin-1")
 
     def __call__(self, restored: str, decode) -> list[str]:
-        squeezed = self.squeezed(restored)
-        found = []
-        for key, entry, pattern in self.spelled:
-            n = squeezed.count(key)
-            if n and n > restored.count(entry):
-                for m in pattern.finditer(restored):
+        found: list[str] = []
+        if not len(self.finder):
+            return found
+        for key, n in sorted(Counter(key for _, key in self.finder.iter(self.squeezed(restored))).items()):
+            for entry, pattern in self.spelled[key]:
+                for m in pattern.finditer(restored) if n > restored.count(entry) else ():
                     seen = m.group()
                     if seen.startswith(entry):
                         continue
@@ -256,6 +264,9 @@ def fit_lexicon(docs: DataFrame, labels: DataFrame, usable: Column, model, most:
     full = {f: Counter(docs_of.values()) for f, docs_of in of.items()}
     chance = lambda f: (full[f][1] + base) / (full[f].total() + 1)
     entries: dict[str, float] = {f: chance(f) for f in of if _gain(full[f][1], full[f][0], base) >= SURE * least and chance(f) > 0.9}
+    # What a shorter sure beginning says already isn't said again.
+    stems = {f[:-1] for f in entries if f.endswith("*")}
+    entries = {f: p for f, p in entries.items() if not any(f[:n] in stems and f != f"{f[:n]}*" for n in STEMS if len(f) > n)}
     explained: set[int] = set()
     while of:
         # What stands out over all texts enters while some texts are left that nothing before it explains.
