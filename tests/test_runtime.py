@@ -79,6 +79,26 @@ def test_fewer_bytes_are_shuffled_by_keys(spark):
     assert 0 < used[1] < used[0]
 
 
+def test_bytes_are_counted_after_any_number_of_stages(spark):
+    """More stages than the status store keeps have run before; an action with more than it keeps is refused."""
+    import pytest
+
+    for _ in range(1500):
+        spark.sparkContext._jsc.parallelize(spark.sparkContext._jvm.java.util.ArrayList(), 1).count()
+    run_it = lambda: sinks.run_without_output(run(W.doc(W.F15), spark, SMALL))
+    first, again = (metrics.stage_totals(spark, run_it) for _ in range(2))
+    assert first["shuffle_bytes"] > 0 and abs(first["shuffle_bytes"] - again["shuffle_bytes"]) < 0.01 * first["shuffle_bytes"]
+    assert first["stages"] > 0 and first["input_bytes"] > 0 and first["disk_spilled"] == 0
+    with pytest.raises(RuntimeError):
+        metrics.stage_totals(spark, lambda: [spark.sparkContext._jsc.parallelize(spark.sparkContext._jvm.java.util.ArrayList(), 1).count() for _ in range(1200)])
+
+
+def test_rows_into_distinct_are_counted(spark):
+    df = spark.createDataFrame([(i % 7, str(i % 3)) for i in range(100)], "a long, b string").repartition(3)
+    assert metrics.distinct_input_rows(df.distinct()) == 100 and metrics.distinct_input_rows(df.filter("a < 3").distinct()) == 44
+    assert metrics.distinct_input_rows(df.filter("a < 3")) == 0 and metrics.distinct_input_rows(df.distinct().union(df.distinct())) == 200
+
+
 def test_late_rows_are_dropped_and_upserts_add_once(spark, tmp_path):
     folder = f"{tmp_path}/in"
     row = lambda t, u: (u, t)

@@ -23,19 +23,23 @@ BAD_IRI = "[\\x00-\\x20<>\"{}|^`\\\\]"
 
 
 def text(c: Column, kind: T.DataType | None) -> Column:
-    """The lexical form of a value of a given type: plain digits, two decimals for money, microseconds for times."""
+    """The lexical form of a value of a given type: digits that read back as the same number, microseconds for times.
+
+    Money and the like get their number of decimals from the source, which declares a type for them.
+    """
     if isinstance(kind, T.StringType) or kind is None:
         return c
     if isinstance(kind, T.DoubleType | T.FloatType):
-        return c.cast("decimal(18,2)").cast("string")
+        written = canonical(c, kind).cast("string")
+        return F.when(written == "Infinity", "INF").when(written == "-Infinity", "-INF").otherwise(written)
     if isinstance(kind, T.TimestampType | T.TimestampNTZType):
         return F.date_format(c, "yyyy-MM-dd'T'HH:mm:ss.SSSSSS")
     return c.cast("string")
 
 
 def canonical(c: Column, kind: T.DataType | None) -> Column:
-    """A value such that equal texts come from equal values only: money is rounded as its text is, all else is kept."""
-    return c.cast("decimal(18,2)") if isinstance(kind, T.DoubleType | T.FloatType) else c
+    """A value such that equal texts come from equal values only, and the other way round: there is one zero."""
+    return c + F.lit(0.0).cast(kind) if isinstance(kind, T.DoubleType | T.FloatType) else c
 
 
 def percent_encode(c: Column) -> Column:
@@ -133,8 +137,19 @@ def py_text(x) -> str:
 
     if isinstance(x, bool):
         return str(x).lower()
+    if isinstance(x, decimal.Decimal):
+        return format(x, "f")
     if isinstance(x, float):
-        return str(decimal.Decimal(repr(x)).quantize(decimal.Decimal("0.01"), rounding=decimal.ROUND_HALF_UP))
+        if x != x or x in (float("inf"), float("-inf")):
+            return "NaN" if x != x else "INF" if x > 0 else "-INF"
+        sign, digits, exponent = decimal.Decimal(repr(x + 0.0)).normalize().as_tuple()
+        shown, power = "".join(map(str, digits)), len(digits) + exponent - 1
+        if not x:
+            return "0.0"
+        if -3 <= power < 7:
+            whole = format(abs(decimal.Decimal(repr(x))), "f")
+            return "-" * sign + (whole if "." in whole else whole + ".0")
+        return "-" * sign + f"{shown[0]}.{shown[1:] or 0}E{power}"
     if isinstance(x, datetime.datetime):
         return x.strftime("%Y-%m-%dT%H:%M:%S.%f")
     return str(x)

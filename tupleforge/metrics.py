@@ -107,14 +107,43 @@ def log_log_slope(sizes: list[float], seconds: list[float]) -> float:
     return sum((a - mx) * (b - my) for a, b in zip(x, y, strict=True)) / sum((a - mx) ** 2 for a in x)
 
 
-def shuffle_bytes(spark: SparkSession, action: Callable[[], object]) -> int:
-    """Bytes that an action's stages write to shuffles, from the status store of this session."""
+def stage_totals(spark: SparkSession, action: Callable[[], object]) -> dict[str, int]:
+    """What an action's own stages read, wrote, shuffled and spilled, in bytes, and how many stages and tasks ran.
+
+    Stages are told by their numbers, between those of two empty jobs around the action, so it doesn't matter what ran before. The
+    status store keeps a bounded number of stages; if it has dropped any of these, this raises rather than report too little.
+    """
     store = spark.sparkContext._jsc.sc().statusStore()
-    total = lambda: sum(s.shuffleWriteBytes() for s in _stages(spark, store))
-    before = total()
+    first = _next_stage(spark)
     action()
-    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(30_000)
-    return total() - before
+    last = _next_stage(spark)
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty(60_000)
+    own = {s.stageId(): s for s in _stages(spark, store) if first < s.stageId() < last}
+    if len(own) < last - first - 1:
+        raise RuntimeError(f"the status store keeps {len(own)} of {last - first - 1} stages; raise spark.ui.retainedStages")
+    total = lambda name: sum(int(getattr(s, name)()) for s in own.values())
+    return {
+        "stages": sum(1 for s in own.values() if s.numCompleteTasks()),
+        "tasks": total("numCompleteTasks"),
+        "input_bytes": total("inputBytes"),
+        "shuffle_bytes": total("shuffleWriteBytes"),
+        "memory_spilled": total("memoryBytesSpilled"),
+        "disk_spilled": total("diskBytesSpilled"),
+    }
+
+
+def shuffle_bytes(spark: SparkSession, action: Callable[[], object]) -> int:
+    """Bytes that an action's stages write to shuffles."""
+    return stage_totals(spark, action)["shuffle_bytes"]
+
+
+def _next_stage(spark: SparkSession) -> int:
+    """The number of the stage of an empty job that runs now."""
+    context = spark.sparkContext
+    context._jsc.sc().listenerBus().waitUntilEmpty(60_000)
+    context.parallelize([0], 1).count()
+    context._jsc.sc().listenerBus().waitUntilEmpty(60_000)
+    return max(s.stageId() for s in _stages(spark, context._jsc.sc().statusStore()))
 
 
 def _stages(spark: SparkSession, store):
@@ -122,6 +151,45 @@ def _stages(spark: SparkSession, store):
     return [listed.apply(i) for i in range(listed.size())]
 
 
+def distinct_input_rows(df: DataFrame) -> int:
+    """Rows that enter the DISTINCTs of a frame's plan, as its operators count them while it runs; 0 where it has none."""
+    plan = df._jdf.queryExecution().executedPlan()
+    plan.execute().count()
+    rows, todo = 0, [plan]
+    while todo:
+        node = todo.pop()
+        # The lower half of a DISTINCT groups without functions and asks for no distribution of its input.
+        if node.getClass().getSimpleName() == "HashAggregateExec" and not node.aggregateExpressions().size() and node.requiredChildDistributionExpressions().isEmpty():
+            rows += sum(map(_rows_out, _below(node)))
+        todo += _below(node)
+    return rows
+
+
+def _below(node) -> list:
+    name = node.getClass().getSimpleName()
+    if name == "AdaptiveSparkPlanExec":
+        return [node.executedPlan()]
+    if name.endswith("QueryStageExec"):
+        return [node.plan()]
+    return [node.children().apply(i) for i in range(node.children().size())]
+
+
+def _rows_out(node) -> int:
+    """Rows that a node hands on, by its own count or that of what feeds it."""
+    metric = node.metrics().get("numOutputRows")
+    return int(metric.get().value()) if metric.isDefined() else sum(map(_rows_out, _below(node)))
+
+
+def in_memory_copy(sf_dir: str, folder: str = "/dev/shm") -> str:
+    """The tables of a folder copied to a RAM drive of this machine, so that runs over them are free of disk I/O; the copy's path."""
+    import os
+    import shutil
+
+    out = os.path.join(folder, f"tables-{os.getpid()}", os.path.basename(sf_dir.rstrip("/")))
+    shutil.copytree(sf_dir, out, dirs_exist_ok=True)
+    return out
+
+
 def plan_report(spark: SparkSession, plan) -> DataFrame:
     rows = [(i, names, patterns, joins, strategy) for i, names, patterns, joins, strategy in plan.report()]
     return spark.createDataFrame(rows, "group_id int, queries string, patterns int, joins int, strategy string")

@@ -114,7 +114,7 @@ def source_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
         df = compile_op(expose(q.op, used_columns(q.op)), ctx)
         defined = definitions(q.op)
         plain = [c for c in df.columns if c not in defined and c in used_columns(q.op)] or [c for c in df.columns if c not in defined]
-        small = df.select(*plain).distinct()
+        small = df.select(*[F.col(f"`{c}`") for c in plain]).distinct()
         for v in (v for v in df.columns if v in defined):
             small = small.withColumn(v, to_column(defined[v], small))
         rows = tuple(tuple((c, t.component(c)) for c in components(arity)) for t in q.template)

@@ -192,8 +192,15 @@ def from_turtle(text: str, sources: dict[str, LogicalSource] | None = None) -> M
         where = one(n, "source")
         if sources and where in sources:
             return sources[where]
-        formulation = local(one(n, "referenceFormulation") or "CSV").lower()
-        return LogicalSource(where, {"csv": "csv", "jsonpath": "json", "xpath": "xml", "json": "json", "xml": "xml"}[formulation], iterator=one(n, "iterator"))
+        formulation = {"csv": "csv", "jsonpath": "json", "xpath": "xml", "json": "json", "xml": "xml"}[local(one(n, "referenceFormulation") or "CSV").lower()]
+        iterator = one(n, "iterator")
+        # One JSON document, unless the file's name says that each line is one.
+        whole = formulation == "json" and not str(where).endswith((".jsonl", ".ndjson"))
+        return LogicalSource(where, formulation, iterator=None if iterator == "$" else iterator, options=(("multiLine", "true"),) if whole else ())
+
+    def reference(text: str | None) -> str | None:
+        """A reference as the name of a column: paths count from the record."""
+        return text if text is None else re.sub(r"^(\$\.|\./)", "", text)
 
     def term_map(n: str, default: str) -> TermMap:
         kind = local(one(n, "termType") or "").lower()
@@ -202,8 +209,9 @@ def from_turtle(text: str, sources: dict[str, LogicalSource] | None = None) -> M
             return TermMap.constant(f'"{c[0][1:]}"' if str(c[0]).startswith('"') else f"<{c[0]}>")
         term_type = {"iri": "iri", "literal": "literal", "blanknode": "bnode"}.get(kind)
         if (t := one(n, "template")) is not None:
+            t = re.sub(r"\{(?:\$\.|\./)", "{", t)
             return TermMap.template(t, term_type or ("literal" if more["datatype"] or more["lang"] else "iri"), **more)
-        return TermMap.reference(one(n, "reference") or one(n, "column"), term_type or default, **more)
+        return TermMap.reference(reference(one(n, "reference") or one(n, "column")), term_type or default, **more)
 
     def constants(values: list) -> list[TermMap]:
         return [TermMap.constant(f'"{x[1:]}"' if x.startswith('"') else f"<{x}>") for x in values]
@@ -221,7 +229,7 @@ def from_turtle(text: str, sources: dict[str, LogicalSource] | None = None) -> M
             objects: list[TermMap | RefObject] = []
             for n in found[po].get("objectMap", []):
                 if parent := one(n, "parentTriplesMap"):
-                    objects.append(RefObject(parent, tuple((one(c, "child"), one(c, "parent")) for c in found[n].get("joinCondition", []))))
+                    objects.append(RefObject(parent, tuple((reference(one(c, "child")), reference(one(c, "parent"))) for c in found[n].get("joinCondition", []))))
                 else:
                     objects.append(term_map(n, "literal"))
             objects += constants(found[po].get("object", []))

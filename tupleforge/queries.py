@@ -180,6 +180,67 @@ def src_xml(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(W.doc(replace(only(W.F2, 0), source=source)), spark, sf_dir)
 
 
+_PLACES = "collect_list(named_struct('key', n_nationkey, 'name', n_name, 'at', named_struct('region', n_regionkey, 'lon', (n_nationkey + 1) / -8D)))"
+_AREAS = "collect_list(named_struct('key', r_regionkey, 'name', r_name))"
+_LON = ("nation", O.iri("nation/", O.num("n_nationkey")), O.v("lon"), O.typed("CAST((n_nationkey + 1) / -8 AS VARCHAR)", "double"))
+
+
+def _one_document(rows: DataFrame, spark: SparkSession) -> str:
+    """Rows with one text, written as one document of a small table."""
+    path = scratch(spark)
+    rows.coalesce(1).write.text(path)
+    return path
+
+
+@query(O.rows([*O.F["F2"], _LON, O.F["F1"][1]]))
+def turtle_json(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A Turtle document over one JSON document: iterators into it, references by path, and a join between its parts."""
+    places = table(spark, sf_dir, "nation").agg(F.expr(_PLACES).alias("places"))
+    areas = table(spark, sf_dir, "region").agg(F.expr(_AREAS).alias("regions"))
+    path = _one_document(places.crossJoin(areas).select(F.to_json(F.struct(F.struct("places", "regions").alias("all")))), spark)
+    return run(from_turtle(W.TURTLE_JSON.replace("{path}", path)), spark, sf_dir)
+
+
+@query(O.rows([O.F["F2"][1], ("nation", O.iri("nation/", O.num("n_nationkey")), O.v("region"), O.lit(O.num("n_regionkey")))]))
+def turtle_xml(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A Turtle document over XML: an XPath iterator, attributes, nested elements."""
+    path = scratch(spark)
+    rows = table(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("@id"), F.col("n_name").alias("name"), F.struct(F.col("n_regionkey").alias("region")).alias("at"))
+    rows.write.format("xml").option("rowTag", "nation").option("rootTag", "nations").option("attributePrefix", "@").save(path)
+    return run(from_turtle(W.TURTLE_XML.replace("{path}", path)), spark, sf_dir)
+
+
+@query(O.tuples("F1"))
+def src_json_root(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A JSON document that is an array, by the iterator over its elements."""
+    path = _one_document(table(spark, sf_dir, "region").agg(F.to_json(F.collect_list(F.struct("r_regionkey", "r_name")))), spark)
+    return run(W.doc(replace(W.F1, source=LogicalSource(path, "json", iterator="$[*]", options=(("multiLine", "true"),)))), spark, sf_dir)
+
+
+@query(O.rows(O.F["F2"][1:2]))
+def src_xml_xpath(spark: SparkSession, sf_dir: str) -> DataFrame:
+    path = scratch(spark)
+    table(spark, sf_dir, "nation").write.format("xml").option("rowTag", "nation").option("rootTag", "nations").save(path)
+    return run(W.doc(replace(only(W.F2, 0), source=LogicalSource(path, "xml", iterator="//nation"))), spark, sf_dir)
+
+
+#: Values whose text in this notation is known, whatever engine reads them.
+_DIGITS = {-3.70379: "-3.70379", -3.70412: "-3.70412", 0.001: "0.001", 0.0: "0.0", 1234567.125: "1234567.125", 1e17: "1.0E17", 1e-7: "1.0E-7", 6.02214076e23: "6.02214076E23"}
+_MANY_DIGITS = [
+    ("(VALUES " + ", ".join(f"('{t}')" for t in (*_DIGITS.values(), "NaN", "INF")) + ") AS t(x)", f"'<{EX}number/' || x || '>'", O.v("value"), O.typed("x", "double")),
+    ("orders", O.iri("share/", O.num("o_orderkey")), O.v("value"), O.typed("CAST(o_totalprice / 8 AS VARCHAR)", "double")),
+]
+
+
+@query(O.rows(_MANY_DIGITS))
+def tm_datatype_double(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Doubles keep all their digits, very large and small ones and what is no number included."""
+    values = " UNION ALL ".join([*(f"SELECT {x!r}D AS x" for x in _DIGITS), "SELECT double('NaN')", "SELECT double('Infinity')"])
+    numbers = TriplesMap("number", LogicalSource(values, "query"), W.iri("number/{x}"), (W.po("value", W.typed("x", "double")),))
+    shares = LogicalSource("SELECT o_orderkey, o_totalprice / 8 AS x FROM orders", "query", options=(("tables", "orders"),))
+    return run(W.doc(numbers, TriplesMap("share", shares, W.iri("share/{o_orderkey}"), (W.po("value", W.typed("x", "double")),))), spark, sf_dir)
+
+
 @query(O.rows([*O.F["F1"], *O.F["F2"][1:2], *O.F["F8"][1:4], *O.F["F25"], *O.F["F28"], *O.F["F29"]]))
 def hetero_all(spark: SparkSession, sf_dir: str) -> DataFrame:
     """CSV, XML, JSON, IRIs by reference, arrays and small tables in one graph."""
@@ -310,11 +371,11 @@ def order_sparql(spark: SparkSession, sf_dir: str) -> DataFrame:
 _ORDERS = A.Source(W.ORDERS, "r")
 
 
-@query(f"SELECT o_orderkey, o_totalprice FROM orders WHERE o_orderstatus = 'F' AND o_orderkey < 5000")
+@query(f"SELECT o_orderkey, {O.money('o_totalprice')} AS total FROM orders WHERE o_orderstatus = 'F' AND o_totalprice > 150000")
 def op_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    condition = Call("&&", (Call("=", (Ref("r", "o_orderstatus"), Const("F"))), Call("<", (Ref("r", "o_orderkey"), Const("5000")))))
+    condition = Call("&&", (Call("=", (Ref("r", "o_orderstatus"), Const("F"))), Call(">", (Ref("r", "o_totalprice"), Const("150000")))))
     df = compile_op(A.Filter(_ORDERS, condition), Context(spark, sf_dir))
-    return df.select(F.col("r__o_orderkey").alias("o_orderkey"), F.col("r__o_totalprice").alias("o_totalprice"))
+    return df.select(F.col("r__o_orderkey").alias("o_orderkey"), F.col("r__o_totalprice").cast("string").alias("total"))
 
 
 @query("SELECT n_nationkey AS k, n_name AS name FROM nation")
