@@ -78,6 +78,45 @@ def test_text_form_reads_back_as_written():
     assert parse_workload(render_workload(queries)) == queries
 
 
+def test_text_form_of_every_node():
+    """Each node of the algebra, each kind of join and each kind of constant reads back as the same plan."""
+    from tupleforge.functions.exprs import Native as Sql
+    from tupleforge.plans.algebra import ConstructQuery, Lateral, LateralQuery, OrderBy, Slice, TuplePattern
+
+    bound = lambda op, *names: op if not names else Filter(bound(op, *names[1:]), Call("bound", (Var(names[0]),)))
+    side = lambda r, x, *sure: Project(bound(Extend(Extend(Source(T, r), "j", Ref(r, "a")), x, Ref(r, "b")), *sure), ("j", x))
+    left, right = side("r", "x", "j"), side("q", "y", "j")
+    odd = 'a "quoted" \\\\ line\nand <tag> ? {x} é'
+    exprs = [
+        Const("<http://ex.org/a>"), Const('"lit"'), Const('"1"^^<http://d>'), Const('"t"@en-GB'), Const("plain text"), Const(odd), Const(""), Const('"'), Const("0"), Var("x"), Ref("r", odd),
+        Sql("r", "concat(a, 'x')", ("a", "b")), Call("concat", (Const("h <x>"), Call("encode", (Ref("r", "a"),)), Const('"lit"'), Const("<http://i>"), Const('"1"^^<http://d>'), Const("_:b"))),
+        Call("if", (Call("&&", (Call("!", (Call("=", (Var("x"), Const("F"))),)), Call("||", (Call("<", (Var("x"), Const("5"))), Call("in", (Var("x"), Const("a"), Const("b"))))))), Call("+", (Var("x"), Const("1"))), Call("/", (Var("x"), Const("2"))))),
+        Call("iri", (Var("x"),)), Call("iri_encoded", (Var("x"),)), Call("bnode", (Var("x"),)), Call("strlang", (Var("x"), Const("en"))), Call("strdt", (Var("x"), Const("http://d"))), Call("integer", (Var("x"),)), Call("substr", (Var("x"), Const("1"), Const("2"))),
+    ]
+    full = LogicalSource("a {b} \"c\"", "json", "$.x[*]", "a INT", (frozenset({"a", "b"}),), (("multiLine", "true"), ("x", '"')), "NULL", frozenset({"m"}), "col", (frozenset({"d"}),), (("a", "decimal(18,2)"),))
+    ops = [
+        *[Project(Extend(Source(T, "r"), "z", e), ("z",)) for e in exprs],
+        Source(full, "s0"), Project(Source(T, "r"), ()), Distinct(left), OrderBy(left, ("x", "j")), Slice(left, 3, None), Slice(left, 0, 7), Distinct(Project(left, ("x",))),
+        Join(left, right), Join(left, right, "key", "left"), Join(side("r", "x"), right, "compatible"), Join(side("r", "x"), side("q", "y"), "compatible", "left"), Join(Join(left, right), side("u", "z", "j")), Join(Project(left, ("x",)), Project(right, ("y",))),
+        Union((left, right)), Union((left,)), Union((Source(T, "a"), Union((left, right)))), Filter(Union((left, right)), Call("bound", (Var("j"),))),
+        Lateral(left, ((("s", Var("x")), ("o", Const("0"))), (("s", Const("<i>")), ("o", Const('"l"'))))), Lateral(Lateral(left, ((("s", Var("x")),),)), ((("t", Var("s")),),)),
+        LateralQuery(left, right, ("j",)), LateralQuery(left, Union((right, side("u", "y"))), ("j",)),
+    ]
+    for op in ops:
+        for g in (None, Const(""), Const("<g>"), Var("x")):
+            q = ConstructQuery((TuplePattern(Var("x"), Const("<p>"), Const('"o"'), g),) * 2, op, "named: so")
+            assert parse_workload(render_workload([q, q])) == [q, q], op
+    # Keys that the plan doesn't test are tested in the text, with the same meaning; what can't be written is refused.
+    loose = Join(side("r", "x"), right)
+    read = parse_workload(render_workload([ConstructQuery((TuplePattern(Var("x"), Const("<p>"), Var("y")),), loose)]))[0].op
+    rows = [{"a": a, "b": b} for a in (1, 2, None) for b in ("x", "y")]
+    both = [sorted(map(str, evaluate_python(op, lambda s: rows))) for op in (loose, read)]
+    assert both[0] == both[1] and isinstance(read, Join) and read.semantics == "key"
+    for op in (Join(side("r", "x"), right, "key", "left"), Join(Source(T, "a"), Source(T, "b")), Join(left, right, "compatible"), Join(left, right, "key", "full")):
+        with pytest.raises(ValueError):
+            render_workload([ConstructQuery((), op)])
+
+
 # --- self joins
 
 CASES = [("c/{c}", "p/{a}", (("a", "a"),)), ("c/{a}", "p/{c}", (("a", "a"),)), ("c/{c}", "p/{a}/{b}", (("a", "a"), ("b", "b"))), ("c/{a}", "p/{b}", (("a", "a"), ("b", "b"))), ("c/{d}", "fixed", (("b", "b"),))]
@@ -306,7 +345,40 @@ def test_many_groups_are_merged_again(spark):
 
 def test_terms_of_one_kind_lie_together():
     terms = ['"b"', "<a>", "_:z", '"1"^^<d>', '"a"@en', "_:a", '"0"^^<d>']
-    assert sorted(terms, key=I.sparql_rank) == ["_:a", "_:z", "<a>", '"a"@en', '"b"', '"0"^^<d>', '"1"^^<d>']
+    assert sorted(terms, key=I.segmented_key) == ["_:a", "_:z", "<a>", '"0"^^<d>', '"1"^^<d>', '"a"@en', '"b"']
+
+
+def test_segments_tell_datatypes_apart():
+    """Literals of two datatypes overlap by their texts, not on the line that has a segment for each; terms lie in their intervals."""
+    kinds = [TriplesMap(n, T, W.iri("x/{a}"), (W.po("v", o),)) for n, o in (("i", W.typed("c", "integer")), ("d", W.typed("c", "decimal")), ("l", W.R("b", lang="en")), ("m", W.R("b", lang="de")), ("s", W.R("b")), ("u", W.R("b", lang_ref="d")))]
+    queries = to_workload(W.doc(*kinds))
+    every = ("s", "p", "o")
+    assert len(I.partition(queries, every)) == 1
+    assert sorted(map(sorted, I.partition(queries, every, line="segments"))) == [[0], [1], [2, 3, 5], [4]]
+    rows = random_rows(random.Random(8))
+    for q in [*queries, *small_queries()]:
+        found = I.box(q, line="segments")
+        for t in tuples(lateral_form(q), rows):
+            for c, term in zip("spo", t, strict=True):
+                x = I.segmented_key(term)
+                assert any(lo <= x and (hi is None or x < hi) for lo, hi in found[c].parts), (term, found[c])
+    config = OptimizerConfig(dims=every, line="segments")
+    got = [t for g in optimize(queries, config).groups for t in tuples(g.op, rows)]
+    assert len(got) == len(set(got)) and set(got) == expected(queries, rows) and len(optimize(queries, config).groups) == 4
+
+
+def test_keys_are_trusted_only_when_told(spark):
+    """A declared key that doesn't hold repeats nothing unless the plan is told to trust it; checking the data finds it."""
+    from tupleforge import metrics
+
+    wrong = LogicalSource("SELECT r_regionkey % 2 AS k, 'x' AS n FROM region", "query", options=(("tables", "region"),), keys=(frozenset({"k"}),), determinants=(frozenset({"k"}), frozenset({"n"})))
+    doc = W.doc(TriplesMap("m", wrong, W.iri("m/{k}"), (W.po("n", W.R("n")),)))
+    assert run(doc, spark, SMALL, OptimizerConfig.tuned()).count() == 2
+    assert run(doc, spark, SMALL, OptimizerConfig.tuned(declared_keys=True)).count() == 5
+    checked, refused = metrics.verified_keys(doc, spark, SMALL)
+    assert refused == [(wrong.location, ("k",)), (wrong.location, ("n",))] and checked.maps[0].source.determinants == (frozenset({"k"}),)
+    assert run(checked, spark, SMALL, OptimizerConfig.tuned(declared_keys=True)).count() == 2
+    assert not any(g.strategy == "unique" for g in optimize(W.STAR, OptimizerConfig.tuned()).groups)
 
 
 def test_text_views_and_broken_records_are_sources(spark, tmp_path):
@@ -330,8 +402,9 @@ def test_invalid_literals_are_counted_while_they_pass(spark):
 
 
 def test_determinants_leave_one_distinct_on_records(spark):
-    plan = optimize(W.doc(W.F13), OptimizerConfig.tuned())
+    trusted = OptimizerConfig.tuned(declared_keys=True)
+    plan = optimize(W.doc(W.F13), trusted)
     assert [g.strategy for g in plan.groups] == ["source"]
-    assert explained(run(W.doc(W.F13), spark, SMALL, OptimizerConfig.tuned())).count("Exchange ") == 1
+    assert explained(run(W.doc(W.F13), spark, SMALL, trusted)).count("Exchange ") == 1
     plain = W.doc(replace(W.F13, source=replace(W.F13.source, determinants=())))
-    assert [g.strategy for g in optimize(plain, OptimizerConfig.tuned()).groups] == ["key"]
+    assert [g.strategy for g in optimize(plain, trusted).groups] == ["key"] == [g.strategy for g in optimize(W.doc(W.F13), OptimizerConfig.tuned()).groups]

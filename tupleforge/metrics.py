@@ -43,13 +43,34 @@ def compute_keys(df: DataFrame, candidates: list[tuple[str, ...]]) -> dict[tuple
     for i, c in enumerate(candidates):
         bound = F.lit(True)
         for x in c:
-            bound = bound & F.col(x).isNotNull()
-        checks.append((F.count_distinct(*map(F.col, c)) == F.count(F.lit(1))).alias(f"u{i}"))
+            bound = bound & F.col(f"`{x}`").isNotNull()
+        checks.append((F.count_distinct(*[F.col(f"`{x}`") for x in c]) == F.count(F.lit(1))).alias(f"u{i}"))
         checks.append(F.coalesce(F.min(bound), F.lit(True)).alias(f"b{i}"))
     row = df.agg(*checks).first()
     return {c: bool(row[f"u{i}"] and row[f"b{i}"]) for i, c in enumerate(candidates)}
 
 
+def verified_keys(doc, spark: SparkSession, sf_dir: str):
+    """A mapping document whose sources keep only those declared keys and determinants that hold in the data, and a list of what doesn't.
+
+    A determinant holds if records that agree on it agree on every column; each source is read once.
+    """
+    from dataclasses import replace
+
+    from tupleforge.plans.mapping import MappingDoc
+    from tupleforge.sources.logical import load
+
+    checked, refused = {}, []
+    for source in {m.source for m in doc.maps}:
+        df = load(spark, source, sf_dir)
+        name = lambda k: tuple(sorted(k))
+        hold = compute_keys(df, list(map(name, source.keys))) if source.keys else {}
+        determined = compute_keys(df.distinct(), list(map(name, source.determinants))) if source.determinants else {}
+        refused += [(source.location, k) for k, ok in (*hold.items(), *determined.items()) if not ok]
+        checked[source] = replace(source, keys=tuple(k for k in source.keys if hold[name(k)]), determinants=tuple(d for d in source.determinants if determined[name(d)]))
+    return MappingDoc(tuple(replace(m, source=checked[m.source]) for m in doc.maps)), refused
+
+
 def timed(action: Callable[[], object], runs: int = 3) -> float:
     """Median wall seconds."""
     seconds = []

@@ -106,9 +106,9 @@ def _complete(df: DataFrame, arity: int) -> DataFrame:
     return df
 
 
-def source_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
-    """DISTINCT on the records' used columns before patterns expand them, and again on tuples unless that is proven needless."""
-    final = not unique_once_deduplicated(list(group.queries), arity)
+def source_distinct(group: Group, ctx: Context, arity: int, declared_keys: bool = False) -> DataFrame:
+    """DISTINCT on the records' used columns before patterns expand them, and again on tuples unless trusted keys prove that needless."""
+    final = not (declared_keys and unique_once_deduplicated(list(group.queries), arity))
     parts = []
     for q in group.queries:
         df = compile_op(expose(q.op, used_columns(q.op)), ctx)
@@ -126,10 +126,11 @@ def source_distinct(group: Group, ctx: Context, arity: int) -> DataFrame:
 
 
 def clustered_distinct(df: DataFrame, order: bool, arity: int) -> DataFrame:
-    """One exchange for both DISTINCT and order: by subject, ranges if ordered."""
+    """One exchange for both DISTINCT and order (or placement), by subject and object: a subject with very many tuples is spread over
+    tasks, and equal tuples still meet."""
     if order:
-        return df.repartitionByRange("s").distinct().sortWithinPartitions(*components(arity))
-    return df.repartition("s").distinct()
+        return df.repartitionByRange("s", "o").distinct().sortWithinPartitions(*components(arity))
+    return df.repartition("s", "o").distinct()
 
 
 def run_group(group: Group, ctx: Context, config: OptimizerConfig) -> DataFrame:
@@ -138,7 +139,7 @@ def run_group(group: Group, ctx: Context, config: OptimizerConfig) -> DataFrame:
         case "key":
             df = keyed_distinct(group, ctx, arity)
         case "source":
-            df = source_distinct(group, ctx, arity)
+            df = source_distinct(group, ctx, arity, config.declared_keys)
         case "clustered":
             return clustered_distinct(compile_op(group.op, ctx), config.order, arity)
         case _:
