@@ -100,7 +100,7 @@ def test_text_form_of_every_node():
         Join(left, right), Join(left, right, "key", "left"), Join(side("r", "x"), right, "compatible"), Join(side("r", "x"), side("q", "y"), "compatible", "left"), Join(Join(left, right), side("u", "z", "j")), Join(Project(left, ("x",)), Project(right, ("y",))),
         Union((left, right)), Union((left,)), Union((Source(T, "a"), Union((left, right)))), Filter(Union((left, right)), Call("bound", (Var("j"),))),
         Lateral(left, ((("s", Var("x")), ("o", Const("0"))), (("s", Const("<i>")), ("o", Const('"l"'))))), Lateral(Lateral(left, ((("s", Var("x")),),)), ((("t", Var("s")),),)),
-        LateralQuery(left, right, ("j",)), LateralQuery(left, Union((right, side("u", "y"))), ("j",)),
+        LateralQuery(left, right, ("j",)), LateralQuery(left, right, ("j",), "left"), LateralQuery(left, Union((right, side("u", "y"))), ("j",)),
     ]
     for op in ops:
         for g in (None, Const(""), Const("<g>"), Var("x")):
@@ -318,6 +318,68 @@ def test_products_are_refused(spark):
         compile_op(Join(Project(Source(W.REGION, "a"), ()), Project(Source(W.NATION, "b"), ())), Context(spark, SMALL))
 
 
+def _rows_of(spark, op, rows, **context):
+    """A plan's bindings by the DataFrame engine, over given rows, without what is unbound."""
+    spark.createDataFrame([(r.get("a"), r.get("b"), r.get("c"), r.get("d")) for r in rows], "a long, b string, c long, d string").createOrReplaceTempView("given_rows")
+    got = compile_op(op, Context(spark, SMALL, **context)).collect()
+    return sorted(str(sorted((k, str(v)) for k, v in r.asDict().items() if v is not None)) for r in got)
+
+
+def _plainly(op, rows):
+    return sorted(str(sorted((k, str(v)) for k, v in b.items())) for b in evaluate_python(op, lambda s: rows))
+
+
+@pytest.mark.parametrize("kind", ["inner", "left"])
+def test_lateral_joins_equal_substitution(spark, kind):
+    """Right sides that read data and the left's variables in filters, definitions and unions, against evaluation binding by binding."""
+    from tupleforge.plans.algebra import Distinct, LateralQuery
+
+    view = LogicalSource("given_rows", "view")
+    side = lambda r, x, *sure: Project(Extend(Extend(Source(view, r), "j" if sure else f"k{r}", Ref(r, "a")), x, Ref(r, "b")), ("j" if sure else f"k{r}", x))
+    left = Project(Extend(Extend(Source(view, "l"), "n", Ref("l", "c")), "w", Ref("l", "d")), ("n", "w"))
+    rows = random_rows(random.Random(4), 12)
+    same = Call("=", (Var("n"), Var("kr")))
+    rights = [
+        Filter(side("r", "x"), same),
+        Project(Filter(side("r", "x"), Call("&&", (same, Call("!=", (Var("w"), Var("x")))))), ("x",)),
+        Filter(Extend(side("r", "x"), "z", Call("concat", (Var("w"), Const("-"), Var("x")))), same),
+        Filter(Extend(side("r", "x"), "z", Call("concat", (Var("n"), Const("")))), Call("=", (Var("z"), Var("kr")))),
+        Filter(Join(side("r", "x"), side("r", "y")), same),
+    ]
+    if kind == "inner":
+        rights.append(Union((rights[0], Project(Filter(side("q", "x"), Call("=", (Var("kq"), Var("n")))), ("x",)))))
+    for right in rights:
+        op = LateralQuery(left, right, (), kind)
+        if kind == "left" and "z" in str(right):
+            continue
+        assert _rows_of(spark, op, rows) == _plainly(op, rows), right
+    shared = LateralQuery(side("l", "x", "j"), side("r", "y", "j"), ("j",), kind)
+    assert _rows_of(spark, shared, rows) == _plainly(shared, rows)
+    with pytest.raises(ValueError):
+        _rows_of(spark, LateralQuery(left, Filter(side("r", "x"), Call("<", (Var("n"), Var("kr")))), (), kind), rows)
+    with pytest.raises(ValueError):
+        _rows_of(spark, LateralQuery(left, Distinct(rights[0]), (), kind), rows)
+
+
+@pytest.mark.parametrize("kind", ["inner", "left"])
+def test_compatible_joins_equal_their_definition(spark, kind):
+    view = LogicalSource("given_rows", "view")
+    side = lambda r, x, *sure: Project(_bound_all(Extend(Extend(Extend(Source(view, r), "j", Ref(r, "a")), "i", Ref(r, "b")), x, Ref(r, "c")), sure), ("j", "i", x))
+    rows = random_rows(random.Random(5), 14)
+    for sure in (((), ()), (("j",), ()), (("j",), ("j",)), (("j", "i"), ("j",))):
+        op = Join(side("l", "x", *sure[0]), side("r", "y", *sure[1]), "compatible", kind)
+        assert _rows_of(spark, op, rows, allow_cross=True) == _plainly(op, rows), sure
+    compile_op(op, Context(spark, SMALL))
+    with pytest.raises(ValueError):
+        compile_op(Join(side("l", "x"), side("r", "y"), "compatible", kind), Context(spark, SMALL))
+
+
+def _bound_all(op, names):
+    for v in names:
+        op = Filter(op, Call("bound", (Var(v),)))
+    return op
+
+
 def test_constant_maps_make_one_tuple_whatever_the_records(spark):
     m = TriplesMap("k", W.REGION, TermMap.constant(EX + "it"), (W.po("is", W.v("there")),))
     for strategy in ("tuple", "key", "auto"):

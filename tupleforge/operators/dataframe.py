@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import reduce
+from itertools import product
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,7 +12,7 @@ from pyspark.sql import types as T
 
 from tupleforge.functions.exprs import Call, Const, Expr, Native, Ref, Var, column_name, to_column, variables
 from tupleforge.functions.terms import XSD
-from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, definitions, expand
+from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, definitions, expand, free_variables, surely_bound
 from tupleforge.sources.logical import LogicalSource, load
 
 
@@ -65,8 +67,8 @@ def compile_op(op: Op, ctx: Context) -> DataFrame:
             return df if limit is None else df.limit(limit)
         case Lateral(child, rows):
             return lateral_local(compile_op(child, ctx), rows, ctx)
-        case LateralQuery(left, right, on):
-            return lateral_general(compile_op(left, ctx), compile_op(right, ctx), on)
+        case LateralQuery(left, right, on, kind):
+            return lateral_general(compile_op(left, ctx), right, on, kind, ctx)
     raise TypeError(f"no way to evaluate {op!r}")
 
 
@@ -100,22 +102,41 @@ def _join(op: Join, ctx: Context) -> DataFrame:
         return left.crossJoin(right)
     if op.semantics == "key":
         return left.join(right, shared, op.kind)
-    # Compatible bindings: what is unbound on one side agrees with anything. Split by which variables are bound, so that
-    # every part is an equi-join on the variables that both sides bind.
-    out = None
-    for mask in range(4 ** len(shared)):
-        codes = [(mask >> (2 * i)) & 3 for i in range(len(shared))]
-        one, two, on = left, right, []
-        for v, code in zip(shared, codes, strict=True):
-            one = one.filter(F.col(v).isNotNull() if code & 1 else F.col(v).isNull())
-            two = two.filter(F.col(v).isNotNull() if code & 2 else F.col(v).isNull())
-            if code == 3:
-                on.append(v)
-        two = two.select(*[F.col(c).alias(f"__{c}") if c in shared else F.col(c) for c in two.columns])
-        joined = one.join(two, [F.col(v) == F.col(f"__{v}") for v in on], "inner") if on else one.crossJoin(two)
-        joined = joined.select(*[F.coalesce(F.col(c), F.col(f"__{c}")).alias(c) if c in shared else F.col(c) for c in left.columns], *[c for c in right.columns if c not in shared])
-        out = joined if out is None else out.unionByName(joined)
-    return out
+    if op.kind not in ("inner", "left"):
+        raise ValueError(f"no {op.kind} join of compatible bindings")
+    return _compatible(left, right, shared, [surely_bound(x) for x in (op.left, op.right)], op.kind, ctx)
+
+
+def _compatible(left: DataFrame, right: DataFrame, shared: list[str], sure: list[frozenset[str]], kind: str, ctx: Context) -> DataFrame:
+    """Compatible bindings: what is unbound on one side agrees with anything. Split by which variables are bound, so that every part is
+    an equi-join on those that both sides bind; parts that the plan rules out aren't made, and one without any such variable is a product."""
+    states = [list(product(*[(True,) if v in own else (True, False) for v in shared])) for own in sure]
+    if not ctx.allow_cross and any(not any(a and b for a, b in zip(one, two, strict=True)) for one in states[0] for two in states[1]):
+        raise ValueError("bindings without a variable that both sides surely bind make a product; allow_cross permits it")
+
+    def rows(df: DataFrame, state: tuple[bool, ...], own: frozenset[str]) -> DataFrame:
+        for v, bound in zip(shared, state, strict=True):
+            if v not in own:
+                df = df.filter(F.col(f"`{v}`").isNotNull() if bound else F.col(f"`{v}`").isNull())
+        return df
+
+    more = [c for c in right.columns if c not in shared]
+    out: list[DataFrame] = []
+    for one in states[0]:
+        mine, alone = rows(left, one, sure[0]), rows(left, one, sure[0])
+        for two in states[1]:
+            theirs = rows(right, two, sure[1]).select(*[F.col(f"`{c}`").alias(f"__{c}") if c in shared else F.col(f"`{c}`") for c in right.columns])
+            on = [F.col(f"`{v}`") == F.col(f"`__{v}`") for v, a, b in zip(shared, one, two, strict=True) if a and b]
+            joined = mine.join(theirs, on, "inner") if on else mine.crossJoin(theirs)
+            out.append(joined.select(*[F.coalesce(F.col(f"`{c}`"), F.col(f"`__{c}`")).alias(c) if c in shared else F.col(f"`{c}`") for c in left.columns], *[F.col(f"`{c}`") for c in more]))
+            if kind == "left":
+                alone = alone.join(theirs, on, "left_anti") if on else alone.join(theirs.limit(1), F.lit(True), "left_anti")
+        if kind == "left":
+            out.append(alone.select(*[F.col(f"`{c}`") for c in left.columns], *[F.lit(None).cast(right.schema[c].dataType).alias(c) for c in more]))
+    whole = out[0]
+    for df in out[1:]:
+        whole = whole.unionByName(df)
+    return whole
 
 
 def lateral_local(df: DataFrame, rows, ctx: Context | None = None) -> DataFrame:
@@ -149,9 +170,69 @@ def _lateral_arrow(df: DataFrame, rows) -> DataFrame:
     return texts.mapInPandas(expand, T.StructType([T.StructField(n, T.StringType()) for n in names]))
 
 
-def lateral_general(left: DataFrame, right: DataFrame, on: tuple[str, ...]) -> DataFrame:
-    """A right side that reads data, decorrelated: substituting bindings is a join on the variables that both have."""
-    return left.join(right, list(on), "inner")
+def lateral_general(left: DataFrame, right: Op, on: tuple[str, ...], kind: str, ctx: Context) -> DataFrame:
+    """A right side that reads data, decorrelated: what reads variables of the left is taken off the right and becomes the condition of
+    a join, or a definition above it; a union is one join for each branch. Substituted variables are joined on.
+
+    What can't be taken off (modifiers of solutions that read the left below them) is refused.
+    """
+    if isinstance(right, Union) and kind == "inner":
+        out = None
+        for branch in right.branches:
+            df = lateral_general(left, branch, on, kind, ctx)
+            out = df if out is None else out.unionByName(df, allowMissingColumns=True)
+        return out
+    scope = frozenset(left.columns)
+    core, conditions, defined, names = _taken_off(right, scope)
+    data = compile_op(core, ctx)
+    shared = [c for c in data.columns if c in scope]
+    data = data.select(*[F.col(f"`{c}`").alias(f"__{c}") if c in shared else F.col(f"`{c}`") for c in data.columns])
+    whole = left.crossJoin(data)  # for the types of columns only
+    conditions = [expand(c, defined) for c in conditions]
+    if not shared and not ctx.allow_cross and not any(_equates(c, scope, frozenset(data.columns)) for c in conditions):
+        raise ValueError("nothing equates the sides of a lateral join, so it is a product; allow_cross permits it")
+    tests = [F.col(f"`{c}`") == F.col(f"`__{c}`") for c in shared] + [F.coalesce(to_column(c, whole), F.lit(False)) for c in conditions]
+    joined = left.join(data, reduce(lambda a, b: a & b, tests, F.lit(True)), kind)
+    for v, e in defined.items():
+        made = to_column(e, joined)
+        joined = joined.withColumn(v, made if kind == "inner" else F.when(F.coalesce(*[F.col(f"`{c}`").isNotNull() for c in data.columns]), made))
+    shown = [c for c in (names if names is not None else [*data.columns, *defined]) if c not in scope and not c.startswith("__")]
+    return joined.select(*[F.col(f"`{c}`") for c in (*left.columns, *shown)])
+
+
+def _taken_off(op: Op, scope: frozenset[str]) -> tuple[Op, list[Expr], dict[str, Expr], tuple[str, ...] | None]:
+    """A plan as one that doesn't read `scope`, and what was above it: conditions, definitions, and the variables that are shown."""
+    if not free_variables(op) & scope:
+        return op, [], {}, None
+    match op:
+        case Filter(child, condition):
+            core, conditions, defined, names = _taken_off(child, scope)
+            return core, [*conditions, condition], defined, names
+        case Extend(child, var, e):
+            core, conditions, defined, names = _taken_off(child, scope)
+            return core, conditions, {**defined, var: expand(e, defined)}, None if names is None else (*names, var)
+        case Project(child, names):
+            core, conditions, defined, _ = _taken_off(child, scope)
+            return core, conditions, defined, names
+        case Join(a, b, "key", "inner"):
+            # The side that doesn't read the left stays; the other's conditions move up.
+            for one, two in ((a, b), (b, a)):
+                if not free_variables(two) & scope:
+                    core, conditions, defined, names = _taken_off(one, scope)
+                    if names is None and not defined:
+                        return Join(core, two), conditions, defined, None
+    raise ValueError(f"a right side of a lateral join can't read the left within {type(op).__name__}")
+
+
+def _equates(e: Expr, left: frozenset[str], right: frozenset[str]) -> bool:
+    """Whether a condition equates something of one side with something of the other."""
+    match e:
+        case Call("&&", args):
+            return any(_equates(a, left, right) for a in args)
+        case Call("=", (a, b)):
+            one, two = variables(a), variables(b)
+            return bool(one and two) and (one <= left and two <= right or one <= right and two <= left)
+    return False
 
 
 def validated(tuples: DataFrame, mode: str = "flag") -> DataFrame:

@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-from itertools import product
-
 from pyspark import RDD
 from pyspark.sql import DataFrame
 
 from tupleforge.functions.exprs import column_name, evaluate
 from tupleforge.operators.dataframe import Context
-from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, Op, OrderBy, Project, Slice, Source, Union, used_columns
+from tupleforge.plans.algebra import Distinct, Extend, Filter, Join, Lateral, LateralQuery, Op, OrderBy, Project, Slice, Source, Union, used_columns
 from tupleforge.sources.logical import load
 
 Binding = dict
@@ -63,22 +61,35 @@ def rdd_tuples(op: Op, ctx: Context, names: tuple[str, ...]) -> DataFrame:
     return ctx.spark.createDataFrame(rows, ", ".join(f"{n} string" for n in names))
 
 
-def evaluate_python(op: Op, records) -> list[Binding]:
-    """The plan in plain Python; `records(source)` gives the records of a logical source as dicts."""
-    go = lambda x: evaluate_python(x, records)
+def evaluate_python(op: Op, records, around: Binding | None = None) -> list[Binding]:
+    """The plan in plain Python; `records(source)` gives the records of a logical source as dicts; `around` is what lateral joins substitute."""
+    around = around or {}
+    go = lambda x: evaluate_python(x, records, around)
+    seen = lambda e, b: evaluate(e, around | b)
     match op:
         case Source(source, var):
             return [{column_name(var, k): v for k, v in r.items() if v is not None} for r in records(source)]
         case Extend(child, var, expr):
-            return [b | {var: x} if (x := evaluate(expr, b)) is not None else b for b in go(child)]
+            return [b | {var: x} if (x := seen(expr, b)) is not None else b for b in go(child)]
         case Filter(child, condition):
-            return [b for b in go(child) if evaluate(condition, b) is True]
+            return [b for b in go(child) if seen(condition, b) is True]
         case Project(child, names):
             return [{n: b[n] for n in names if n in b} for b in go(child)]
-        case Join(left, right, semantics, _):
+        case LateralQuery(left, right, on, kind):
+            out = []
+            for a in go(left):
+                found = [a | b for b in evaluate_python(right, records, around | a) if all(v in a and b.get(v) == a[v] for v in on)]
+                out += found or ([a] if kind == "left" else [])
+            return out
+        case Join(left, right, semantics, kind):
             shared = sorted(_vars(left) & _vars(right))
-            if semantics == "compatible":
-                return [a | b for a, b in product(go(left), go(right)) if all(v not in a or v not in b or a[v] == b[v] for v in shared)]
+            if semantics == "compatible" or kind == "left":
+                agree = lambda a, b: all(v not in a or v not in b or a[v] == b[v] for v in shared) if semantics == "compatible" else all(v in a and a[v] == b.get(v) for v in shared)
+                theirs, out = go(right), []
+                for a in go(left):
+                    found = [a | b for b in theirs if agree(a, b)]
+                    out += found or ([a] if kind == "left" else [])
+                return out
             index: dict[tuple, list[Binding]] = {}
             for b in go(right):
                 index.setdefault(tuple(b.get(v) for v in shared), []).append(b)
@@ -92,5 +103,5 @@ def evaluate_python(op: Op, records) -> list[Binding]:
         case Slice(child, offset, limit):
             return go(child)[offset : None if limit is None else offset + limit]
         case Lateral(child, rows):
-            return [b | {v: x for v, e in row if (x := evaluate(e, b)) is not None} for b in go(child) for row in rows]
+            return [b | {v: x for v, e in row if (x := seen(e, b)) is not None} for b in go(child) for row in rows]
     raise TypeError(f"no way to evaluate {op!r}")
