@@ -359,7 +359,7 @@ def test_decoding_equals_enumeration():
         x = y = SPACE
         for c in meant + " ":
             z = _symbol(c)
-            price += restorer.model[x][y][z]
+            price += restorer.model[(x * SYMBOLS + y) * SYMBOLS + z]
             x, y = y, z
         return price
 

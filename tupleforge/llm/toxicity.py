@@ -21,9 +21,11 @@ from __future__ import annotations
 import hashlib
 import math
 import re
+from array import array
 from collections import Counter, defaultdict
 from collections.abc import Iterator
 from functools import lru_cache
+from heapq import nsmallest
 
 import ahocorasick
 import numpy as np
@@ -31,10 +33,12 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import in_batches, keep_table, none_texts, text_batches
+from tupleforge.llm.common import give_back, in_batches, keep_table, none_texts, text_batches
 
 #: Labelled documents that the list is learned from, at most, characters of one of them, at most, and word hashes that tell texts apart.
 SAMPLE, SAMPLE_CHARS, TWIN = 20_000, 200_000, 3
+#: Characters of labelled texts whose words are listed at once.
+SAMPLE_BATCH = 100_000
 #: Lengths of word beginnings that may enter the list.
 STEMS = (4, 5, 6)
 #: Least log-likelihood ratio of an entry over the texts that no entry before it explains.
@@ -114,7 +118,7 @@ class Restorer:
     """Viterbi decoding of disguised stretches under a language model."""
 
     def __init__(self, model: np.ndarray):
-        self.model = model.tolist()
+        self.model, self.symbols = array("d", np.ascontiguousarray(model, dtype=np.float64).tobytes()), len(model)
         self._kept = lru_cache(maxsize=100_000)(self._decode)
 
     def decode(self, seen: str) -> str:
@@ -141,7 +145,7 @@ class Restorer:
         return slots
 
     def _decode(self, seen: str) -> str:
-        model = self.model
+        model, n = self.model, self.symbols
         # Of each state the cost of the best path to it, what that path meant last, and the path before; so a stretch of any length takes linear time.
         best: dict[tuple[int, int], tuple[float, str, tuple | None]] = {(SPACE, SPACE): (0.0, "", None)}
         for slot in [*self.lattice(seen), [(" ", 0.0)]]:
@@ -151,7 +155,7 @@ class Restorer:
                     x, y, total = a, b, path[0] + price
                     for c in meant:
                         z = _SYMBOL_OF[min(ord(c), 0xFFFF)]
-                        total += model[x][y][z]
+                        total += model[(x * n + y) * n + z]
                         x, y = y, z
                     if (x, y) not in step or step[x, y][0] < total:
                         step[x, y] = (total, meant, path)
@@ -214,9 +218,10 @@ def features(restored: str) -> set[str]:
 def _sample_features(model):
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         restorer = Restorer(model.value)
-        for part in text_batches(batches):
+        for part in text_batches(batches, SAMPLE_BATCH):
             found = [sorted(features(restorer.text(t or ""))) for t in none_texts(part["text"])]
-            twins = ["".join(sorted(hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))[:TWIN]) or str(i) for i, own in zip(part["doc_id"], found, strict=True)]
+            hashed = lambda own: (hashlib.md5(w.encode()).hexdigest() for w in own if not w.endswith("*"))
+            twins = ["".join(nsmallest(TWIN, hashed(own))) or str(i) for i, own in zip(part["doc_id"], found, strict=True)]
             yield pd.DataFrame({"doc_id": part["doc_id"], "label": part["label"], "feature": found, "twin": twins})
 
     return rows
@@ -303,6 +308,7 @@ def _scored(shared):
                         clean *= 1.0 - (p or 0.0)
                 out.append(1.0 - clean)
             yield frame.drop(columns="text").assign(score=out)
+        give_back()
 
     return score
 
