@@ -5,6 +5,7 @@ Evaluation never fails a task: an error, or an argument that is unbound, gives a
 
 from __future__ import annotations
 
+import hashlib
 import re
 from dataclasses import dataclass
 
@@ -124,6 +125,15 @@ def _arith(op):
     return run
 
 
+def _digits(x: Column, at: int, n: int) -> Column:
+    """A part of a date's text as a number's text."""
+    return F.substring(x, at, n).try_cast("int").cast("string")
+
+
+def _py_digits(x: str, lo: int, hi: int) -> str | None:
+    return str(int(x[lo:hi])) if x[lo:hi].isdigit() else None
+
+
 #: Functions by name: as columns, and on Python values that are all bound.
 FUNCTIONS = {
     "iri": (lambda x: terms.iri(x), terms.py_iri),
@@ -157,6 +167,10 @@ FUNCTIONS = {
     "-": (lambda a, b: _number(a) - _number(b), _arith(lambda a, b: a - b)),
     "*": (lambda a, b: _number(a) * _number(b), _arith(lambda a, b: a * b)),
     "/": (lambda a, b: F.try_divide(_number(a), _number(b)), _arith(lambda a, b: a / b if b else None)),
+    "year": (lambda x: _digits(x, 1, 4), lambda x: _py_digits(x, 0, 4)),
+    "month": (lambda x: _digits(x, 6, 2), lambda x: _py_digits(x, 5, 7)),
+    "day": (lambda x: _digits(x, 9, 2), lambda x: _py_digits(x, 8, 10)),
+    "sha256": (lambda x: F.sha2(x, 256), lambda x: hashlib.sha256(x.encode()).hexdigest()),
     "integer": (lambda a: a.try_cast("bigint").cast("string"), lambda a: str(int(a)) if re.fullmatch(r"\s*[+-]?\d+\s*", str(a)) else None),
 }
 

@@ -17,11 +17,12 @@ from tupleforge import workloads as W
 from tupleforge.functions import registry, terms
 from tupleforge.functions.exprs import Call, Const, Ref, Var
 from tupleforge.functions.terms import EX, XSD, V
+from tupleforge.operators import ranking
 from tupleforge.operators.dataframe import Context, compile_op, validated
 from tupleforge.operators.run import run
 from tupleforge.plans import algebra as A
 from tupleforge.plans import construct, intervals, sparqltext
-from tupleforge.plans.mapping import TermMap, TriplesMap, from_turtle
+from tupleforge.plans.mapping import RefObject, TermMap, TriplesMap, from_turtle
 from tupleforge.plans.optimize import OptimizerConfig, optimize
 from tupleforge.plans.translate import to_workload, triples_map
 from tupleforge.sources import sinks
@@ -32,7 +33,8 @@ Query = Callable[[SparkSession, str], DataFrame]
 _QUERIES: dict[str, Query] = {}
 _SQL: dict[str, str] = {}
 
-PLAIN, TUNED = OptimizerConfig(), OptimizerConfig.tuned()
+PLAIN, PUBLISHED, TUNED = OptimizerConfig(), OptimizerConfig.published(), OptimizerConfig.tuned()
+TRUSTED = OptimizerConfig.tuned(declared_keys=True)
 
 
 def query(sql: str | None = None, name: str | None = None):
@@ -64,17 +66,28 @@ def only(m: TriplesMap, *at: int, classes: bool = False) -> TriplesMap:
 
 # --- translation
 
-mapped("flagship_star", W.STAR, O.STAR, TUNED)
+mapped("flagship_star", W.STAR, O.STAR, PUBLISHED)
+mapped("flagship_tuned", W.STAR, O.STAR, TUNED)
+
+
+@query(O.STAR)
+def flagship_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The star with declared keys that are checked against the data first; where they prove that nothing repeats, DISTINCT goes."""
+    checked, _ = metrics.verified_keys(W.STAR, spark, sf_dir)
+    return run(checked, spark, sf_dir, TRUSTED)
+
+
 mapped("src_parquet", W.doc(W.F1), O.tuples("F1"))
 mapped("tm_constant", W.doc(only(W.F1, classes=True)), O.rows(O.F["F1"][:1]))
 mapped("tm_class", W.doc(only(W.F2, classes=True)), O.rows(O.F["F2"][:1]))
 mapped("tm_reference", W.doc(only(W.F1, 0)), O.rows(O.F["F1"][1:]))
-mapped("tm_template_iri", W.doc(W.F1), O.tuples("F1"))
+mapped("tm_template_iri", W.doc(TriplesMap("brand", W.PART, W.iri("brand/{p_brand}/of/{p_name}"), (W.po("size", W.typed("p_size", "integer")),))), O.rows([("part", O.iri("brand/", O.enc("p_brand"), "'/of/'", O.enc("p_name")), O.v("size"), O.typed(O.num("p_size"), "integer"))]))
 mapped("tm_datatype", W.doc(only(W.F4, 1)), O.rows(O.F["F4"][2:3]))
 mapped("fig1_literal", W.doc(only(W.F4, 1, classes=True)), O.rows([O.F["F4"][0], O.F["F4"][2]]))
 mapped("tm_template_multi", W.doc(only(W.F7, 0, 1, 2, classes=True)), O.rows(O.F["F7"][:4]))
 mapped("tm_template_literal", W.doc(W.F27), O.tuples("F27"))
-mapped("tm_bnode", W.doc(W.F27), O.tuples("F27"))
+_NODE = f"'_:' || {O.label(chr(39) + 'of ' + chr(39) + ' || c_name')}"
+mapped("tm_bnode", W.doc(TriplesMap("node", W.CUSTOMER, W.T("of {c_name}", "bnode"), (W.po("same", W.T("of {c_name}", "bnode")),))), O.rows([("customer", _NODE, O.v("same"), _NODE)]))
 mapped("tm_language", W.doc(W.F24), O.tuples("F24"))
 mapped("tm_ref_iri", W.doc(W.F25), O.tuples("F25"))
 mapped(
@@ -108,17 +121,13 @@ def join_parent_link(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(W.doc(replace(turns, classes=(), predicate_objects=turns.predicate_objects[1:])), spark, sf_dir)
 
 
-@query("SELECT r_regionkey AS left_key, n_nationkey AS right_key FROM region, nation")
-def join_no_cond(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _cross(spark, sf_dir)
+#: An object map that refers to another table's map without a condition: every record with every other, if products are allowed.
+_BESIDE = W.doc(TriplesMap("beside", W.NATION, W.iri("nation/{n_nationkey}"), (W.po("beside", RefObject("region")),)), replace(W.F1, classes=(), predicate_objects=()))
+mapped("join_no_cond", _BESIDE, O.rows([("nation, region", O.iri("nation/", O.num("n_nationkey")), O.v("beside"), O.iri("region/", O.num("r_regionkey")))]), allow_cross=True)
 
 
 @query("SELECT r_regionkey AS left_key, n_nationkey AS right_key FROM region, nation")
 def op_join_cross(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _cross(spark, sf_dir)
-
-
-def _cross(spark: SparkSession, sf_dir: str) -> DataFrame:
     sides = [A.Project(A.Extend(A.Source(s, r), v, Ref(r, k)), (v,)) for s, r, v, k in ((W.REGION, "a", "left_key", "r_regionkey"), (W.NATION, "b", "right_key", "n_nationkey"))]
     return compile_op(A.Join(*sides), Context(spark, sf_dir, allow_cross=True))
 
@@ -309,15 +318,17 @@ mapped("merge_two", W.doc(W.F1, only(W.F2, 0, classes=True)), O.rows([*O.F["F1"]
 mapped("merge_all", W.STAR, O.STAR, replace(PLAIN, partition=False))
 mapped("global_distinct", W.STAR, O.STAR, replace(PLAIN, partition=False, pullup=False))
 mapped("partitioned_distinct", W.STAR, O.STAR, PLAIN)
-mapped("part_subject", W.STAR, O.STAR, replace(PLAIN, dims=("s",)))
+mapped("part_subject", W.doc(*W.STAR.maps, *W.F16), f"{O.STAR} UNION {O.tuples('F16')}", replace(PLAIN, dims=("s",), range_mode="hull"))
+mapped("part_segments", W.doc(*W.STAR.maps, W.F27), f"{O.STAR} UNION {O.tuples('F27')}", replace(PLAIN, dims=("s", "p", "o"), line="segments"))
 mapped("part_all_dims", W.STAR, O.STAR, replace(PLAIN, dims=("s", "p", "o")))
 mapped("part_per_tuple", W.STAR, O.STAR, replace(PLAIN, dims=("s", "p"), granularity="tuple"))
 mapped("part_ordered", W.STAR, O.STAR, replace(PLAIN, order=True))
-mapped("pullup_distinct", W.STAR, O.STAR, replace(PLAIN, dims=("s", "p"), granularity="tuple"))
+mapped("pullup_distinct", W.doc(W.F14, W.F15, *W.F16), O.tuples("F14", "F15", "F16"), replace(PLAIN, dims=("s", "p"), granularity="tuple"))
 mapped("pullup_prefix", W.STAR, O.STAR, replace(PLAIN, dims=("s", "p"), granularity="tuple", prefix_split=True))
 mapped("pullup_off", W.STAR, O.STAR, replace(PLAIN, dims=("s", "p"), granularity="tuple", pullup=False))
 mapped("distinct_key", W.STAR, O.STAR, replace(PLAIN, distinct_strategy="key"))
 mapped("distinct_source", W.STAR, O.STAR, replace(PLAIN, distinct_strategy="source"))
+mapped("distinct_unique", W.doc(only(W.F6, 0, 1, 2, 3, classes=True)), O.rows(O.F["F6"][:5]), TRUSTED)
 mapped("distinct_clustered", W.STAR, O.STAR, replace(PLAIN, distinct_strategy="clustered"))
 mapped("fused_scan", W.doc(only(W.F3, 0, classes=True), replace(only(W.F3, 1, 2), name="more")), O.rows(O.F["F3"][:4]), replace(PLAIN, fuse_scans=True))
 
@@ -363,7 +374,7 @@ def order_sparql(spark: SparkSession, sf_dir: str) -> DataFrame:
     subjects = run(W.doc(W.F1, W.F25, W.F27), spark, sf_dir).select("s").distinct()
     kind = F.when(terms.is_blank(F.col("s")), 0).when(terms.is_iri(F.col("s")), 1).otherwise(2)
     ranked = subjects.select("s", kind.alias("kind"), F.coalesce(terms.datatype_of(F.col("s")), F.lit("")).alias("dt"))
-    return ranked.select("s", F.row_number().over(Window.orderBy("kind", "dt", "s")).cast("long").alias("place"))
+    return ranking.global_rank(ranked, ["kind", "dt", "s"]).select("s", "place")
 
 
 # --- execution
@@ -428,7 +439,7 @@ def op_join_compatible(spark: SparkSession, sf_dir: str) -> DataFrame:
     holes = LogicalSource(_HOLES[1:-1], "query", options=(("tables", "nation"),))
     roofs = LogicalSource(_ROOFS[1:-1], "query", options=(("tables", "region"),))
     side = lambda s, r, x: A.Project(A.Extend(A.Extend(A.Source(s, r), x, Ref(r, x)), "j", Ref(r, "j")), (x, "j"))
-    return compile_op(A.Join(side(holes, "x", "a"), side(roofs, "y", "b"), "compatible"), Context(spark, sf_dir))
+    return compile_op(A.Join(side(holes, "x", "a"), side(roofs, "y", "b"), "compatible"), Context(spark, sf_dir, allow_cross=True))
 
 
 _LATERAL = A.Lateral(A.Project(A.Extend(A.Source(W.NATION, "r"), "n", Ref("r", "n_name")), ("n",)), tuple((("x", Call("ucase", (Var("n"),)) if i else Var("n")), ("i", Const(str(i)))) for i in range(2)))
@@ -467,15 +478,16 @@ def validate_literals(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("SELECT * FROM (VALUES ('rdd', CAST(0 AS BIGINT)), ('local', 0), ('pandas', 0), ('naive', 0)) AS t(engine, different)")
 def engine_equivalence(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Size of the symmetric difference of each engine's result with that of the DataFrame engine."""
-    own = run(W.SMALL_STAR, spark, sf_dir)
-    found = [(e, metrics.result_difference(own, run(W.SMALL_STAR, spark, sf_dir, engine=e))) for e in ("rdd", "local", "pandas", "naive")]
+    own = run(W.MIXED, spark, sf_dir)
+    found = [(e, metrics.result_difference(own, run(W.MIXED, spark, sf_dir, engine=e))) for e in ("rdd", "local", "pandas", "naive")]
     return spark.createDataFrame(found, "engine string, different long")
 
 
-mapped("engine_local", W.SMALL_STAR, O.SMALL, engine="local")
-mapped("engine_rdd", W.SMALL_STAR, O.SMALL, engine="rdd")
-mapped("base_pandas", W.SMALL_STAR, O.SMALL, engine="pandas")
-mapped("base_hashset", W.SMALL_STAR, O.SMALL, engine="hashset")
+_MIXED = f"{O.SMALL} UNION {O.rows([*O.F['F8'][:2], *O.F['F8'][3:]])} UNION {O.tuples('F15')}"
+mapped("engine_local", W.STAR, O.STAR, engine="local")
+mapped("engine_rdd", W.MIXED, _MIXED, engine="rdd")
+mapped("base_pandas", W.MIXED, _MIXED, engine="pandas")
+mapped("base_hashset", W.MIXED, _MIXED, engine="hashset")
 mapped("base_sort_unique", W.STAR, O.STAR, engine="sort_unique")
 mapped("base_per_predicate", W.STAR, O.STAR, engine="per_predicate")
 mapped("base_naive", W.STAR, O.STAR, engine="naive")
@@ -483,7 +495,7 @@ mapped("base_naive", W.STAR, O.STAR, engine="naive")
 # --- measures and the workload of duplicates
 
 mapped("dup20_distinct", W.doc(W.F13), O.tuples("F13"), replace(PLAIN, distinct_strategy="key"))
-mapped("dup20_source", W.doc(W.F13), O.tuples("F13"), TUNED)
+mapped("dup20_source", W.doc(W.F13), O.tuples("F13"), TRUSTED)
 mapped("dup_events", W.doc(W.F14), O.tuples("F14"), replace(PLAIN, distinct_strategy="key"))
 mapped("dup_lineitem", W.doc(W.F15), O.tuples("F15"), replace(PLAIN, distinct_strategy="key"))
 _TEXTS = TriplesMap("texts", LogicalSource("documents"), W.iri("lang/{lang}"), (W.po("text", W.R("text")),))
@@ -514,12 +526,10 @@ def measure_dup_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(f"SELECT 'tuple' AS strategy, (SELECT count(*) FROM ({O.bag('F13')})) AS rows_in UNION ALL SELECT 'source', (SELECT count(*) FROM {O._REC}) UNION ALL SELECT 'unique', CAST(0 AS BIGINT)")
 def measure_distinct_input(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rows that enter DISTINCT: all tuples, the records once, or nothing where uniqueness is proven."""
-    bag = run(W.doc(W.F13), spark, sf_dir, BAG).agg(F.lit("tuple").alias("strategy"), F.count(F.lit(1)).alias("rows_in"))
-    records = load(spark, W.DUP20, sf_dir).agg(F.lit("source").alias("strategy"), F.count(F.lit(1)).alias("rows_in"))
-    unique = optimize(W.doc(only(W.F6, 0)), TUNED).groups
-    none = spark.createDataFrame([("unique", 0 if all(g.strategy == "unique" for g in unique) else -1)], "strategy string, rows_in long")
-    return bag.union(records).union(none)
+    """Rows that enter DISTINCT, as the running plans count them: all tuples, the records once, or nothing where uniqueness is proven."""
+    whole = W.doc(W.F13)
+    plans = [("tuple", whole, PLAIN), ("source", whole, TRUSTED), ("unique", W.doc(only(W.F6, 0)), TRUSTED)]
+    return spark.createDataFrame([(name, metrics.distinct_input_rows(run(doc, spark, sf_dir, config))) for name, doc, config in plans], "strategy string, rows_in long")
 
 
 # --- around the methods: sinks, joins, aggregates, windows, set operations
@@ -590,12 +600,10 @@ _SHIFT = "INTERVAL 9000 DAY"
     f"SELECT o_orderkey, max_by(event_id, (ts, event_id)) AS event_id FROM (SELECT o_orderkey, o_custkey, o_orderdate + {_SHIFT} AS t FROM orders) JOIN events ON user_id = o_custkey AND ts <= t GROUP BY o_orderkey"
 )
 def join_asof(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The latest event of the buyer before each (shifted) order: both sides in one ordered pass for each buyer, no pairs."""
-    orders = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("u"), (F.col("o_orderdate") + F.expr(_SHIFT)).alias("t"), "o_orderkey", F.lit(None).cast("long").alias("event_id"))
-    events = table(spark, sf_dir, "events").select(F.col("user_id").alias("u"), F.col("ts").alias("t"), F.lit(None).cast("long").alias("o_orderkey"), "event_id")
-    ordered = Window.partitionBy("u").orderBy("t", F.col("event_id").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, 0)
-    both = events.unionByName(orders.select("u", "t", "o_orderkey", "event_id")).withColumn("last", F.last("event_id", ignorenulls=True).over(ordered))
-    return both.filter("o_orderkey is not null and last is not null").select("o_orderkey", F.col("last").alias("event_id"))
+    """The latest event of the buyer before each (shifted) order: ordered passes over slots of time of each buyer, no pairs."""
+    orders = table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("u"), (F.col("o_orderdate") + F.expr(_SHIFT)).alias("t"), "o_orderkey")
+    events = table(spark, sf_dir, "events").select(F.col("user_id").alias("u"), F.col("ts").alias("t"), "event_id")
+    return ranking.asof_join(orders, events, "u", "t", "event_id")
 
 
 @query(f"SELECT p, count(*) AS n, count(DISTINCT o) AS objects FROM ({O.SMALL}) GROUP BY p")
@@ -625,9 +633,11 @@ def agg_grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _kinds(spark, sf_dir).groupingSets([["kind"], ["p"]], "kind", "p").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query()
+@query(f"SELECT p, count(DISTINCT s) AS subjects, true AS near FROM ({O.SMALL}) GROUP BY p")
 def agg_approx(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _star(spark, sf_dir).groupBy("p").agg(F.approx_count_distinct("s").alias("subjects"))
+    """Approximate counts of subjects, held against exact ones: within four times the error that was asked for."""
+    found = _star(spark, sf_dir).groupBy("p").agg(F.approx_count_distinct("s", 0.02).alias("about"), F.count_distinct("s").alias("subjects"))
+    return found.select("p", "subjects", (F.abs(F.col("about") - F.col("subjects")) <= F.greatest(F.lit(1.0), 0.08 * F.col("subjects"))).alias("near"))
 
 
 @query(f"SELECT s, min(source) AS source FROM (SELECT {O.F['F16'][0][1]} AS s, 0 AS source FROM customer UNION ALL SELECT {O.F['F16'][1][1]}, 1 FROM orders UNION ALL SELECT {O.F['F16'][2][1]}, 2 FROM events) GROUP BY s")
@@ -644,7 +654,7 @@ def win_first_provenance(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(f"SELECT s, p, CAST(dense_rank() OVER (PARTITION BY p ORDER BY s) AS BIGINT) AS id FROM ({O.SMALL})")
 def win_dense_rank(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Dictionary ids of subjects within each predicate."""
-    return _star(spark, sf_dir).select("s", "p", F.dense_rank().over(Window.partitionBy("p").orderBy("s")).cast("long").alias("id"))
+    return ranking.dense_ids(_star(spark, sf_dir).select("s", "p"), "p", "s").select("s", "p", "id")
 
 
 @query(f"SELECT p, kind, sum(n) OVER (PARTITION BY p ORDER BY kind) AS running FROM (SELECT p, kind, count(*) AS n FROM ({_KINDS} ({O.SMALL})) GROUP BY p, kind)")
@@ -708,11 +718,10 @@ def expr_math(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _computed(spark, sf_dir, W.PART, k=_r("p_partkey"), a=_c("+", n, "1"), s=_c("-", n, "1"), m=_c("*", n, "2"), d=_c("/", "1", _c("-", n, "7")), e=_c("+", _r("p_brand"), "1"))
 
 
-@query(f"SELECT o_orderkey AS k, {O.when('o_orderdate')} AS t, CAST(year(o_orderdate) AS BIGINT) AS y, CAST(month(o_orderdate) AS BIGINT) AS m, CAST(day(o_orderdate) AS BIGINT) AS d FROM orders")
+@query(f"SELECT o_orderkey AS k, {O.when('o_orderdate')} AS t, CAST(year(o_orderdate) AS VARCHAR) AS y, CAST(month(o_orderdate) AS VARCHAR) AS m, CAST(day(o_orderdate) AS VARCHAR) AS d FROM orders")
 def expr_date(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = compile_op(_ORDERS, Context(spark, sf_dir))
-    t = F.col("r__o_orderdate")
-    return df.select(F.col("r__o_orderkey").alias("k"), terms.text(t, df.schema["r__o_orderdate"].dataType).alias("t"), F.year(t).cast("long").alias("y"), F.month(t).cast("long").alias("m"), F.day(t).cast("long").alias("d"))
+    t = _r("o_orderdate")
+    return _computed(spark, sf_dir, W.ORDERS, k=_r("o_orderkey"), t=_c("str", t), y=_c("year", t), m=_c("month", t), d=_c("day", t))
 
 
 @query("SELECT o_orderkey AS k, CASE WHEN o_orderstatus = 'F' THEN 'done' ELSE 'open' END AS i, coalesce(nullif(o_orderstatus, 'F'), 'none') AS c, o_orderstatus IS NOT NULL AS b, o_orderstatus IN ('F', 'P') AS n FROM orders")
@@ -730,8 +739,9 @@ def expr_array(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("SELECT event_id, 'k' AS key, json_extract_string(props, '$.k') AS value FROM events")
 def expr_map(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = table(spark, sf_dir, "events").select("event_id", F.from_json("props", "map<string, string>").alias("m"))
-    return rows.select("event_id", F.explode("m"))
+    """Entries of an object whose names aren't known beforehand, as records of key and value."""
+    entries = LogicalSource("events", "json_column", column="props", schema="MAP<STRING, STRING>", iterator="_record")
+    return _computed(spark, sf_dir, entries, event_id=_r("event_id"), key=_r("key"), value=_r("value"))
 
 
 @query(f"SELECT s, {O.when('ts')} AS lex, '{XSD}dateTime' AS dt, '' AS lang FROM (SELECT {O.iri('event/', O.num('event_id'))} AS s, ts FROM events) UNION ALL SELECT {O.iri('doc/', O.num('doc_id'))}, text, 'http://www.w3.org/1999/02/22-rdf-syntax-ns#langString', lang FROM documents")
@@ -744,8 +754,8 @@ def expr_term_accessors(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("SELECT doc_id, sha256(text) AS digest, substring(sha256(text), 1, 16) AS label FROM documents")
 def expr_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Digests as they make labels of blank nodes of a fixed length."""
-    digest = F.sha2("text", 256)
-    return table(spark, sf_dir, "documents").select("doc_id", digest.alias("digest"), F.substring(digest, 1, 16).alias("label"))
+    digest = _c("sha256", _r("text"))
+    return _computed(spark, sf_dir, LogicalSource("documents"), doc_id=_r("doc_id"), digest=digest, label=_c("substr", digest, "1", "16"))
 
 
 @query("SELECT p_partkey, url_encode(p_brand) AS own, url_encode(p_brand) AS python FROM part")
@@ -755,7 +765,7 @@ def udf_encode(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(f"SELECT s, count(DISTINCT o) AS degree FROM ({O.tuples('F14')}) GROUP BY s")
 def udaf_degree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return run(W.doc(W.F14), spark, sf_dir).groupBy("s").agg(registry.distinct_terms("o").alias("degree"))
+    return ranking.counted_in_parts(run(W.doc(W.F14), spark, sf_dir), "s", "o", registry.distinct_terms)
 
 
 @query(O.rows([("nation", O.iri("nation/", O.num("n_nationkey")), O.v("name"), O.lit("n_name")), ("nation", O.iri("nation/", O.num("n_nationkey")), O.v("key"), O.lit(O.num("n_nationkey")))]))
@@ -802,10 +812,31 @@ def stream_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run_to_table(unique_within(generate(_events_stream(spark, sf_dir), _DID, ("ts",)), "ts", "3650 days").select("s", "p", "o"), scratch(spark))
 
 
+@query(O.rows([("events JOIN customer ON user_id = c_custkey", O.iri("event/", O.num("event_id")), O.v("by"), O.iri("customer/", O.num("c_custkey"))), ("events", O.iri("event/", O.num("event_id")), O.v("kind"), O.lit("event_type"))], distinct=False))
+def stream_joined(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A document over a stream, with a referencing object map to a table."""
+    from tupleforge.streaming.generate import generate_document, run_to_table
+
+    events = LogicalSource("events")
+    m = TriplesMap("event", events, W.iri("event/{event_id}"), (W.po("kind", W.R("event_type")), W.po("by", RefObject("buyer", (("user_id", "c_custkey"),)))))
+    doc = W.doc(m, TriplesMap("buyer", W.CUSTOMER, W.iri("customer/{c_custkey}")))
+    return run_to_table(generate_document(doc, {events: _events_stream(spark, sf_dir)}, spark, sf_dir), scratch(spark))
+
+
+@query(f"SELECT s, o, before FROM (SELECT {O.iri('customer/', O.num('user_id'))} AS s, {O.lit('event_type')} AS o, lag({O.lit('event_type')}) OVER (PARTITION BY user_id ORDER BY ts, event_type) AS before FROM events) WHERE before IS NULL OR before <> o")
+def stream_changes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A state of our own for each subject: its last object; tuples that change it come out."""
+    from tupleforge.streaming.generate import changes, generate, run_to_table
+
+    return run_to_table(changes(generate(_events_stream(spark, sf_dir), _DID, ("ts",)), "ts").select("s", "o", "before"), scratch(spark))
+
+
 def _windows(spark: SparkSession, sf_dir: str, kind: str, length: str, slide: str | None = None) -> DataFrame:
-    from tupleforge.streaming.generate import generate, windowed_counts
+    """Windows over a stream, all that have begun: the complete result after the last batch."""
+    from tupleforge.streaming.generate import generate, run_to_table, windowed_counts
 
-    return windowed_counts(generate(table(spark, sf_dir, "events"), _DID, ("ts",)), "ts", kind, length, slide)
+    stream = generate(_events_stream(spark, sf_dir), _DID, ("ts",))
+    return run_to_table(windowed_counts(stream, "ts", kind, length, slide, "3650 days"), scratch(spark), "complete")
 
 
 _STAMP = "strftime({}, '%Y-%m-%dT%H:%M:%S.%f')"

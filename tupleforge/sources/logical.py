@@ -118,7 +118,7 @@ def iterated(df: DataFrame, steps: list[str]) -> DataFrame:
         if isinstance(kind, T.ArrayType):
             frame, placed = frame.select(*kept, F.posexplode("item").alias("pos", "item")), True
         elif isinstance(kind, T.MapType):
-            frame, placed = frame.select(*kept, F.posexplode("item").alias("pos", "key", "value")).select(*[c for c in kept], "pos", F.struct("key", "value").alias("item")), True
+            frame, placed = frame.select(*kept, F.posexplode(F.map_entries("item")).alias("pos", "item")), True
         if step not in (None, "*"):
             here = [F.col("pos")] if placed else []
             frame = frame.select(*[F.col(f"`{c}`") for c in frame.columns if c not in ("item", "pos")], *here, F.col("item")[step].alias("item"))
