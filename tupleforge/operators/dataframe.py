@@ -6,7 +6,7 @@ from dataclasses import dataclass, field
 from functools import reduce
 from itertools import product
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -38,15 +38,10 @@ def compile_op(op: Op, ctx: Context) -> DataFrame:
         case Source(source, var):
             df = ctx.records(source)
             return df.select(*[F.col(f"`{c}`").alias(column_name(var, c)) for c in df.columns])
-        case Extend(child, var, expr):
-            df = compile_op(child, ctx)
-            return df.withColumn(var, to_column(expr, df, raw=isinstance(expr, Ref | Var)))
-        case Filter(child, condition):
-            df = compile_op(child, ctx)
-            match condition:
-                case Call("bound", (Var() | Ref() as v,)):
-                    return _bound(df, v, child)
-            return df.filter(F.coalesce(to_column(condition, df), F.lit(False)))
+        case Extend():
+            return _extended(op, ctx)
+        case Filter():
+            return _filtered(op, ctx)
         case Project(child, names):
             df = compile_op(child, ctx)
             return df.select(*[F.col(f"`{n}`") if n in df.columns else F.lit(None).cast("string").alias(n) for n in names])
@@ -72,6 +67,24 @@ def compile_op(op: Op, ctx: Context) -> DataFrame:
     raise TypeError(f"no way to evaluate {op!r}")
 
 
+def _extended(op: Extend, ctx: Context) -> DataFrame:
+    """A chain of definitions, as many at once as don't read each other: every step of a frame is analysed on its own, which adds up."""
+    chain: list[Extend] = []
+    below: Op = op
+    while isinstance(below, Extend):
+        chain.append(below)
+        below = below.child
+    df = compile_op(below, ctx)
+    batch: dict[str, Expr] = {}
+    for step in [*reversed(chain), None]:
+        if step is None or step.var in batch or variables(step.expr) & batch.keys():
+            df = df.withColumns({v: to_column(e, df, raw=isinstance(e, Ref | Var)) for v, e in batch.items()})
+            batch = {}
+        if step is not None:
+            batch[step.var] = step.expr
+    return df
+
+
 #: Functions that are unbound exactly when an argument is.
 _STRICT = frozenset({"iri_encoded", "literal", "strdt", "strlang", "bnode", "concat", "encode"})
 
@@ -80,17 +93,36 @@ def _strict(e: Expr) -> bool:
     return not isinstance(e, Call | Native) or isinstance(e, Call) and e.name in _STRICT and all(map(_strict, e.args))
 
 
-def _bound(df: DataFrame, v: Var | Ref, child: Op) -> DataFrame:
-    """Bindings in which v is bound. Where v is rendered from references, those are tested: scans can do it, and nothing is rendered for it."""
+def _filtered(op: Filter, ctx: Context) -> DataFrame:
+    """A chain of conditions as one."""
+    conditions: list[Expr] = []
+    below: Op = op
+    while isinstance(below, Filter):
+        conditions.append(below.condition)
+        below = below.child
+    df = compile_op(below, ctx)
+    tests: list[Column] = []
+    leaves: set[str] = set()
+    for condition in reversed(conditions):
+        match condition:
+            case Call("bound", (Var() | Ref() as v,)):
+                own = _leaves(df, v, below)
+                leaves |= own or set()
+                tests += [to_column(v, df, raw=True).isNotNull()] if own is None else []
+            case _:
+                tests.append(F.coalesce(to_column(condition, df), F.lit(False)))
+    tests = [F.col(f"`{c}`").isNotNull() for c in sorted(leaves)] + tests
+    return df.filter(reduce(lambda a, b: a & b, tests)) if tests else df
+
+
+def _leaves(df: DataFrame, v: Var | Ref, child: Op) -> set[str] | None:
+    """The columns whose being bound is the same as v's: where v is rendered from references, scans can test those, and nothing is
+    rendered for it. None if only v itself tells."""
     e = expand(v, definitions(child)) if isinstance(v, Var) and not isinstance(child, Union) else v
     if isinstance(e, Const):
-        return df
-    leaves = sorted(variables(e))
-    if not _strict(e) or not set(leaves) <= set(df.columns):
-        return df.filter(to_column(v, df, raw=True).isNotNull())
-    for c in leaves:
-        df = df.filter(F.col(f"`{c}`").isNotNull())
-    return df
+        return set()
+    leaves = variables(e)
+    return set(leaves) if _strict(e) and leaves <= set(df.columns) else None
 
 
 def _join(op: Join, ctx: Context) -> DataFrame:
