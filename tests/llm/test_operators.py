@@ -609,13 +609,14 @@ def test_similarity_join_is_exact(spark, odd, odd_docs, duck):
     assert links(empty(spark)) == []
 
 
-@pytest.mark.parametrize("unit,frequent", [(256, 48), (4, 2)])
+@pytest.mark.parametrize("unit,frequent", [(256, 48), (4, 0)])
 def test_near_copies_at_and_around_the_threshold(spark, monkeypatch, unit, frequent):
     """Groups of copies of all sizes at similarities on both sides of 0.75, chains, and passages that many share."""
     from tupleforge.llm import jaccard_join as J
 
     monkeypatch.setattr(J, "UNIT", unit)
-    monkeypatch.setattr(J, "FREQUENT", frequent)
+    frequent_of = J.frequent_of
+    monkeypatch.setattr(J, "frequent_of", lambda docs: frequent_of(docs, share=frequent / 100))
     rng = random.Random(6)
     texts = []
     for n in (1, 2, 3, 4, 5, 6, 7, 8, 9, 12, 15, 16, 17, 20, 40, 64, 90, 200):
@@ -657,11 +658,30 @@ def test_similar_sets_share_a_chosen_signature():
             from tupleforge.llm.common import mix64
 
             sets.contents = mix64(sets.items)
-            sig = Signatures(sets)
-            chosen = [set(), set()]
-            for owner, use, lo, hi in zip(sig.owner, sig.use, sig.bounds[:-1], sig.bounds[1:], strict=True):
-                chosen[owner] |= set(np.sort(sig.values[lo:hi])[: min(use, hi - lo)].tolist())
-            assert chosen[0] & chosen[1], (n, grow)
+            for frequent in (None, np.sort(s[::2]), np.sort(s[: len(s) * 9 // 10])):
+                sig = Signatures(sets, frequent)
+                chosen = [set(sig.values[sig.owner == owner].tolist()) for owner in (0, 1)]
+                assert chosen[0] & chosen[1], (n, grow)
+
+
+def test_groups_are_read_as_they_come():
+    """Groups of signatures across batches of any size give what all rows at once give."""
+    import pandas as pd
+
+    from tupleforge.llm.jaccard_join import _shared_groups
+
+    rng = np.random.default_rng(5)
+    rows = pd.DataFrame({"sig": rng.integers(0, 60, 900), "set": rng.integers(0, 12, 900)})
+    rows = pd.concat([rows, pd.DataFrame({"sig": range(100, 130), "set": 7}), pd.DataFrame({"sig": 50, "set": range(40)})])
+    rows["score"] = np.where(rows["sig"] % 7 == 0, 3, -1)
+    rows = rows.sort_values(["sig", "set"], ignore_index=True)
+    distinct = rows.drop_duplicates()
+    size = distinct.groupby("sig")["set"].transform("size")
+    want = distinct[(size > 1) | (distinct["score"] >= 0)].copy()
+    want["leader"] = want["sig"].map(distinct.groupby("sig")["set"].min())
+    for cut in (1, 2, 7, 100, 10_000):
+        got = pd.concat(list(_shared_groups(iter([rows.iloc[i : i + cut] for i in range(0, len(rows), cut)]))))
+        assert got.sort_values(["sig", "set"])[["sig", "set", "leader", "score"]].to_numpy().tolist() == want[["sig", "set", "leader", "score"]].to_numpy().tolist(), cut
 
 
 # --- 8: exact dedup

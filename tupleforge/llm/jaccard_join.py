@@ -1,21 +1,23 @@
 """Jaccard similarity join of documents' word shingles by PartEnum signatures, down to connected components.
 
-Sets of like size (a size band) see the domain of shingles hashed into the same number of parts. Two sets of Jaccard
-similarity 0.75 or more differ in at most k = (|s| + |t|) / 7 shingles, so at most k of the parts in which a set has
-shingles differ between them, and all others agree. Taking any k + 1 of a set's parts, chosen in one order that holds
-for all sets, therefore leaves two similar sets with at least one part in common: its content is a shared signature. Sets near the
-upper end of a band also sign for the next band. If so few parts hold all of a set that k + 1 aren't there, the set signs by
-single shingles too, as do all others like it, so no similar pair is ever lost.
-
-The order puts rare parts first: a sketch of fixed size counts the contents of parts over all documents, and what
-thousands of documents share (a licence line, a quoted passage) is used by those sets only that hold little else.
+Sets of like size (a size band) see the domain of shingles in the same partitions, each of PARTS parts. Two sets of Jaccard
+similarity 0.75 or more differ in at most d = (|s| + |t|) / 7 shingles, so of any d / (ERRORS + 1) + 1 partitions at least one holds no more than ERRORS
+differing shingles, and there some subset of PARTS - ERRORS parts is the same in both. A set therefore signs, partition by partition in one
+order that holds for all, with every subset of PARTS - ERRORS parts: a signature is what the set has in them. Nothing is no signature,
+so a partition counts only if all of its subsets hold something, and a set goes on until enough partitions count; what both sets have gone
+through holds a common signature, whichever goes further. Sets near the upper end of a band also sign for the next band. A set for
+which too few partitions count signs by single shingles too, as do all others like it, so no similar pair is ever lost.
+
+Partitions are dealt out by hash, except that shingles which many documents share (a licence line, a quoted passage) lie in partitions
+of their own at the end of the order: only sets that hold little else go that far. Which shingles, and which signatures, are frequent is
+fitted on a sample of at most SAMPLE documents; that decides where work is done, never what is found.
 
 All sets that share a signature share its leader, so the clusters of leaders hold every pair that may be similar. Clusters are cut
 into units of bounded size. There, parity bits of all sets (a bit for each shingle, which can't differ in more places than the sets
 themselves) tell which may be similar to any other; those are compared whole, and only links that join something come out. Of a
 cluster of several units, the sets that aren't yet in its main component then meet the other members in units as well, so
-large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried. Groups of rare
-signatures are bounded by the sketch; the members of frequent ones are dealt out, never gathered.
+large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried. The members of frequent
+signatures are dealt out, and groups of any other are read as they come, so neither is ever gathered.
 
 Defined results: words are lower-cased in A-Z only; a null or blank text has no shingles and links with nothing; fewer
 than five words make one shingle; equal sets are one set, represented by its smallest doc_id; rows that repeat a doc_id
@@ -26,6 +28,7 @@ Shingles and sets are compared by 64-bit hashes.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -36,12 +39,15 @@ from tupleforge.llm.common import WordBatch, in_batches, keep_table, mix64, none
 
 #: Words of a shingle, and the least similarity as a ratio NUM / DEN.
 SHINGLE, NUM, DEN = 5, 75, 100
-#: Size bands are powers of this; a band has PARTS_OF times its largest size in parts.
-BAND, PARTS_OF = 4, 2
-#: Cells of the sketch, pieces in which it is summed, and lanes of partitions that are summed before.
-CELL_BITS, PIECES, LANES = 22, 64, 32
-#: A signature is frequent if its cell holds at least so many, and so many times the mean cell.
-FREQUENT, FREQUENT_TIMES = 48, 4
+#: Size bands are powers of this; parts of a partition, and differing shingles that a partition may hold; shingles of a partition, about, for the
+#: largest sets of a band.
+BAND, PARTS, ERRORS, HOLDS = 2, 2, 1, 5.0
+#: Subsets of the parts of a partition that sign.
+SUBSETS = tuple(combinations(range(PARTS), PARTS - ERRORS))
+#: Documents on which it is fitted what is frequent, at most; characters of one of them, at most; and the share of them from which it is.
+SAMPLE, SAMPLE_CHARS, FREQUENT = 4_096, 200_000, 0.005
+#: Sets whose signatures a task remembers to have made, at most; making them again does no harm.
+REMEMBERED = 200_000
 #: Sets of a unit within which all pairs are tried.
 UNIT = 256
 #: Ways in which the members of a frequent signature are dealt out.
@@ -84,48 +90,75 @@ class ShingleSets:
         return [packed[lo // 8 : hi // 8] for lo, hi in zip(begin[:-1], begin[1:], strict=True)]
 
 
+def partitions_of(band: np.ndarray) -> np.ndarray:
+    """Partitions of a size band: as many again lie behind them, for frequent shingles."""
+    return (np.power(BAND, band + 1) / HOLDS).astype(np.uint64) + np.uint64(2)
+
+
 class Signatures:
-    """Signatures of the parts of all sets of a batch, in runs: run r is of set `owner[r]` (a place in `filled`), takes
-    values[bounds[r]:bounds[r + 1]], and `use[r]` of them are to be used."""
+    """Signatures of all sets of a batch: `values`, and in `owner` the place in `filled` of the set that each is of."""
 
-    def __init__(self, sets: ShingleSets):
+    def __init__(self, sets: ShingleSets, frequent: np.ndarray | None = None):
         n = sets.sizes[sets.filled]
-        home = (np.frexp(n.astype(np.float64))[1] - 1) // 2  # powers of BAND
+        home = np.floor(np.log(np.maximum(n, 1)) / np.log(BAND) + 1e-9).astype(np.int64)
         most = n * DEN // NUM
         top = BAND ** (home + 1) - 1
         upper = np.flatnonzero(most > top)
-        values, owners, uses = [], [], []
+        warm = np.isin(sets.items, frequent) if frequent is not None and len(frequent) else np.zeros(len(sets.items), dtype=bool)
+        values, owners = [], []
         enough = np.ones(len(n), dtype=bool)
         for which, band, largest in ((np.arange(len(n)), home, np.minimum(most, top)), (upper, home[upper] + 1, most[upper])):
             if not len(which):
                 continue
-            at, owner = _stretches(sets.bounds[sets.filled[which]], n[which])
-            tag = (band + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
-            bits = (2 * (band + 1) + PARTS_OF.bit_length() - 1).astype(np.uint64)
-            # Items are sorted, so a part, the items of one prefix of bits, is a stretch of them.
-            part = sets.items[at] >> (np.uint64(64) - bits)[owner]
-            begins = np.flatnonzero(np.concatenate(([True], (part[1:] != part[:-1]) | (owner[1:] != owner[:-1]))))
-            sums = np.add.reduceat(sets.contents[at], begins)
-            of = owner[begins]
-            values.append(mix64(sums + part[begins] * np.uint64(0xD1342543DE82EF95) + tag[of]))
+            quota = (n[which] + largest) * (DEN - NUM) // (DEN + NUM) // (ERRORS + 1) + 1
+            value, of, counted = self._of_band(sets, which, band, quota, warm)
+            values.append(value)
             owners.append(which[of])
-            use = (n[which] + largest) * (DEN - NUM) // (DEN + NUM) + 1
-            uses.append(use)
-            enough[which] &= np.bincount(of, minlength=len(which)) >= use
+            enough[which] &= counted >= quota
         short = np.flatnonzero(~enough)
         if len(short):
             at, owner = _stretches(sets.bounds[sets.filled[short]], n[short])
-            values.append(mix64(sets.items[at] + np.uint64(0x632BE59BD9B4E019)))
-            owners.append(short[owner])
-            uses.append(n[short] + (-n[short] * NUM) // DEN + 1)
+            order = np.lexsort((sets.items[at], warm[at], owner))
+            place = np.arange(len(at)) - np.repeat(np.cumsum(n[short]) - n[short], n[short])
+            chosen = order[place < np.repeat(n[short] + (-n[short] * NUM) // DEN + 1, n[short])]
+            values.append(mix64(sets.items[at[chosen]] + np.uint64(0x632BE59BD9B4E019)))
+            owners.append(short[owner[chosen]])
         self.values = np.concatenate(values) if values else np.empty(0, dtype=np.uint64)
-        self.owner, self.use, sizes = [], np.concatenate(uses) if uses else [], []
-        for own in owners:
-            starts = np.flatnonzero(np.concatenate(([True], own[1:] != own[:-1])))
-            self.owner.append(own[starts])
-            sizes.append(np.diff(np.concatenate((starts, [len(own)]))))
-        self.owner = np.concatenate(self.owner) if owners else np.empty(0, dtype=np.int64)
-        self.bounds = np.concatenate(([0], np.cumsum(np.concatenate(sizes)))) if owners else np.zeros(1, dtype=np.int64)
+        self.owner = np.concatenate(owners) if owners else np.empty(0, dtype=np.int64)
+
+    @staticmethod
+    def _of_band(sets: ShingleSets, which: np.ndarray, band: np.ndarray, quota: np.ndarray, warm: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(signatures, index in `which` of each one's set, partitions that count) of sets that sign for a band."""
+        at, owner = _stretches(sets.bounds[sets.filled[which]], sets.sizes[sets.filled[which]])
+        # Items are sorted, and so are their partitions and parts; frequent ones come after all others.
+        order = np.argsort(owner * 2 + warm[at], kind="stable")
+        at, owner = at[order], owner[order]
+        partitions = partitions_of(band)[owner]
+        place = (sets.items[at] >> np.uint64(32)) * partitions
+        first = (place >> np.uint64(32)) + np.where(warm[at], partitions, np.uint64(0))
+        part = (place & np.uint64(0xFFFFFFFF)) * np.uint64(PARTS) >> np.uint64(32)
+        new_first = np.concatenate(([True], (first[1:] != first[:-1]) | (owner[1:] != owner[:-1])))
+        begins = np.flatnonzero(np.concatenate(([True], new_first[1:] | (part[1:] != part[:-1]))))
+        sums = np.add.reduceat(sets.contents[at], begins)
+        row = np.cumsum(new_first)[begins] - 1
+        rows = int(row[-1]) + 1
+        held, holds = np.zeros((rows, PARTS), dtype=np.uint64), np.zeros((rows, PARTS), dtype=bool)
+        held[row, part[begins].astype(np.int64)] = sums
+        holds[row, part[begins].astype(np.int64)] = True
+        heads = np.flatnonzero(new_first)
+        of, number = owner[heads], first[heads]
+        counts = holds.sum(1) > ERRORS
+        before = np.cumsum(counts) - counts
+        starts = np.flatnonzero(np.concatenate(([True], of[1:] != of[:-1])))
+        before -= np.repeat(before[starts], np.diff(np.concatenate((starts, [rows]))))
+        used = before < quota[of]
+        tag = (band[of] + 1).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + number * np.uint64(0xD1342543DE82EF95)
+        values, owners = [], []
+        for i, subset in enumerate(SUBSETS):
+            chosen = used & holds[:, subset].any(1)
+            values.append(mix64(held[:, subset].sum(1, dtype=np.uint64) + mix64(tag + np.uint64(i)))[chosen])
+            owners.append(of[chosen])
+        return np.concatenate(values), np.concatenate(owners), np.bincount(of, weights=counts, minlength=len(which)).astype(np.int64)
 
 
 def _stretches(starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -134,72 +167,62 @@ def _stretches(starts: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.nd
     return np.arange(len(owner)) + np.repeat(starts - (np.cumsum(sizes) - sizes), sizes), owner
 
 
-def _cells(signatures: np.ndarray) -> np.ndarray:
-    return (signatures >> np.uint64(64 - CELL_BITS)).astype(np.int64)
+def _listed_shingles(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    for part in text_batches(batches):
+        yield pd.DataFrame({"x": ShingleSets(none_texts(part["text"])).items.view(np.int64)})
 
 
-def _documents_and_sketch(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """A row for each document with its set's key and size; at the end the counts of this partition's signatures."""
-    counts = np.zeros(1 << CELL_BITS, dtype=np.uint32)
-    for part in text_batches(batches):
-        sets = ShingleSets(none_texts(part["text"]))
-        keys = pd.array([None] * len(part), dtype="Int64")
-        keys[sets.filled] = sets.keys
-        parities = np.full(len(part), None, dtype=object)
-        parities[sets.filled] = sets.parities()
-        np.add.at(counts, _cells(Signatures(sets).values), np.uint32(1))
-        yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": keys, "n": sets.sizes, "parity": parities, "piece": None, "counts": None})
-    pieces = [(i, x.tobytes()) for i, x in enumerate(np.split(counts, PIECES)) if x.any()]
-    if pieces:
-        yield pd.DataFrame({"doc_id": None, "set": None, "n": None, "parity": None, "piece": [i for i, _ in pieces], "counts": [x for _, x in pieces]})
-
-
-def _sum_pieces(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """Sums of the pieces of a sketch within a partition."""
-    sums: dict[int, np.ndarray] = {}
-    for frame in batches:
-        for piece, counts in zip(frame["piece"], frame["counts"], strict=True):
-            have = np.frombuffer(counts, dtype=np.uint32)
-            sums[piece] = np.minimum(sums.get(piece, np.zeros(1, dtype=np.uint64)) + have, np.uint64(0xFFFFFFFF)).astype(np.uint64)
-    if sums:
-        yield pd.DataFrame({"piece": list(sums), "counts": [x.astype(np.uint32).tobytes() for x in sums.values()]})
-
-
-def _sketch(rows: DataFrame) -> np.ndarray:
-    """The counts over all documents: 16 MB however many there are; added up in three steps, so no task reads a piece of every partition."""
-    schema = "piece int, counts binary"
-    own = rows.filter("piece is not null").select("piece", "counts").mapInPandas(_sum_pieces, schema)
-    lanes = own.withColumn("lane", F.pmod(F.spark_partition_id(), F.lit(LANES))).repartition("piece", "lane").select("piece", "counts").mapInPandas(_sum_pieces, schema)
-    summed = lanes.repartition(PIECES, "piece").mapInPandas(_sum_pieces, schema)
-    out = np.zeros(1 << CELL_BITS, dtype=np.uint32).reshape(PIECES, -1)
-    for row in summed.collect():
-        out[row.piece] += np.frombuffer(row.counts, dtype=np.uint32)
-    return out.ravel()
-
-
-def _signature_rows(sketch, frequent: int):
+def _listed_signatures(frequent):
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        counts = sketch.value
+        for part in text_batches(batches):
+            yield pd.DataFrame({"x": Signatures(ShingleSets(none_texts(part["text"])), frequent.value).values.view(np.int64)})
+
+    return rows
+
+
+def frequent_of(docs: DataFrame, most: int = SAMPLE, share: float = FREQUENT):
+    """Broadcast sorted arrays of the shingles, and of the signatures, that stand in `share` of a sample of documents; there can't be more
+    than the sample has, divided by the share."""
+    context = docs.sparkSession.sparkContext
+    n = docs.count()
+    some = docs.filter(F.coalesce(F.length("text"), F.lit(0)) <= SAMPLE_CHARS).filter(F.pmod(F.xxhash64("doc_id", "text"), F.lit(max(1, -(-n // most)))) == 0)
+    sample = keep_table(some.select("text"))
+    least = max(8, int(share * min(n, most)))
+
+    def listed(function) -> np.ndarray:
+        counted = sample.mapInPandas(function, "x long").groupBy("x").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least)
+        return np.sort(counted.select("x").toPandas()["x"].to_numpy(dtype=np.int64).view(np.uint64))
+
+    shingles = context.broadcast(listed(_listed_shingles))
+    return shingles, context.broadcast(listed(_listed_signatures(shingles)))
+
+
+def _documents(frequent, hot):
+    def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """A row for each document: its set's key, size and parities; and where a task meets a set first, its signatures, the frequent ones
+        apart, with how many those are."""
+        seen: set[int] = set()
         for part in text_batches(batches):
             sets = ShingleSets(none_texts(part["text"]))
-            signatures = Signatures(sets)
-            held = counts[_cells(signatures.values)]
-            rank = np.minimum(held, (1 << 24) - 1).astype(np.uint64) << np.uint64(40) | signatures.values >> np.uint64(24)
-            _, first = np.unique(sets.keys, return_index=True)
-            new = np.zeros(len(sets.keys), dtype=bool)
-            new[first] = True
-            chosen, sizes, scores = [], [], []
-            for owner, use, lo, hi in zip(signatures.owner, signatures.use, signatures.bounds[:-1], signatures.bounds[1:], strict=True):
-                use = min(use, hi - lo) if new[owner] else 0
-                chosen.append(lo + (np.argpartition(rank[lo:hi], use)[:use] if use < hi - lo else np.arange(hi - lo)))
-                sizes.append(use)
-                scores.append(held[lo:hi].mean() if use else 0)
-            if not chosen:
-                continue
-            at = np.concatenate(chosen)
-            hot = held[at] >= frequent
-            score = np.minimum(np.repeat(np.array(scores), sizes), 2_000_000_000).astype(np.int32)
-            yield pd.DataFrame({"sig": signatures.values[at].view(np.int64), "set": np.repeat(sets.keys[signatures.owner], sizes), "score": np.where(hot, score, np.int32(-1))})
+            keys = pd.array([None] * len(part), dtype="Int64")
+            keys[sets.filled] = sets.keys
+            parities, rare, often = (np.full(len(part), None, dtype=object) for _ in range(3))
+            parities[sets.filled] = sets.parities()
+            signatures = Signatures(sets, frequent.value)
+            order = np.argsort(signatures.owner, kind="stable")
+            value, owner = signatures.values[order], signatures.owner[order]
+            warm = np.isin(value, hot.value)
+            bounds = np.searchsorted(owner, np.arange(len(sets.filled) + 1))
+            value = value.view(np.int64)
+            scores = np.zeros(len(part), dtype=np.int32)
+            known = part["doc_id"].notna().to_numpy()
+            for i, (at, key) in enumerate(zip(sets.filled, sets.keys.tolist(), strict=True)):
+                if known[at] and key not in seen:
+                    if len(seen) < REMEMBERED:
+                        seen.add(key)
+                    own, apart = value[bounds[i] : bounds[i + 1]], warm[bounds[i] : bounds[i + 1]]
+                    rare[at], often[at], scores[at] = own[~apart], own[apart], int(apart.sum())
+            yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": keys, "n": sets.sizes, "parity": parities, "rare": rare, "often": often, "score": scores})
 
     return rows
 
@@ -207,25 +230,36 @@ def _signature_rows(sketch, frequent: int):
 def _shared_groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """From rows sorted by signature and set: each once, without those whose rare signature no other set has; a rare group's first set leads it.
 
-    Frequent signatures come in several partitions, pass, and get their leaders later.
+    Of the group that a batch ends in, only its first and last row are carried on, so a group may be of any size. Frequent signatures
+    come in several partitions, pass, and get their leaders later.
     """
-    rest = np.empty((3, 0), dtype=np.int64)
+    carried, told = np.empty((3, 0), dtype=np.int64), 0
 
-    def groups(rows: np.ndarray) -> pd.DataFrame:
+    def groups(rows: np.ndarray, told: int, last: bool) -> tuple[pd.DataFrame, np.ndarray, int]:
         new = np.ones(rows.shape[1], dtype=bool)
         new[1:] = (rows[0, 1:] != rows[0, :-1]) | (rows[1, 1:] != rows[1, :-1])
-        sig, member, score = rows[:, new]
+        new[:told] = True
+        rows = rows[:, new]
+        sig, member, score = rows
         begins = np.flatnonzero(np.concatenate(([True], sig[1:] != sig[:-1]))) if len(sig) else np.empty(0, dtype=np.int64)
         size = np.diff(np.concatenate((begins, [len(sig)])))
         leader, kept = np.repeat(member[begins], size), np.repeat(size > 1, size) | (score >= 0)
-        return pd.DataFrame({"sig": sig[kept], "set": member[kept], "leader": leader[kept], "score": score[kept]})
+        # A lone row at the end may get company from the next batch.
+        waits = 0 if last or not len(sig) or size[-1] > 1 else 1
+        kept[:told] = False
+        if waits:
+            kept[-1] = False
+        out = pd.DataFrame({"sig": sig[kept], "set": member[kept], "leader": leader[kept], "score": score[kept]})
+        if not len(sig):
+            return out, rows, 0
+        ends = rows[:, [begins[-1], len(sig) - 1]] if size[-1] > 1 else rows[:, -1:]
+        return out, ends, 0 if waits else ends.shape[1]
 
     for frame in batches:
-        rows = np.concatenate((rest, frame[["sig", "set", "score"]].to_numpy(dtype=np.int64).T), axis=1)
-        cut = int(np.searchsorted(rows[0], rows[0, -1])) if rows.shape[1] else 0
-        rest = rows[:, cut:]
-        yield groups(rows[:, :cut])
-    yield groups(rest)
+        rows = np.concatenate((carried, frame[["sig", "set", "score"]].to_numpy(dtype=np.int64).T), axis=1)
+        out, carried, told = groups(rows, told, False)
+        yield out
+    yield groups(carried, told, True)[0]
 
 
 def _similar_pairs(items: list[np.ndarray], apart: np.ndarray | None = None) -> list[tuple[int, int]]:
@@ -375,17 +409,15 @@ def components(links: DataFrame) -> DataFrame:
 
 def linked_documents(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, and component_id, the smallest doc_id that links reach, itself included."""
-    spark = docs.sparkSession
     texts = in_batches(docs.select("doc_id", "text"))
     as_text = texts.select(F.col("doc_id").cast("string").alias("doc_id"), "text")  # pandas would round large ids beside nulls
-    rows = keep_table(as_text.mapInPandas(_documents_and_sketch, "doc_id string, set long, n long, parity binary, piece int, counts binary").withColumn("doc_id", F.col("doc_id").cast("long")))
-    sketch = _sketch(rows)
-    frequent = max(FREQUENT, int(FREQUENT_TIMES * sketch.mean(dtype=np.float64)))
-    shared_sketch = spark.sparkContext.broadcast(sketch)
-    of_docs = rows.filter("piece is null").select("doc_id", "set", "n")
+    frequent, hot = frequent_of(in_batches(texts))
+    made = as_text.mapInPandas(_documents(frequent, hot), "doc_id string, set long, n long, parity binary, rare array<long>, often array<long>, score int")
+    rows = keep_table(made.withColumn("doc_id", F.col("doc_id").cast("long")))
+    of_docs = rows.select("doc_id", "set", "n")
     sets = of_docs.filter("set is not null and doc_id is not null").groupBy("set").agg(F.min("doc_id").alias("doc_id"))
     parities = rows.filter("set is not null and doc_id is not null").select("set", "n", "parity").dropDuplicates(["set"])
-    signed = texts.filter("doc_id is not null").mapInPandas(_signature_rows(shared_sketch, frequent), "sig long, set long, score int")
+    signed = rows.select(F.explode("rare").alias("sig"), "set", F.lit(-1).alias("score")).union(rows.select(F.explode("often").alias("sig"), "set", "score"))
     dealt = signed.repartition("sig", F.when(F.col("score") >= 0, F.pmod("set", F.lit(SALTS))).otherwise(0))
     shared = keep_table(dealt.sortWithinPartitions("sig", "set").mapInPandas(_shared_groups, "sig long, set long, leader long, score int"))
     hot = shared.filter("score >= 0").select("sig", "set", "score")
