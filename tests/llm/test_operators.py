@@ -743,6 +743,12 @@ def test_line_dedup_equals_sql(spark, duck):
     assert got == sorted(duck.sql(Q.oracle_sql()["op9_line_dedup"]).fetchall())
 
 
+@pytest.mark.parametrize("name", ["op1_substring_dedup", "op7_jaccard_join"])
+def test_whole_tables_equal_sql(spark, duck, name):
+    df = Q.queries()[name](spark, SMALL)
+    assert sorted(map(tuple, df.collect())) == sorted(duck.sql(Q.oracle_sql()[name]).select(*df.columns).fetchall())
+
+
 def test_exact_dedup_equals_sql(spark, duck):
     columns = ["doc_id", "keep_id", "group_size", "kept", "text_sha256"]
     assert sorted(map(tuple, Q.op8_exact_dedup(spark, SMALL).select(*columns).collect())) == sorted(duck.sql(Q.SQL_EXACT_DEDUP).select(*columns).fetchall())
