@@ -9,6 +9,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pandas import concat as pd_concat
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -664,24 +665,27 @@ def test_similar_sets_share_a_chosen_signature():
                 assert chosen[0] & chosen[1], (n, grow)
 
 
-def test_groups_are_read_as_they_come():
-    """Groups of signatures across batches of any size give what all rows at once give."""
-    import pandas as pd
-
-    from tupleforge.llm.jaccard_join import _shared_groups
+@pytest.mark.parametrize("taken", [1, 50, 10**6])
+def test_packed_signatures_are_read_as_they_come(monkeypatch, taken):
+    """Buckets packed and read in pieces of any size tie together what has a signature in common."""
+    from tupleforge.llm import jaccard_join as J
 
+    monkeypatch.setattr(J, "TAKEN", taken)
     rng = np.random.default_rng(5)
-    rows = pd.DataFrame({"sig": rng.integers(0, 60, 900), "set": rng.integers(0, 12, 900)})
-    rows = pd.concat([rows, pd.DataFrame({"sig": range(100, 130), "set": 7}), pd.DataFrame({"sig": 50, "set": range(40)})])
-    rows["score"] = np.where(rows["sig"] % 7 == 0, 3, -1)
-    rows = rows.sort_values(["sig", "set"], ignore_index=True)
-    distinct = rows.drop_duplicates()
-    size = distinct.groupby("sig")["set"].transform("size")
-    want = distinct[(size > 1) | (distinct["score"] >= 0)].copy()
-    want["leader"] = want["sig"].map(distinct.groupby("sig")["set"].min())
-    for cut in (1, 2, 7, 100, 10_000):
-        got = pd.concat(list(_shared_groups(iter([rows.iloc[i : i + cut] for i in range(0, len(rows), cut)]))))
-        assert got.sort_values(["sig", "set"])[["sig", "set", "leader", "score"]].to_numpy().tolist() == want[["sig", "set", "leader", "score"]].to_numpy().tolist(), cut
+    values, keys = rng.integers(0, 2**64 - 1, 300, dtype=np.uint64)[rng.integers(0, 300, 900)], rng.integers(1, 40, 900).astype(np.int64)
+    packed = pd_concat([J._packed(values[i : i + 130], keys[i : i + 130], 7) for i in range(0, 900, 130)]).sort_values("bucket", kind="stable", ignore_index=True)
+    assert packed["bucket"].nunique() == 7
+    for cut in (1, 3, 100):
+        got = pd_concat(list(J._bucket_pairs(iter([packed.iloc[i : i + cut] for i in range(0, len(packed), cut)]))))
+        together = collections.defaultdict(set)
+        for v, k in zip(values, keys, strict=True):
+            together[v].add(int(k))
+        led = collections.defaultdict(set)
+        for leader, key in zip(got["leader"], got["set"], strict=True):
+            led[int(key)].add(int(leader))
+        for members in together.values():
+            # Some member leads all others.
+            assert len(members) == 1 or any(all(m == x or m in led[x] for x in members) for m in members)
 
 
 # --- 8: exact dedup

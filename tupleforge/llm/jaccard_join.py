@@ -16,8 +16,10 @@ All sets that share a signature share its leader, so the clusters of leaders hol
 into units of bounded size. There, parity bits of all sets (a bit for each shingle, which can't differ in more places than the sets
 themselves) tell which may be similar to any other; those are compared whole, and only links that join something come out. Of a
 cluster of several units, the sets that aren't yet in its main component then meet the other members in units as well, so
-large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried. The members of frequent
-signatures are dealt out, and groups of any other are read as they come, so neither is ever gathered.
+large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried.
+
+Signatures travel packed, in buckets of about BUCKET of them, which a task reads one after the other, and of a signature it keeps only the
+leader; frequent ones don't travel at all: tasks propose leaders for them, and sets look theirs up. So no group is ever gathered.
 
 Defined results: words are lower-cased in A-Z only; a null or blank text has no shingles and links with nothing; fewer
 than five words make one shingle; equal sets are one set, represented by its smallest doc_id; rows that repeat a doc_id
@@ -35,7 +37,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tupleforge.llm.common import WordBatch, in_batches, keep_table, mix64, none_texts, run_hashes, span_hashes, text_batches
+from tupleforge.llm.common import WordBatch, give_back, in_batches, keep_table, mix64, none_texts, run_hashes, span_hashes, text_batches
 
 #: Words of a shingle, and the least similarity as a ratio NUM / DEN.
 SHINGLE, NUM, DEN = 5, 75, 100
@@ -48,10 +50,10 @@ SUBSETS = tuple(combinations(range(PARTS), PARTS - ERRORS))
 SAMPLE, SAMPLE_CHARS, FREQUENT = 4_096, 200_000, 0.005
 #: Sets whose signatures a task remembers to have made, at most; making them again does no harm.
 REMEMBERED = 200_000
+#: Signatures of a bucket, about; those that a task packs at once; and those that it takes together before it puts down what is settled.
+BUCKET, PACKED, TAKEN = 1_000_000, 1_000_000, 4_000_000
 #: Sets of a unit within which all pairs are tried.
 UNIT = 256
-#: Ways in which the members of a frequent signature are dealt out.
-SALTS = 64
 
 
 class ShingleSets:
@@ -181,8 +183,8 @@ def _listed_signatures(frequent):
 
 
 def frequent_of(docs: DataFrame, most: int = SAMPLE, share: float = FREQUENT):
-    """Broadcast sorted arrays of the shingles, and of the signatures, that stand in `share` of a sample of documents; there can't be more
-    than the sample has, divided by the share."""
+    """Broadcast sorted arrays of the shingles, and of the signatures, that stand in `share` of a sample of documents, of which there can't
+    be more than the sample has divided by the share; and how many buckets hold all signatures."""
     context = docs.sparkSession.sparkContext
     n = docs.count()
     some = docs.filter(F.coalesce(F.length("text"), F.lit(0)) <= SAMPLE_CHARS).filter(F.pmod(F.xxhash64("doc_id", "text"), F.lit(max(1, -(-n // most)))) == 0)
@@ -194,72 +196,153 @@ def frequent_of(docs: DataFrame, most: int = SAMPLE, share: float = FREQUENT):
         return np.sort(counted.select("x").toPandas()["x"].to_numpy(dtype=np.int64).view(np.uint64))
 
     shingles = context.broadcast(listed(_listed_shingles))
-    return shingles, context.broadcast(listed(_listed_signatures(shingles)))
+    signatures = context.broadcast(listed(_listed_signatures(shingles)))
+    chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
+    return shingles, signatures, max(1, -(-chars // (10 * BUCKET)))
+
+
+_ROWS = "doc_id string, set long, n long, parity binary, often array<long>, score int, bucket int, sets binary, counts binary, sigs binary"
+
 
+def _packed(values: np.ndarray, keys: np.ndarray, buckets: int) -> pd.DataFrame:
+    """Signatures dealt into buckets, in each by set: the sets, how many signatures each has there, and 32 bits of every signature."""
+    bucket = ((values >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    bucket, low, key = bucket[order], values[order].astype(np.uint32), keys[order]
+    new = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (key[1:] != key[:-1])))
+    heads = np.flatnonzero(new)
+    counts = np.diff(np.concatenate((heads, [len(key)]))).astype(np.uint32)
+    edges = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1]))) if len(bucket) else np.empty(0, dtype=np.int64)
+    ends = np.concatenate((edges[1:], [len(bucket)])).astype(np.int64)
+    first, last = np.searchsorted(heads, edges), np.searchsorted(heads, ends)
+    rows = [(int(bucket[lo]), key[heads[i:j]].tobytes(), counts[i:j].tobytes(), low[lo:hi].tobytes()) for lo, hi, i, j in zip(edges, ends, first, last, strict=True)]
+    return pd.DataFrame(rows, columns=["bucket", "sets", "counts", "sigs"])
+
+
+def _documents(frequent, hot, buckets: int):
+    """A row for each document: its set's key, size and parities, and its frequent signatures with how many those are; and packed rows of
+    all other signatures of the sets that a task meets."""
 
-def _documents(frequent, hot):
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        """A row for each document: its set's key, size and parities; and where a task meets a set first, its signatures, the frequent ones
-        apart, with how many those are."""
         seen: set[int] = set()
+        values, keys, held = [], [], 0
+
+        def flush() -> pd.DataFrame:
+            packed = _packed(np.concatenate(values), np.concatenate(keys), buckets)
+            return packed.assign(doc_id=None, set=None, n=None, parity=None, often=None, score=None)[_ROW_NAMES]
+
         for part in text_batches(batches):
             sets = ShingleSets(none_texts(part["text"]))
-            keys = pd.array([None] * len(part), dtype="Int64")
-            keys[sets.filled] = sets.keys
-            parities, rare, often = (np.full(len(part), None, dtype=object) for _ in range(3))
+            own = pd.array([None] * len(part), dtype="Int64")
+            own[sets.filled] = sets.keys
+            parities, often = (np.full(len(part), None, dtype=object) for _ in range(2))
             parities[sets.filled] = sets.parities()
-            signatures = Signatures(sets, frequent.value)
-            order = np.argsort(signatures.owner, kind="stable")
-            value, owner = signatures.values[order], signatures.owner[order]
-            warm = np.isin(value, hot.value)
-            bounds = np.searchsorted(owner, np.arange(len(sets.filled) + 1))
-            value = value.view(np.int64)
-            scores = np.zeros(len(part), dtype=np.int32)
             known = part["doc_id"].notna().to_numpy()
+            new = np.zeros(len(sets.filled), dtype=bool)
             for i, (at, key) in enumerate(zip(sets.filled, sets.keys.tolist(), strict=True)):
                 if known[at] and key not in seen:
+                    new[i] = True
                     if len(seen) < REMEMBERED:
                         seen.add(key)
-                    own, apart = value[bounds[i] : bounds[i + 1]], warm[bounds[i] : bounds[i + 1]]
-                    rare[at], often[at], scores[at] = own[~apart], own[apart], int(apart.sum())
-            yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": keys, "n": sets.sizes, "parity": parities, "rare": rare, "often": often, "score": scores})
+            signatures = Signatures(sets, frequent.value)
+            mine = new[signatures.owner]
+            value, owner = signatures.values[mine], signatures.owner[mine]
+            order = np.argsort(owner, kind="stable")
+            value, owner = value[order], owner[order]
+            warm = np.isin(value, hot.value)
+            scores = np.bincount(owner[warm], minlength=len(sets.filled))
+            bounds = np.searchsorted(owner[warm], np.arange(len(sets.filled) + 1))
+            listed = value[warm].view(np.int64)
+            for i in np.flatnonzero(scores):
+                often[sets.filled[i]] = listed[bounds[i] : bounds[i + 1]]
+            score = np.zeros(len(part), dtype=np.int32)
+            score[sets.filled] = scores
+            yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": own, "n": sets.sizes, "parity": parities, "often": often, "score": score, "bucket": None, "sets": None, "counts": None, "sigs": None})
+            values.append(value[~warm])
+            keys.append(sets.keys[owner[~warm]])
+            held += len(values[-1])
+            if held > PACKED:
+                yield flush()
+                values, keys, held = [], [], 0
+        if held:
+            yield flush()
+        del values, keys, seen
+        give_back()
 
     return rows
 
 
-def _shared_groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """From rows sorted by signature and set: each once, without those whose rare signature no other set has; a rare group's first set leads it.
+_ROW_NAMES = [c.strip().split(" ")[0] for c in _ROWS.split(",")]
 
-    Of the group that a batch ends in, only its first and last row are carried on, so a group may be of any size. Frequent signatures
-    come in several partitions, pass, and get their leaders later.
+
+def _bucket_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """From packed rows sorted by bucket: (leader, set) for every signature that several sets have, once for each bucket and TAKEN signatures.
+
+    What is settled is put down: of the signatures so far only one set each is kept, as their leader.
     """
-    carried, told = np.empty((3, 0), dtype=np.int64), 0
-
-    def groups(rows: np.ndarray, told: int, last: bool) -> tuple[pd.DataFrame, np.ndarray, int]:
-        new = np.ones(rows.shape[1], dtype=bool)
-        new[1:] = (rows[0, 1:] != rows[0, :-1]) | (rows[1, 1:] != rows[1, :-1])
-        new[:told] = True
-        rows = rows[:, new]
-        sig, member, score = rows
-        begins = np.flatnonzero(np.concatenate(([True], sig[1:] != sig[:-1]))) if len(sig) else np.empty(0, dtype=np.int64)
-        size = np.diff(np.concatenate((begins, [len(sig)])))
-        leader, kept = np.repeat(member[begins], size), np.repeat(size > 1, size) | (score >= 0)
-        # A lone row at the end may get company from the next batch.
-        waits = 0 if last or not len(sig) or size[-1] > 1 else 1
-        kept[:told] = False
-        if waits:
-            kept[-1] = False
-        out = pd.DataFrame({"sig": sig[kept], "set": member[kept], "leader": leader[kept], "score": score[kept]})
-        if not len(sig):
-            return out, rows, 0
-        ends = rows[:, [begins[-1], len(sig) - 1]] if size[-1] > 1 else rows[:, -1:]
-        return out, ends, 0 if waits else ends.shape[1]
+    none = np.empty(0, dtype=np.uint32), np.empty(0, dtype=np.int64)
+    now, waiting, held, leaders = None, [none], 0, none
+
+    def settled(leaders, waiting):
+        sig = np.concatenate((leaders[0], *(w[0] for w in waiting)))
+        key = np.concatenate((leaders[1], *(w[1] for w in waiting)))
+        # Leaders stand first, and a stable order keeps them there.
+        order = np.argsort(sig, kind="stable")
+        sig, key = sig[order], key[order]
+        new = np.concatenate(([True], sig[1:] != sig[:-1])) if len(sig) else np.empty(0, dtype=bool)
+        lead = np.repeat(key[new], np.diff(np.concatenate((np.flatnonzero(new), [len(sig)]))))
+        apart = lead != key
+        return (sig[new], key[new]), pd.DataFrame({"leader": lead[apart], "set": key[apart]}).drop_duplicates()
 
     for frame in batches:
-        rows = np.concatenate((carried, frame[["sig", "set", "score"]].to_numpy(dtype=np.int64).T), axis=1)
-        out, carried, told = groups(rows, told, False)
-        yield out
-    yield groups(carried, told, True)[0]
+        for bucket, sets, counts, sigs in zip(frame["bucket"], frame["sets"], frame["counts"], frame["sigs"], strict=True):
+            if bucket != now or held > TAKEN:
+                leaders, pairs = settled(leaders, waiting)
+                yield pairs
+                leaders, waiting, held = none if bucket != now else leaders, [none], 0
+                now = bucket
+            keys = np.frombuffer(sets, dtype=np.int64)
+            waiting.append((np.frombuffer(sigs, dtype=np.uint32), np.repeat(keys, np.frombuffer(counts, dtype=np.uint32))))
+            held += len(waiting[-1][0])
+    yield settled(leaders, waiting)[1]
+    del waiting, leaders
+    give_back()
+
+
+def _proposed_leaders(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """For each frequent signature that a task meets, the set with most of them."""
+    best: dict[int, tuple[int, int]] = {}
+    for frame in batches:
+        for key, often, score in zip(frame["set"], frame["often"], frame["score"], strict=True):
+            mine = (int(score), int(key))
+            for sig in often:
+                if best.get(sig, mine) <= mine:
+                    best[sig] = mine
+    yield pd.DataFrame({"sig": list(best), "score": [x[0] for x in best.values()], "set": [x[1] for x in best.values()]}, dtype="int64")
+
+
+def _hot_pairs(leading):
+    def pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        sigs, leaders = leading.value
+        for frame in batches:
+            found = [np.unique(leaders[np.searchsorted(sigs, np.asarray(often, dtype=np.int64))]) for often in frame["often"]]
+            keys = np.repeat(frame["set"].to_numpy(dtype=np.int64), [len(x) for x in found])
+            lead = np.concatenate(found) if found else np.empty(0, dtype=np.int64)
+            yield pd.DataFrame({"leader": lead, "set": keys})
+
+    return pairs
+
+
+def signature_pairs(rows: DataFrame) -> DataFrame:
+    """(leader, set) for all sets that share a signature with another."""
+    packed = rows.filter("bucket is not null").select("bucket", "sets", "counts", "sigs")
+    rare = packed.repartition("bucket").sortWithinPartitions("bucket").mapInPandas(_bucket_pairs, "leader long, set long")
+    often = rows.filter("often is not null").select("set", "often", "score")
+    # As many rows as there are frequent signatures, which the sample bounds.
+    best = often.mapInPandas(_proposed_leaders, "sig long, score long, set long").groupBy("sig").agg(F.max(F.struct("score", "set")).alias("best"))
+    found = best.select("sig", F.col("best.set").alias("leader")).toPandas().sort_values("sig")
+    leading = rows.sparkSession.sparkContext.broadcast((found["sig"].to_numpy(dtype=np.int64), found["leader"].to_numpy(dtype=np.int64)))
+    return rare.union(often.mapInPandas(_hot_pairs(leading), "leader long, set long")).filter("set <> leader")
 
 
 def _similar_pairs(items: list[np.ndarray], apart: np.ndarray | None = None) -> list[tuple[int, int]]:
@@ -411,20 +494,15 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     """Per document: doc_id, n_shingles, and component_id, the smallest doc_id that links reach, itself included."""
     texts = in_batches(docs.select("doc_id", "text"))
     as_text = texts.select(F.col("doc_id").cast("string").alias("doc_id"), "text")  # pandas would round large ids beside nulls
-    frequent, hot = frequent_of(in_batches(texts))
-    made = as_text.mapInPandas(_documents(frequent, hot), "doc_id string, set long, n long, parity binary, rare array<long>, often array<long>, score int")
-    rows = keep_table(made.withColumn("doc_id", F.col("doc_id").cast("long")))
+    frequent, hot, buckets = frequent_of(in_batches(texts))
+    made = as_text.mapInPandas(_documents(frequent, hot, buckets), _ROWS)
+    whole = keep_table(made.withColumn("doc_id", F.col("doc_id").cast("long")))
+    rows = whole.filter("bucket is null")
     of_docs = rows.select("doc_id", "set", "n")
     sets = of_docs.filter("set is not null and doc_id is not null").groupBy("set").agg(F.min("doc_id").alias("doc_id"))
     parities = rows.filter("set is not null and doc_id is not null").select("set", "n", "parity").dropDuplicates(["set"])
-    signed = rows.select(F.explode("rare").alias("sig"), "set", F.lit(-1).alias("score")).union(rows.select(F.explode("often").alias("sig"), "set", "score"))
-    dealt = signed.repartition("sig", F.when(F.col("score") >= 0, F.pmod("set", F.lit(SALTS))).otherwise(0))
-    shared = keep_table(dealt.sortWithinPartitions("sig", "set").mapInPandas(_shared_groups, "sig long, set long, leader long, score int"))
-    hot = shared.filter("score >= 0").select("sig", "set", "score")
-    leaders = keep_table(hot.groupBy("sig").agg(F.max(F.struct("score", "set")).alias("best")).select("sig", F.col("best.set").alias("leader")))
-    groups = shared.filter("score < 0").select("sig", "set", "leader").union(hot.join(leaders, "sig").select("sig", "set", "leader"))
     # Everything that shares a signature shares its leader: clusters of leaders hold all pairs that may be similar.
-    pairs = keep_table(groups.filter("set <> leader").select("leader", "set").distinct())
+    pairs = keep_table(signature_pairs(whole).distinct())
     sizes = keep_table(pairs.groupBy("leader").agg(F.ceil((F.count(F.lit(1)) + 1) / UNIT).cast("int").alias("blocks")))
     placed = pairs.join(sizes, "leader").select("leader", "set", "blocks", F.pmod(F.xxhash64("set"), "blocks").cast("int").alias("block"))
     leading = sizes.select("leader", F.col("leader").alias("set"), "blocks", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
