@@ -93,6 +93,39 @@ def test_substring_dedup_is_exact(spark, duck, odd, odd_docs):
     assert sorted((tuple(r) for r in Q.op1_substring_dedup(spark, SMALL).collect()), key=str) == brute_repeats(documents(duck))
 
 
+def test_words_are_hashed_alike_in_slices_of_any_size(monkeypatch):
+    from tupleforge.llm import common
+
+    rng = random.Random(3)
+    texts = [None, "", "  ", "One two\tTHREE", "x" * 700, *("".join(rng.choice("ab \n\u00e9") for _ in range(rng.randrange(200))) for _ in range(30))]
+    found = []
+    for size in (1 << 18, 1, 2, 7, 64):
+        monkeypatch.setattr(common, "SLICE", size)
+        words = common.WordBatch(texts, lower=True)
+        found.append((words.hashes.tolist(), words.first.tolist(), words.starts.tolist(), words.ends.tolist()))
+        assert [len(WORD.findall(t or "")) for t in texts] == np.diff(words.first).tolist()
+    assert all(f == found[0] for f in found)
+    by_hash = collections.defaultdict(set)
+    for w, h in zip(words.buffer.decode().lower().split(), found[0][0], strict=True):
+        by_hash[h].add(w)
+    assert all(len(w) == 1 for w in by_hash.values()) and len(by_hash) == len({w for own in by_hash.values() for w in own})
+
+
+def test_very_long_texts_take_bounded_memory():
+    """A text of 20 MB, in many words and in one, takes less than 500 MB to hash and to shingle."""
+    import tracemalloc
+
+    from tupleforge.llm.common import WordBatch
+    from tupleforge.llm.jaccard_join import ShingleSets
+
+    for text in ("some words of a very long text, " * 650_000, "x" * 20_000_000):
+        tracemalloc.start()
+        WordBatch([text])
+        ShingleSets([text])
+        assert tracemalloc.get_traced_memory()[1] < 500e6
+        tracemalloc.stop()
+
+
 def test_repeats_of_every_length_and_offset(spark):
     """Passages around the threshold, in all alignments, with hot ones shared by many documents."""
     rng = random.Random(9)

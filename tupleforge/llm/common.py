@@ -104,26 +104,50 @@ def span_hashes(values: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.
     return mix64((total[ends] - total[starts]) * _powers(_BASE2_INV, n + 1)[starts] + (ends - starts).astype(np.uint64) * _MULT)
 
 
+#: Bytes that words are hashed from at once.
+SLICE = 1 << 18
+
+
 class WordBatch:
-    """The words of several texts, hashed together: `hashes`, byte bounds, and for each text its range of words."""
+    """The words of several texts, hashed together: `hashes`, byte bounds, and for each text its range of words.
+
+    Sums over bytes are kept at the bounds of words only, slice by slice, so a long text takes memory for its words, not for eight times its bytes.
+    """
 
     def __init__(self, texts: list[str | None], lower: bool = False):
         parts = [b"" if t is None else t.encode("utf-8", "surrogatepass") for t in texts]
-        self.buffer = b" ".join(parts) + b" "
-        data = np.frombuffer(self.buffer, dtype=np.uint8)
-        if lower:
-            data = _LOWER[data]
-        space = _IS_SPACE[data]
-        edge = np.flatnonzero(np.diff(np.concatenate(([True], space)).view(np.int8)))
-        self.starts, self.ends = edge[0::2], edge[1::2]
         lengths = np.fromiter((len(p) + 1 for p in parts), dtype=np.int64, count=len(parts))
-        bounds = np.concatenate(([0], np.cumsum(lengths)))
-        self.first = np.searchsorted(self.starts, bounds)  # of each text; one more at the end
-        n = len(data)
-        total = np.zeros(n + 1, dtype=np.uint64)
-        np.cumsum(_BYTE_CODE[data] * _powers(_BASE, n)[:n], out=total[1:])
-        raw = (total[self.ends] - total[self.starts]) * _powers(_BASE_INV, n)[self.starts]
-        self.hashes = mix64(raw + (self.ends - self.starts).astype(np.uint64) * _MULT)
+        self.buffer = b" ".join(parts) + b" "
+        del parts
+        starts, ends, raw = [], [], []
+        open_at = open_sum = open_back = carry = np.uint64(0)
+        was_space = True
+        with np.errstate(over="ignore"):
+            for lo in range(0, len(self.buffer), SLICE):
+                data = np.frombuffer(self.buffer, dtype=np.uint8, count=min(SLICE, len(self.buffer) - lo), offset=lo)
+                data = _LOWER[data] if lower else data
+                space = _IS_SPACE[data]
+                edge = np.flatnonzero(np.diff(np.concatenate(([was_space], space)).view(np.int8)))
+                begins, finishes = (edge[0::2], edge[1::2]) if was_space else (edge[1::2], edge[0::2])
+                shift, unshift = np.uint64(pow(_BASE, lo, 1 << 64)), np.uint64(pow(_BASE_INV, lo, 1 << 64))
+                total = np.empty(len(data) + 1, dtype=np.uint64)
+                total[0] = 0
+                np.cumsum(_BYTE_CODE[data] * _powers(_BASE, len(data))[: len(data)], out=total[1:])
+                total = total * shift + carry
+                # A word that the slice before left open comes first among those that end here.
+                at, sums, back = begins + lo, total[begins], _powers(_BASE_INV, len(data))[begins] * unshift
+                if not was_space:
+                    at, sums, back = np.concatenate(([np.int64(open_at)], at)), np.concatenate(([open_sum], sums)), np.concatenate(([open_back], back))
+                done = len(finishes)
+                starts.append(at[:done])
+                ends.append(finishes + lo)
+                raw.append((total[finishes] - sums[:done]) * back[:done])
+                carry, was_space = total[-1], bool(space[-1])
+                if not was_space:
+                    open_at, open_sum, open_back = at[-1], sums[-1], back[-1]
+        self.starts, self.ends = np.concatenate(starts), np.concatenate(ends)
+        self.first = np.searchsorted(self.starts, np.concatenate(([0], np.cumsum(lengths))))  # of each text; one more at the end
+        self.hashes = mix64(np.concatenate(raw) + (self.ends - self.starts).astype(np.uint64) * _MULT)
 
 
 #: Rows of a batch that goes to Python, and characters that the kernels work on at once (a longer text stands alone).
