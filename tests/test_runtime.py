@@ -125,6 +125,87 @@ def test_late_rows_are_dropped_and_upserts_add_once(spark, tmp_path):
     assert spark.read.parquet(f"file://{tmp_path}/graph").count() == 4
 
 
+def test_changes_are_told_across_batches(spark, tmp_path):
+    """The state of a key outlives a batch: only what differs from the last object of all batches before comes out."""
+    rows = [[(1, "a", 0), (1, "a", 1), (2, "x", 2)], [(1, "a", 3), (1, "b", 4)], [(1, "b", 5), (2, "x", 6), (1, "a", 7)]]
+    for i, own in enumerate(rows):
+        df = spark.createDataFrame(own, "user_id long, event_type string, at long").select("user_id", "event_type", F.timestamp_seconds("at").alias("ts"))
+        df.coalesce(1).write.parquet(f"file://{tmp_path}/in/{i}")
+    schema = spark.read.parquet(f"file://{tmp_path}/in/0").schema
+    found = []
+    for i in range(3):
+        stream = G.generate(G.read_stream(spark, f"file://{tmp_path}/in/[0-{i}]", schema), W.F14, ("ts",))
+        found = [(r.s[-2], r.o, r.before) for r in G.run_to_table(G.changes(stream, "ts").select("s", "o", "before"), f"file://{tmp_path}/run{i}").orderBy("s").collect()]
+    assert sorted(found, key=str) == sorted([("1", '"a"', None), ("1", '"b"', '"a"'), ("1", '"a"', '"b"'), ("2", '"x"', None)], key=str)
+
+
+def test_streams_join_tables_only(spark, tmp_path):
+    import pytest
+
+    from tupleforge.plans.mapping import RefObject, TriplesMap
+    from tupleforge.sources.logical import LogicalSource
+
+    events = LogicalSource("events")
+    path = f"file://{tmp_path}/events"
+    spark.read.parquet(f"{SMALL}/events.parquet").write.parquet(path)
+    stream = G.read_stream(spark, path, spark.read.parquet(path).schema)
+    other = TriplesMap("other", LogicalSource("events", iterator=None, multi=frozenset({"x"})), W.iri("other/{value}"))
+    twice = W.doc(TriplesMap("event", events, W.iri("event/{event_id}"), (W.po("like", RefObject("other", (("user_id", "event_id"),))),)), other)
+    with pytest.raises(ValueError):
+        G.generate_document(twice, {events: stream, other.source: stream}, spark, SMALL)
+
+
+def test_places_and_last_values_do_not_depend_on_skew(spark):
+    from tupleforge.operators import ranking
+
+    rng = random.Random(6)
+    rows = [("hot" if rng.random() < 0.5 else f"k{rng.randrange(5)}", rng.randrange(40), i) for i in range(400)]
+    df = spark.createDataFrame(rows, "k string, x int, i int").repartition(5)
+    placed = sorted((r.k, r.x, r.i, r.place) for r in ranking.global_rank(df, ["k", "x", "i"]).collect())
+    assert [p[3] for p in placed] == list(range(1, 401))
+    ids = {(r.k, r.x): r.id for r in ranking.dense_ids(df, "k", "x").collect()}
+    for k in {r[0] for r in rows}:
+        order = sorted({x for key, x, _ in rows if key == k})
+        assert [ids[k, x] for x in order] == list(range(1, len(order) + 1))
+    at = lambda name: F.timestamp_seconds(F.col("x").cast("long") * 1_000_000).alias(name)
+    left = df.filter("i % 3 = 0").select("k", at("t"), "i")
+    right = df.filter("i % 3 = 1").select("k", at("t"), F.col("i").cast("long").alias("v"))
+    got = {r.i: r.v for r in ranking.asof_join(left, right, "k", "t", "v").collect()}
+    for k, x, i in rows:
+        if i % 3 == 0:
+            before = [(xx, v) for kk, xx, v in rows if v % 3 == 1 and kk == k and xx <= x]
+            assert got.get(i) == (max(before)[1] if before else None)
+
+
+def test_iterators_are_read_step_by_step():
+    from tupleforge.sources.logical import steps_of
+
+    assert steps_of("$") == [] and steps_of("$[*]") == ["*"] and steps_of("$.a.b[*].c") == ["a", "b", "*", "c"] and steps_of("$['a b'][*]") == ["a b", "*"]
+    assert steps_of("$.items[*]") == ["items", "*"] and steps_of("embedding") == ["embedding"] and steps_of("/rs/r") == ["rs", "r"] and steps_of("//r") == ["r"]
+
+
+def test_records_inside_of_records(spark, tmp_path):
+    from tupleforge.sources.logical import LogicalSource, load
+
+    (tmp_path / "d.json").write_text('{"a": {"n": 7, "b": [{"c": {"v": 1.50, "w": [1, 2]}}, {"c": {"v": 2, "w": []}}, {"c": null}]}, "k": "x"}')
+    many = (("multiLine", "true"),)
+    rows = lambda iterator, *names: [tuple(r[n] for n in names) for r in load(spark, LogicalSource(f"{tmp_path}/d.json", "json", iterator, options=many), "").collect()]
+    assert rows(None, "k", "a.n") == [("x", "7")]
+    assert rows("$.a.b[*].c", "k", "v", "pos") == [("x", "1.50", 0), ("x", "2", 1), ("x", None, 2)]
+    assert rows("$.a.b[*].c.w[*]", "item") == [("1",), ("2",)]
+    (tmp_path / "d.xml").write_text('<l><r id="1"><n lang="en">one</n></r><r id="2"><n lang="de">zwei</n><m><x>3</x></m></r></l>')
+    found = load(spark, LogicalSource(f"{tmp_path}/d.xml", "xml", "/l/r"), "").collect()
+    assert [(r["@id"], r["n"], r["n/@lang"], r["m/x"]) for r in found] == [("1", "one", "en", None), ("2", "zwei", "de", "3")]
+
+
+def test_tables_in_a_ram_drive(spark, tmp_path):
+    import shutil
+
+    copy = metrics.in_memory_copy(SMALL, str(tmp_path))
+    assert metrics.result_difference(run(W.SMALL_STAR, spark, SMALL), run(W.SMALL_STAR, spark, copy)) == 0
+    shutil.rmtree(copy)
+
+
 def test_command_line(spark, tmp_path, capsys):
     (tmp_path / "m.ttl").write_text(W.TURTLE)
     (tmp_path / "turns.csv").write_text("conv_id,turn,prev_turn\n1,0,\n1,1,0\n1,2,1\n")
