@@ -161,6 +161,37 @@ def sparql_text_roundtrip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run(sparqltext.parse_workload(sparqltext.render_workload(to_workload(W.SMALL_STAR))), spark, sf_dir)
 
 
+_TEXT = """
+PREFIX x: <http://ex.org/x#>
+CONSTRUCT { ?s <http://ex.org/v#placed> ?o . ?s <http://ex.org/v#note> ?n }
+WHERE {
+  { SELECT ?j ?s {
+      SERVICE x:source { [ x:location "customer" ; x:kind "table" ; x:output ?c ] }
+      BIND(x:get(?c, "c_custkey") AS ?j) FILTER(BOUND(?j))
+      BIND(IRI(CONCAT("http://ex.org/customer/", ENCODE_FOR_URI(x:get(?c, "c_custkey")))) AS ?s) } }
+  OPTIONAL
+  { SELECT ?j ?p {
+      SERVICE x:source { [ x:location "orders" ; x:kind "table" ; x:output ?r ] }
+      FILTER((x:get(?r, "o_orderstatus") = "P"))
+      BIND(x:get(?r, "o_custkey") AS ?j) FILTER(BOUND(?j))
+      BIND(IRI(CONCAT("http://ex.org/order/", ENCODE_FOR_URI(x:get(?r, "o_orderkey")))) AS ?p) } }
+  BIND(COALESCE(?p, <http://ex.org/none>) AS ?o)
+  BIND(IF(BOUND(?p), "some"@en, "none"@en) AS ?n)
+}
+"""
+_BUYER = "customer LEFT JOIN (SELECT * FROM orders WHERE o_orderstatus = 'P') ON c_custkey = o_custkey"
+
+
+@query(O.rows([(_BUYER, O.iri("customer/", O.num("c_custkey")), O.v("placed"), f"coalesce({O.iri('order/', O.num('o_orderkey'))}, '<{EX}none>')"), (_BUYER, O.iri("customer/", O.num("c_custkey")), O.v("note"), "CASE WHEN o_orderkey IS NULL THEN '\"none\"@en' ELSE '\"some\"@en' END")]))
+def sparql_text_joins(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A query written as text, with an optional part, read, written again, read again, and run."""
+    once = sparqltext.parse_workload(_TEXT)
+    again = sparqltext.parse_workload(sparqltext.render_workload(once))
+    if again != once:
+        raise ValueError("the text form changes the plan")
+    return run(again, spark, sf_dir)
+
+
 # --- sources
 
 @query(O.tuples("F1"))
@@ -464,6 +495,36 @@ def op_lateral_general(spark: SparkSession, sf_dir: str) -> DataFrame:
     return compile_op(A.LateralQuery(left, right, ("k",)), Context(spark, sf_dir))
 
 
+_NATIONS = A.Project(A.Extend(A.Extend(A.Source(W.NATION, "x"), "k", Ref("x", "n_nationkey")), "a", Ref("x", "n_name")), ("k", "a"))
+
+
+def _people(source: LogicalSource, r: str, key: str, name: str, more: str) -> A.Op:
+    """A side that reads data and the left's ?k and ?a: who is of nation ?k and has more than so much, with a text that names the nation."""
+    op = A.Extend(A.Extend(A.Extend(A.Source(source, r), "of", Ref(r, key)), "b", Ref(r, name)), "m", Ref(r, f"{name[0]}_acctbal"))
+    rich = A.Filter(op, Call("&&", (Call("=", (Var("k"), Var("of"))), Call(">", (Var("m"), Const(more))))))
+    return A.Project(A.Extend(rich, "t", Call("concat", (Var("b"), Const(" of "), Var("a")))), ("b", "t"))
+
+
+_RICH = "SELECT n_name AS a, {n} AS b, {n} || ' of ' || n_name AS t FROM nation {how} JOIN {table} ON {k} = n_nationkey AND {p}_acctbal > {m}"
+
+
+@query(_RICH.format(n="c_name", how="", table="customer", k="c_nationkey", p="c", m=5000))
+def op_lateral_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conditions and definitions on the right that read the left: they become the condition of a join, and definitions above it."""
+    return compile_op(A.LateralQuery(_NATIONS, _people(W.CUSTOMER, "c", "c_nationkey", "c_name", "5000")), Context(spark, sf_dir)).select("a", "b", "t")
+
+
+@query(_RICH.format(n="s_name", how="LEFT", table="supplier", k="s_nationkey", p="s", m=8000))
+def op_lateral_optional(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return compile_op(A.LateralQuery(_NATIONS, _people(W.SUPPLIER, "s", "s_nationkey", "s_name", "8000"), (), "left"), Context(spark, sf_dir)).select("a", "b", "t")
+
+
+@query(" UNION ALL ".join(_RICH.format(n=f"{p}_name", how="", table=t, k=f"{p}_nationkey", p=p, m=7000) for t, p in (("customer", "c"), ("supplier", "s"))))
+def op_lateral_union(spark: SparkSession, sf_dir: str) -> DataFrame:
+    sides = A.Union((_people(W.CUSTOMER, "c", "c_nationkey", "c_name", "7000"), _people(W.SUPPLIER, "s", "s_nationkey", "s_name", "7000")))
+    return compile_op(A.LateralQuery(_NATIONS, sides), Context(spark, sf_dir)).select("a", "b", "t")
+
+
 mapped("op_instantiate", W.doc(only(W.F23.maps[0], 0)), O.rows([_STATUS]))
 
 
