@@ -699,28 +699,41 @@ def test_similar_sets_share_a_chosen_signature():
 
 
 @pytest.mark.parametrize("taken", [1, 50, 10**6])
-def test_packed_signatures_are_read_as_they_come(monkeypatch, taken):
+@pytest.mark.parametrize("tagged", [False, True])
+def test_packed_signatures_are_read_as_they_come(monkeypatch, taken, tagged):
     """Buckets packed and read in pieces of any size tie together what has a signature in common."""
     from tupleforge.llm import jaccard_join as J
 
     monkeypatch.setattr(J, "TAKEN", taken)
     rng = np.random.default_rng(5)
     values, keys = rng.integers(0, 2**64 - 1, 300, dtype=np.uint64)[rng.integers(0, 300, 900)], rng.integers(1, 40, 900).astype(np.int64)
-    packed = pd_concat([J._packed(values[i : i + 130], keys[i : i + 130], 7) for i in range(0, 900, 130)]).sort_values("bucket", kind="stable", ignore_index=True)
+    # A third of the sets are known by tags, most of them by the same; a tag's cluster holds all sets that have it.
+    tags_of = np.zeros((40, J.TAGS), dtype=np.int32)
+    for k in range(1, 40):
+        if k % 3 == 0 or tagged:
+            own = [t for t in (1, 2, 3, 4, 5) if rng.random() < 0.7][: J.TAGS]
+            tags_of[k, : len(own)] = own
+    leaders = np.array([1001, 1002, 1003, 1004, 1005])
+    packed = pd_concat([J._packed(values[i : i + 130], keys[i : i + 130], tags_of[keys[i : i + 130]], 7) for i in range(0, 900, 130)]).sort_values("bucket", kind="stable", ignore_index=True)
     assert packed["bucket"].nunique() == 7
+    together = collections.defaultdict(set)
+    for v, k in zip(values, keys, strict=True):
+        together[v].add(int(k))
+
+    class Leading:
+        value = None, None, leaders
+
     for cut in (1, 3, 100):
-        got = pd_concat(list(J._bucket_pairs(iter([packed.iloc[i : i + cut] for i in range(0, len(packed), cut)]))))
-        together = collections.defaultdict(set)
-        for v, k in zip(values, keys, strict=True):
-            together[v].add(int(k))
-        led = collections.defaultdict(set)
+        got = pd_concat(list(J._bucket_pairs(Leading)(iter([packed.iloc[i : i + cut] for i in range(0, len(packed), cut)]))))
+        clusters = collections.defaultdict(set)
         for leader, key in zip(got["leader"], got["set"], strict=True):
-            led[int(key)].add(int(leader))
+            clusters[int(leader)] |= {int(leader), int(key)}
+        for k in range(1, 40):
+            for t in tags_of[k]:
+                if t:
+                    clusters[1000 + int(t)].add(k)
         for members in together.values():
-            # Some member leads all others.
-            assert len(members) == 1 or any(all(m == x or m in led[x] for x in members) for m in members)
-
-
+            assert len(members) == 1 or any(members <= c for c in clusters.values())
 # --- 8: exact dedup
 
 def brute_copies(docs):

@@ -19,7 +19,9 @@ cluster of several units, the sets that aren't yet in its main component then me
 large groups of near copies, joined by then, cost nothing more, and no pair across components stays untried.
 
 Signatures travel packed, in buckets of about BUCKET of them, which a task reads one after the other, and of a signature it keeps only the
-leader; frequent ones don't travel at all: tasks propose leaders for them, and sets look theirs up. So no group is ever gathered.
+leader; frequent ones don't travel at all: tasks propose leaders for them, and sets look theirs up. So no group is ever gathered. Where sets
+that share a rare signature mostly share a frequent one as well, as near copies do, the others join that one's cluster, which holds all of
+them then; so a large group of near copies stays one cluster.
 
 Defined results: words are lower-cased in A-Z only; a null or blank text has no shingles and links with nothing; fewer
 than five words make one shingle; equal sets are one set, represented by its smallest doc_id; rows that repeat a doc_id
@@ -50,6 +52,8 @@ SUBSETS = tuple(combinations(range(PARTS), PARTS - ERRORS))
 SAMPLE, SAMPLE_CHARS, FREQUENT = 4_096, 200_000, 0.005
 #: Sets whose signatures a task remembers to have made, at most; making them again does no harm.
 REMEMBERED = 200_000
+#: Frequent signatures that a set is known by where it shares rare ones, at most.
+TAGS = 4
 #: Signatures of a bucket, about; those that a task packs at once; and those that it takes together before it puts down what is settled.
 BUCKET, PACKED, TAKEN = 1_000_000, 1_000_000, 4_000_000
 #: Sets of a unit within which all pairs are tried.
@@ -183,40 +187,49 @@ def _listed_signatures(frequent):
 
 
 def frequent_of(docs: DataFrame, most: int = SAMPLE, share: float = FREQUENT):
-    """Broadcast sorted arrays of the shingles, and of the signatures, that stand in `share` of a sample of documents, of which there can't
-    be more than the sample has divided by the share; and how many buckets hold all signatures."""
+    """Broadcast sorted arrays of the shingles, and of the signatures (with their places by frequency, from 1), that stand in `share` of a
+    sample of documents, of which there can't be more than the sample has divided by the share; and how many buckets hold all signatures."""
     context = docs.sparkSession.sparkContext
     n = docs.count()
     some = docs.filter(F.coalesce(F.length("text"), F.lit(0)) <= SAMPLE_CHARS).filter(F.pmod(F.xxhash64("doc_id", "text"), F.lit(max(1, -(-n // most)))) == 0)
     sample = keep_table(some.select("text"))
     least = max(8, int(share * min(n, most)))
 
-    def listed(function) -> np.ndarray:
-        counted = sample.mapInPandas(function, "x long").groupBy("x").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least)
-        return np.sort(counted.select("x").toPandas()["x"].to_numpy(dtype=np.int64).view(np.uint64))
+    def listed(function) -> tuple[np.ndarray, np.ndarray]:
+        counted = sample.mapInPandas(function, "x long").groupBy("x").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= least).toPandas()
+        found, counts = counted["x"].to_numpy(dtype=np.int64).view(np.uint64), counted["n"].to_numpy(dtype=np.int64)
+        order = np.argsort(found)
+        place = np.empty(len(found), dtype=np.int32)
+        place[np.lexsort((found[order], -counts[order]))] = np.arange(1, len(found) + 1)
+        return found[order], place
 
-    shingles = context.broadcast(listed(_listed_shingles))
+    shingles = context.broadcast(listed(_listed_shingles)[0])
     signatures = context.broadcast(listed(_listed_signatures(shingles)))
     chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
     return shingles, signatures, max(1, -(-chars // (10 * BUCKET)))
 
 
-_ROWS = "doc_id string, set long, n long, parity binary, often array<long>, score int, bucket int, sets binary, counts binary, sigs binary"
+_ROWS = "doc_id string, set long, n long, parity binary, often array<long>, score int, bucket int, sets binary, tags binary, counts binary, sigs binary"
 
 
-def _packed(values: np.ndarray, keys: np.ndarray, buckets: int) -> pd.DataFrame:
-    """Signatures dealt into buckets, in each by set: the sets, how many signatures each has there, and 32 bits of every signature."""
+def _packed(values: np.ndarray, keys: np.ndarray, tags: np.ndarray, buckets: int) -> pd.DataFrame:
+    """Signatures dealt into buckets, in each by set: the sets, their tags if any has one, how many signatures each has there, and 32 bits of
+    every signature."""
     bucket = ((values >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
     order = np.argsort(bucket, kind="stable")
     bucket, low, key = bucket[order], values[order].astype(np.uint32), keys[order]
     new = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (key[1:] != key[:-1])))
     heads = np.flatnonzero(new)
+    known = tags[order[heads]]
     counts = np.diff(np.concatenate((heads, [len(key)]))).astype(np.uint32)
     edges = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1]))) if len(bucket) else np.empty(0, dtype=np.int64)
     ends = np.concatenate((edges[1:], [len(bucket)])).astype(np.int64)
     first, last = np.searchsorted(heads, edges), np.searchsorted(heads, ends)
-    rows = [(int(bucket[lo]), key[heads[i:j]].tobytes(), counts[i:j].tobytes(), low[lo:hi].tobytes()) for lo, hi, i, j in zip(edges, ends, first, last, strict=True)]
-    return pd.DataFrame(rows, columns=["bucket", "sets", "counts", "sigs"])
+    rows = [
+        (int(bucket[lo]), key[heads[i:j]].tobytes(), known[i:j].tobytes() if known[i:j].any() else b"", counts[i:j].tobytes(), low[lo:hi].tobytes())
+        for lo, hi, i, j in zip(edges, ends, first, last, strict=True)
+    ]
+    return pd.DataFrame(rows, columns=["bucket", "sets", "tags", "counts", "sigs"])
 
 
 def _documents(frequent, hot, buckets: int):
@@ -225,10 +238,10 @@ def _documents(frequent, hot, buckets: int):
 
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen: set[int] = set()
-        values, keys, held = [], [], 0
+        values, keys, known_by, held = [], [], [], 0
 
         def flush() -> pd.DataFrame:
-            packed = _packed(np.concatenate(values), np.concatenate(keys), buckets)
+            packed = _packed(np.concatenate(values), np.concatenate(keys), np.concatenate(known_by), buckets)
             return packed.assign(doc_id=None, set=None, n=None, parity=None, often=None, score=None)[_ROW_NAMES]
 
         for part in text_batches(batches):
@@ -249,24 +262,32 @@ def _documents(frequent, hot, buckets: int):
             value, owner = signatures.values[mine], signatures.owner[mine]
             order = np.argsort(owner, kind="stable")
             value, owner = value[order], owner[order]
-            warm = np.isin(value, hot.value)
+            often_all, places = hot.value
+            warm = np.isin(value, often_all)
             scores = np.bincount(owner[warm], minlength=len(sets.filled))
+            # Of each set's frequent signatures the most frequent ones are its tags.
+            place = places[np.searchsorted(often_all, value[warm])] if warm.any() else np.empty(0, dtype=np.int32)
+            by_place = np.lexsort((place, owner[warm]))
+            nth = np.arange(len(place)) - np.repeat(np.cumsum(scores) - scores, scores)
+            tags = np.zeros((len(sets.filled), TAGS), dtype=np.int32)
+            tags[owner[warm][by_place][nth < TAGS], nth[nth < TAGS]] = place[by_place][nth < TAGS]
             bounds = np.searchsorted(owner[warm], np.arange(len(sets.filled) + 1))
             listed = value[warm].view(np.int64)
             for i in np.flatnonzero(scores):
                 often[sets.filled[i]] = listed[bounds[i] : bounds[i + 1]]
             score = np.zeros(len(part), dtype=np.int32)
             score[sets.filled] = scores
-            yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": own, "n": sets.sizes, "parity": parities, "often": often, "score": score, "bucket": None, "sets": None, "counts": None, "sigs": None})
+            yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": own, "n": sets.sizes, "parity": parities, "often": often, "score": score, "bucket": None, "sets": None, "tags": None, "counts": None, "sigs": None})
             values.append(value[~warm])
             keys.append(sets.keys[owner[~warm]])
+            known_by.append(tags[owner[~warm]])
             held += len(values[-1])
             if held > PACKED:
                 yield flush()
-                values, keys, held = [], [], 0
+                values, keys, known_by, held = [], [], [], 0
         if held:
             yield flush()
-        del values, keys, seen
+        del values, keys, known_by, seen
         give_back()
 
     return rows
@@ -275,38 +296,77 @@ def _documents(frequent, hot, buckets: int):
 _ROW_NAMES = [c.strip().split(" ")[0] for c in _ROWS.split(",")]
 
 
-def _bucket_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """From packed rows sorted by bucket: (leader, set) for every signature that several sets have, once for each bucket and TAKEN signatures.
+class Rows:
+    """Signatures in a bucket: `sig`, its set's `key` and `tags`; and for those whose group met before, where the group went: `to` is its
+    leader (0), a tag, or undecided (-1)."""
 
-    What is settled is put down: of the signatures so far only one set each is kept, as their leader.
-    """
-    none = np.empty(0, dtype=np.uint32), np.empty(0, dtype=np.int64)
-    now, waiting, held, leaders = None, [none], 0, none
-
-    def settled(leaders, waiting):
-        sig = np.concatenate((leaders[0], *(w[0] for w in waiting)))
-        key = np.concatenate((leaders[1], *(w[1] for w in waiting)))
-        # Leaders stand first, and a stable order keeps them there.
-        order = np.argsort(sig, kind="stable")
-        sig, key = sig[order], key[order]
-        new = np.concatenate(([True], sig[1:] != sig[:-1])) if len(sig) else np.empty(0, dtype=bool)
-        lead = np.repeat(key[new], np.diff(np.concatenate((np.flatnonzero(new), [len(sig)]))))
-        apart = lead != key
-        return (sig[new], key[new]), pd.DataFrame({"leader": lead[apart], "set": key[apart]}).drop_duplicates()
+    def __init__(self, sig: np.ndarray, key: np.ndarray, tags: np.ndarray, to: np.ndarray):
+        self.sig, self.key, self.tags, self.to = sig, key, tags, to
 
-    for frame in batches:
-        for bucket, sets, counts, sigs in zip(frame["bucket"], frame["sets"], frame["counts"], frame["sigs"], strict=True):
-            if bucket != now or held > TAKEN:
-                leaders, pairs = settled(leaders, waiting)
-                yield pairs
-                leaders, waiting, held = none if bucket != now else leaders, [none], 0
-                now = bucket
-            keys = np.frombuffer(sets, dtype=np.int64)
-            waiting.append((np.frombuffer(sigs, dtype=np.uint32), np.repeat(keys, np.frombuffer(counts, dtype=np.uint32))))
-            held += len(waiting[-1][0])
-    yield settled(leaders, waiting)[1]
-    del waiting, leaders
-    give_back()
+    @staticmethod
+    def unpacked(sets: bytes, tags: bytes, counts: bytes, sigs: bytes) -> Rows:
+        key, n = np.frombuffer(sets, dtype=np.int64), np.frombuffer(counts, dtype=np.uint32)
+        known = np.frombuffer(tags, dtype=np.int32).reshape(-1, TAGS) if tags else np.zeros((len(key), TAGS), dtype=np.int32)
+        sig = np.frombuffer(sigs, dtype=np.uint32)
+        return Rows(sig, np.repeat(key, n), np.repeat(known, n, axis=0), np.full(len(sig), -1, dtype=np.int32))
+
+    @staticmethod
+    def joined(parts: list[Rows]) -> Rows:
+        return Rows(*(np.concatenate([getattr(p, name) for p in parts]) for name in ("sig", "key", "tags", "to")))
+
+    def __getitem__(self, which: np.ndarray) -> Rows:
+        return Rows(self.sig[which], self.key[which], self.tags[which], self.to[which])
+
+
+def _settled(rows: Rows, leading: np.ndarray) -> tuple[Rows, pd.DataFrame]:
+    """Where the rows' groups go, and (leader, set) for sets that are to follow; of each group one row is left. Rows of groups that met before
+    stand first."""
+    rows = rows[np.argsort(rows.sig, kind="stable")]  # a stable order keeps them first
+    new = np.concatenate(([True], rows.sig[1:] != rows.sig[:-1])) if len(rows.sig) else np.empty(0, dtype=bool)
+    heads = np.flatnonzero(new)
+    size = np.diff(np.concatenate((heads, [len(new)])))
+    group = np.cumsum(new) - 1
+    to = rows.to[heads]
+    # Of a group that meets now, the tag that most of its sets have, if several have one; else its first set leads it.
+    several = (size > 1) & (to < 0)
+    to[several] = 0
+    at, nth = np.nonzero(rows.tags * several[group][:, None]) if len(group) else (np.empty(0, dtype=np.int64),) * 2
+    if len(at):
+        pair = np.unique(np.stack((group[at], rows.tags[at, nth], rows.key[at])), axis=1)[:2]
+        pair, counts = np.unique(pair, axis=1, return_counts=True)
+        order = np.lexsort((counts, pair[0]))
+        best = order[np.concatenate((pair[0][order][1:] != pair[0][order][:-1], [True]))]
+        best = best[counts[best] > 1]
+        to[pair[0][best]] = pair[1][best]
+    goes, lead = to[group], np.repeat(rows.key[heads], size)
+    follows = (goes == 0) & (lead != rows.key)
+    joins = (goes > 0) & ~(rows.tags == goes[:, None]).any(1)
+    pairs = pd.DataFrame({"leader": np.concatenate((lead[follows], leading[goes[joins] - 1])), "set": np.concatenate((rows.key[follows], rows.key[joins]))})
+    left = rows[heads]
+    left.to = to
+    return left, pairs.drop_duplicates()
+
+
+def _bucket_pairs(leading):
+    def pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        """From packed rows sorted by bucket: (leader, set) for every signature that several sets have. What is settled is put down, once for
+        each bucket and TAKEN signatures; of the signatures so far only one row each is kept."""
+        leaders = leading.value[2]
+        now, waiting, held = None, [Rows.unpacked(b"", b"", b"", b"")], 0
+        for frame in batches:
+            for bucket, *packed in zip(frame["bucket"], frame["sets"], frame["tags"], frame["counts"], frame["sigs"], strict=True):
+                if bucket != now or held > TAKEN:
+                    left, found = _settled(Rows.joined(waiting), leaders)
+                    yield found
+                    waiting, held = [left] if bucket == now else waiting[:0] + [Rows.unpacked(b"", b"", b"", b"")], 0
+                    now = bucket
+                waiting.append(Rows.unpacked(*packed))
+                held += len(waiting[-1].sig)
+        yield _settled(Rows.joined(waiting), leaders)[1]
+        del waiting
+        give_back()
+
+    return pairs
 
 
 def _proposed_leaders(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -323,7 +383,7 @@ def _proposed_leaders(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]
 
 def _hot_pairs(leading):
     def pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        sigs, leaders = leading.value
+        sigs, leaders, _ = leading.value
         for frame in batches:
             found = [np.unique(leaders[np.searchsorted(sigs, np.asarray(often, dtype=np.int64))]) for often in frame["often"]]
             keys = np.repeat(frame["set"].to_numpy(dtype=np.int64), [len(x) for x in found])
@@ -333,15 +393,19 @@ def _hot_pairs(leading):
     return pairs
 
 
-def signature_pairs(rows: DataFrame) -> DataFrame:
+def signature_pairs(rows: DataFrame, hot) -> DataFrame:
     """(leader, set) for all sets that share a signature with another."""
-    packed = rows.filter("bucket is not null").select("bucket", "sets", "counts", "sigs")
-    rare = packed.repartition("bucket").sortWithinPartitions("bucket").mapInPandas(_bucket_pairs, "leader long, set long")
     often = rows.filter("often is not null").select("set", "often", "score")
     # As many rows as there are frequent signatures, which the sample bounds.
     best = often.mapInPandas(_proposed_leaders, "sig long, score long, set long").groupBy("sig").agg(F.max(F.struct("score", "set")).alias("best"))
     found = best.select("sig", F.col("best.set").alias("leader")).toPandas().sort_values("sig")
-    leading = rows.sparkSession.sparkContext.broadcast((found["sig"].to_numpy(dtype=np.int64), found["leader"].to_numpy(dtype=np.int64)))
+    sigs, leaders = found["sig"].to_numpy(dtype=np.int64), found["leader"].to_numpy(dtype=np.int64)
+    values, places = hot.value
+    by_place = np.zeros(len(values), dtype=np.int64)
+    by_place[places[np.searchsorted(values, sigs.view(np.uint64))] - 1] = leaders
+    leading = rows.sparkSession.sparkContext.broadcast((sigs, leaders, by_place))
+    packed = rows.filter("bucket is not null").select("bucket", "sets", "tags", "counts", "sigs")
+    rare = packed.repartition("bucket").sortWithinPartitions("bucket").mapInPandas(_bucket_pairs(leading), "leader long, set long")
     return rare.union(often.mapInPandas(_hot_pairs(leading), "leader long, set long")).filter("set <> leader")
 
 
@@ -502,7 +566,7 @@ def linked_documents(docs: DataFrame) -> DataFrame:
     sets = of_docs.filter("set is not null and doc_id is not null").groupBy("set").agg(F.min("doc_id").alias("doc_id"))
     parities = rows.filter("set is not null and doc_id is not null").select("set", "n", "parity").dropDuplicates(["set"])
     # Everything that shares a signature shares its leader: clusters of leaders hold all pairs that may be similar.
-    pairs = keep_table(signature_pairs(whole).distinct())
+    pairs = keep_table(signature_pairs(whole, hot).distinct())
     sizes = keep_table(pairs.groupBy("leader").agg(F.ceil((F.count(F.lit(1)) + 1) / UNIT).cast("int").alias("blocks")))
     placed = pairs.join(sizes, "leader").select("leader", "set", "blocks", F.pmod(F.xxhash64("set"), "blocks").cast("int").alias("block"))
     leading = sizes.select("leader", F.col("leader").alias("set"), "blocks", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
