@@ -319,15 +319,17 @@ class Rows:
 
 
 def _settled(rows: Rows, leading: np.ndarray) -> tuple[Rows, pd.DataFrame]:
-    """Where the rows' groups go, and (leader, set) for sets that are to follow; of each group one row is left. Rows of groups that met before
-    stand first."""
-    rows = rows[np.argsort(rows.sig, kind="stable")]  # a stable order keeps them first
+    """Where the rows' groups go, and (leader, set) for sets that are to follow; of each group one row is left, that of its leader.
+
+    The smallest set of a group leads it, so groups that are nearly the same, as those of near copies are, mostly have one leader.
+    """
+    rows = rows[np.lexsort((rows.key, rows.to < 0, rows.sig))]  # rows of groups that met before stand first
     new = np.concatenate(([True], rows.sig[1:] != rows.sig[:-1])) if len(rows.sig) else np.empty(0, dtype=bool)
     heads = np.flatnonzero(new)
     size = np.diff(np.concatenate((heads, [len(new)])))
     group = np.cumsum(new) - 1
     to = rows.to[heads]
-    # Of a group that meets now, the tag that most of its sets have, if several have one; else its first set leads it.
+    # Of a group that meets now, the tag that most of its sets have, if several have one; else its smallest set leads it.
     several = (size > 1) & (to < 0)
     to[several] = 0
     at, nth = np.nonzero(rows.tags * several[group][:, None]) if len(group) else (np.empty(0, dtype=np.int64),) * 2
