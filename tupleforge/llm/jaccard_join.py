@@ -6,11 +6,12 @@ differing shingles, and there some subset of PARTS - ERRORS parts is the same in
 order that holds for all, with every subset of PARTS - ERRORS parts: a signature is what the set has in them. Nothing is no signature,
 so a partition counts only if all of its subsets hold something, and a set goes on until enough partitions count; what both sets have gone
 through holds a common signature, whichever goes further. Sets near the upper end of a band also sign for the next band. A set for
-which too few partitions count signs by single shingles too, as do all others like it, so no similar pair is ever lost.
+which too few partitions count goes through all of them and signs by single shingles too, as do all others like it, so no similar pair
+is ever lost.
 
-Partitions are dealt out by hash, except that shingles which many documents share (a licence line, a quoted passage) lie in partitions
-of their own at the end of the order: only sets that hold little else go that far. Which shingles, and which signatures, are frequent is
-fitted on a sample of at most SAMPLE documents; that decides where work is done, never what is found.
+Shingles which many documents share (a licence line, a quoted passage) lie in no partition, and among single shingles they come last: only
+sets that hold little else sign by them. Which shingles, and which signatures, are frequent is fitted on a sample of at most SAMPLE
+documents; that decides where work is done, never what is found.
 
 All sets that share a signature share its leader, so the clusters of leaders hold every pair that may be similar. Clusters are cut
 into units of bounded size. There, parity bits of all sets (a bit for each shingle, which can't differ in more places than the sets
@@ -97,7 +98,7 @@ class ShingleSets:
 
 
 def partitions_of(band: np.ndarray) -> np.ndarray:
-    """Partitions of a size band: as many again lie behind them, for frequent shingles."""
+    """Partitions of a size band."""
     return (np.power(BAND, band + 1) / HOLDS).astype(np.uint64) + np.uint64(2)
 
 
@@ -136,13 +137,13 @@ class Signatures:
     def _of_band(sets: ShingleSets, which: np.ndarray, band: np.ndarray, quota: np.ndarray, warm: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(signatures, index in `which` of each one's set, partitions that count) of sets that sign for a band."""
         at, owner = _stretches(sets.bounds[sets.filled[which]], sets.sizes[sets.filled[which]])
-        # Items are sorted, and so are their partitions and parts; frequent ones come after all others.
-        order = np.argsort(owner * 2 + warm[at], kind="stable")
-        at, owner = at[order], owner[order]
-        partitions = partitions_of(band)[owner]
-        place = (sets.items[at] >> np.uint64(32)) * partitions
-        first = (place >> np.uint64(32)) + np.where(warm[at], partitions, np.uint64(0))
-        part = (place & np.uint64(0xFFFFFFFF)) * np.uint64(PARTS) >> np.uint64(32)
+        rare = ~warm[at]
+        at, owner = at[rare], owner[rare]
+        if not len(at):
+            return np.empty(0, dtype=np.uint64), np.empty(0, dtype=np.int64), np.zeros(len(which), dtype=np.int64)
+        # Items are sorted, and so are their partitions and parts.
+        place = (sets.items[at] >> np.uint64(32)) * partitions_of(band)[owner]
+        first, part = place >> np.uint64(32), (place & np.uint64(0xFFFFFFFF)) * np.uint64(PARTS) >> np.uint64(32)
         new_first = np.concatenate(([True], (first[1:] != first[:-1]) | (owner[1:] != owner[:-1])))
         begins = np.flatnonzero(np.concatenate(([True], new_first[1:] | (part[1:] != part[:-1]))))
         sums = np.add.reduceat(sets.contents[at], begins)
@@ -407,7 +408,7 @@ def signature_pairs(rows: DataFrame, hot) -> DataFrame:
     by_place[places[np.searchsorted(values, sigs.view(np.uint64))] - 1] = leaders
     leading = rows.sparkSession.sparkContext.broadcast((sigs, leaders, by_place))
     packed = rows.filter("bucket is not null").select("bucket", "sets", "tags", "counts", "sigs")
-    rare = packed.repartition("bucket").sortWithinPartitions("bucket").mapInPandas(_bucket_pairs(leading), "leader long, set long")
+    rare = packed.repartitionByRange("bucket").sortWithinPartitions("bucket").mapInPandas(_bucket_pairs(leading), "leader long, set long")
     return rare.union(often.mapInPandas(_hot_pairs(leading), "leader long, set long")).filter("set <> leader")
 
 
