@@ -96,7 +96,7 @@ def test_bytes_are_counted_after_any_number_of_stages(spark):
 def test_rows_into_distinct_are_counted(spark):
     df = spark.createDataFrame([(i % 7, str(i % 3)) for i in range(100)], "a long, b string").repartition(3)
     assert metrics.distinct_input_rows(df.distinct()) == 100 and metrics.distinct_input_rows(df.filter("a < 3").distinct()) == 44
-    assert metrics.distinct_input_rows(df.filter("a < 3")) == 0 and metrics.distinct_input_rows(df.distinct().union(df.distinct())) == 200
+    assert metrics.distinct_input_rows(df.filter("a < 3")) == 0 and metrics.distinct_input_rows(df.distinct().union(df.filter("a >= 0").distinct())) == 200 and metrics.distinct_input_rows(df.distinct().union(df.distinct())) == 100, "an exchange that is used again is fed once"
 
 
 def test_late_rows_are_dropped_and_upserts_add_once(spark, tmp_path):
