@@ -56,7 +56,7 @@ REMEMBERED = 200_000
 #: Frequent signatures that a set is known by where it shares rare ones, at most.
 TAGS = 4
 #: Signatures of a bucket, about; those that a task packs at once; and those that it takes together before it puts down what is settled.
-BUCKET, PACKED, TAKEN = 1_000_000, 1_000_000, 4_000_000
+BUCKET, PACKED, TAKEN = 500_000, 1_000_000, 4_000_000
 #: Sets of a unit within which all pairs are tried.
 UNIT = 256
 
