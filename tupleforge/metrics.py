@@ -37,6 +37,19 @@ def result_difference(a: DataFrame, b: DataFrame) -> int:
     return int((d["only_before"] or 0) + (d["only_after"] or 0))
 
 
+def result_differences(own: DataFrame, others: dict[str, DataFrame]) -> DataFrame:
+    """(engine, different): the size of each result's symmetric difference with one's own, as sets. All meet in one aggregation, so
+    each is made once."""
+    tagged = own.withColumn("_in", F.lit(1))
+    for i, df in enumerate(others.values(), 1):
+        tagged = tagged.unionByName(df.withColumn("_in", F.lit(1 << i)))
+    each = tagged.groupBy(*own.columns).agg(F.bit_or("_in").alias("_in"))
+    mine = F.col("_in").bitwiseAND(1)
+    found = each.agg(*[F.count(F.when(mine != F.shiftright("_in", i).bitwiseAND(1), 1)).alias(f"d{i}") for i in range(1, len(others) + 1)])
+    rows = [F.struct(F.lit(name).alias("engine"), F.col(f"d{i}").alias("different")) for i, name in enumerate(others, 1)]
+    return found.select(F.inline(F.array(*rows)))
+
+
 def compute_keys(df: DataFrame, candidates: list[tuple[str, ...]]) -> dict[tuple[str, ...], bool]:
     """Which sets of columns are unique and free of nulls; one job for all candidates."""
     checks = []
