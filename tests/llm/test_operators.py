@@ -734,6 +734,39 @@ def test_packed_signatures_are_read_as_they_come(monkeypatch, taken, tagged):
                     clusters[1000 + int(t)].add(k)
         for members in together.values():
             assert len(members) == 1 or any(members <= c for c in clusters.values())
+def test_signatures_are_packed_and_met_in_little_memory():
+    """A million signatures at once, and 500,000 in one bucket whose sets all have tags, take a fraction of what a key and tags for each would."""
+    import tracemalloc
+
+    from pandas import DataFrame
+
+    from tupleforge.llm import jaccard_join as J
+
+    class Sent:
+        def __init__(self, value):
+            self.value = value
+
+    rng = np.random.default_rng(3)
+    spelled = np.array([f"word{i}" for i in range(5_000)])
+    docs = DataFrame({"doc_id": [str(i) for i in range(9_000)], "text": [" ".join(spelled[rng.integers(0, 5_000, 300)]) for _ in range(9_000)]})
+    none = Sent((np.empty(0, dtype=np.uint64), np.empty(0, dtype=np.int32)))
+    found = J._documents(Sent(None), none, 4)(iter([docs]))
+    tracemalloc.start()
+    packed = sum(len(sigs) // 4 for part in found for sigs in part["sigs"].dropna())
+    assert packed > J.PACKED
+    documents = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+
+    sets, each = 10_000, 50
+    tags = np.tile(np.arange(1, J.TAGS + 1, dtype=np.int32), (sets, 1))
+    bucket = DataFrame({"bucket": [0], "sets": [rng.integers(1, 2**62, sets).tobytes()], "tags": [tags.tobytes()], "counts": [np.full(sets, each, dtype=np.uint32).tobytes()], "sigs": [rng.integers(0, 200_000, sets * each).astype(np.uint32).tobytes()]})
+    tracemalloc.start()
+    list(J._bucket_pairs(Sent((None, None, np.arange(100, 100 + J.TAGS))))(iter([bucket])))
+    pairs = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert documents < 75e6 and pairs < 100e6, (documents, pairs)
+
+
 # --- 8: exact dedup
 
 def brute_copies(docs):

@@ -213,21 +213,23 @@ def frequent_of(docs: DataFrame, most: int = SAMPLE, share: float = FREQUENT):
 _ROWS = "doc_id string, set long, n long, parity binary, often array<long>, score int, bucket int, sets binary, tags binary, counts binary, sigs binary"
 
 
-def _packed(values: np.ndarray, keys: np.ndarray, tags: np.ndarray, buckets: int) -> pd.DataFrame:
+def _packed(values: np.ndarray, keys: np.ndarray, tags: np.ndarray, buckets: int, owner: np.ndarray | None = None) -> pd.DataFrame:
     """Signatures dealt into buckets, in each by set: the sets, their tags if any has one, how many signatures each has there, and 32 bits of
-    every signature."""
-    bucket = ((values >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
+    every signature. `owner` is the place of each one's set in `keys` and `tags`; without it, each has a place of its own."""
+    owner = np.arange(len(values)) if owner is None else owner
+    bucket = ((values >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.min_scalar_type(buckets))
+    low = values.astype(np.uint32)
     order = np.argsort(bucket, kind="stable")
-    bucket, low, key = bucket[order], values[order].astype(np.uint32), keys[order]
-    new = np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (key[1:] != key[:-1])))
-    heads = np.flatnonzero(new)
-    known = tags[order[heads]]
-    counts = np.diff(np.concatenate((heads, [len(key)]))).astype(np.uint32)
+    bucket, low, owner = bucket[order], low[order], owner[order]
+    del order
+    heads = np.flatnonzero(np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (owner[1:] != owner[:-1]))))
+    key, known = keys[owner[heads]], tags[owner[heads]]
+    counts = np.diff(np.concatenate((heads, [len(owner)]))).astype(np.uint32)
     edges = np.flatnonzero(np.concatenate(([True], bucket[1:] != bucket[:-1]))) if len(bucket) else np.empty(0, dtype=np.int64)
     ends = np.concatenate((edges[1:], [len(bucket)])).astype(np.int64)
     first, last = np.searchsorted(heads, edges), np.searchsorted(heads, ends)
     rows = [
-        (int(bucket[lo]), key[heads[i:j]].tobytes(), known[i:j].tobytes() if known[i:j].any() else b"", counts[i:j].tobytes(), low[lo:hi].tobytes())
+        (int(bucket[lo]), key[i:j].tobytes(), known[i:j].tobytes() if known[i:j].any() else b"", counts[i:j].tobytes(), low[lo:hi].tobytes())
         for lo, hi, i, j in zip(edges, ends, first, last, strict=True)
     ]
     return pd.DataFrame(rows, columns=["bucket", "sets", "tags", "counts", "sigs"])
@@ -239,10 +241,10 @@ def _documents(frequent, hot, buckets: int):
 
     def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         seen: set[int] = set()
-        values, keys, known_by, held = [], [], [], 0
+        values, owners, keys, known_by, held, met = [], [], [], [], 0, 0
 
         def flush() -> pd.DataFrame:
-            packed = _packed(np.concatenate(values), np.concatenate(keys), np.concatenate(known_by), buckets)
+            packed = _packed(np.concatenate(values), np.concatenate(keys), np.concatenate(known_by), buckets, np.concatenate(owners))
             return packed.assign(doc_id=None, set=None, n=None, parity=None, often=None, score=None)[_ROW_NAMES]
 
         for part in text_batches(batches):
@@ -280,15 +282,17 @@ def _documents(frequent, hot, buckets: int):
             score[sets.filled] = scores
             yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "set": own, "n": sets.sizes, "parity": parities, "often": often, "score": score, "bucket": None, "sets": None, "tags": None, "counts": None, "sigs": None})
             values.append(value[~warm])
-            keys.append(sets.keys[owner[~warm]])
-            known_by.append(tags[owner[~warm]])
+            owners.append((owner[~warm] + met).astype(np.uint32))
+            keys.append(sets.keys)
+            known_by.append(tags)
             held += len(values[-1])
+            met += len(sets.keys)
             if held > PACKED:
                 yield flush()
-                values, keys, known_by, held = [], [], [], 0
+                values, owners, keys, known_by, held, met = [], [], [], [], 0, 0
         if held:
             yield flush()
-        del values, keys, known_by, seen
+        del values, owners, keys, known_by, seen
         give_back()
 
     return rows
@@ -298,25 +302,32 @@ _ROW_NAMES = [c.strip().split(" ")[0] for c in _ROWS.split(",")]
 
 
 class Rows:
-    """Signatures in a bucket: `sig`, its set's `key` and `tags`; and for those whose group met before, where the group went: `to` is its
-    leader (0), a tag, or undecided (-1)."""
+    """Signatures in a bucket: `sig`, and `owner`, the place of its set in the tables `key` and `tags`; and for those whose group met before,
+    where the group went: `to` is its leader (0), a tag, or undecided (-1)."""
 
-    def __init__(self, sig: np.ndarray, key: np.ndarray, tags: np.ndarray, to: np.ndarray):
-        self.sig, self.key, self.tags, self.to = sig, key, tags, to
+    def __init__(self, sig: np.ndarray, owner: np.ndarray, to: np.ndarray, key: np.ndarray, tags: np.ndarray):
+        self.sig, self.owner, self.to, self.key, self.tags = sig, owner, to, key, tags
 
     @staticmethod
     def unpacked(sets: bytes, tags: bytes, counts: bytes, sigs: bytes) -> Rows:
         key, n = np.frombuffer(sets, dtype=np.int64), np.frombuffer(counts, dtype=np.uint32)
         known = np.frombuffer(tags, dtype=np.int32).reshape(-1, TAGS) if tags else np.zeros((len(key), TAGS), dtype=np.int32)
         sig = np.frombuffer(sigs, dtype=np.uint32)
-        return Rows(sig, np.repeat(key, n), np.repeat(known, n, axis=0), np.full(len(sig), -1, dtype=np.int32))
+        return Rows(sig, np.repeat(np.arange(len(key), dtype=np.uint32), n), np.full(len(sig), -1, dtype=np.int32), key, known)
 
     @staticmethod
     def joined(parts: list[Rows]) -> Rows:
-        return Rows(*(np.concatenate([getattr(p, name) for p in parts]) for name in ("sig", "key", "tags", "to")))
+        before = np.cumsum([0] + [len(p.key) for p in parts[:-1]]).astype(np.uint32)
+        sig, to, key, tags = (np.concatenate([getattr(p, name) for p in parts]) for name in ("sig", "to", "key", "tags"))
+        return Rows(sig, np.concatenate([p.owner + at for p, at in zip(parts, before, strict=True)]), to, key, tags)
 
     def __getitem__(self, which: np.ndarray) -> Rows:
-        return Rows(self.sig[which], self.key[which], self.tags[which], self.to[which])
+        return Rows(self.sig[which], self.owner[which], self.to[which], self.key, self.tags)
+
+    def alone(self) -> Rows:
+        """The same rows, with tables of their own sets only."""
+        used, place = np.unique(self.owner, return_inverse=True)
+        return Rows(self.sig, place.astype(np.uint32), self.to, self.key[used], self.tags[used])
 
 
 def _settled(rows: Rows, leading: np.ndarray) -> tuple[Rows, pd.DataFrame]:
@@ -324,28 +335,34 @@ def _settled(rows: Rows, leading: np.ndarray) -> tuple[Rows, pd.DataFrame]:
 
     The smallest set of a group leads it, so groups that are nearly the same, as those of near copies are, mostly have one leader.
     """
-    rows = rows[np.lexsort((rows.key, rows.to < 0, rows.sig))]  # rows of groups that met before stand first
+    rows = rows[np.lexsort((rows.key[rows.owner], rows.to < 0, rows.sig))]  # rows of groups that met before stand first
+    key = rows.key[rows.owner]
     new = np.concatenate(([True], rows.sig[1:] != rows.sig[:-1])) if len(rows.sig) else np.empty(0, dtype=bool)
     heads = np.flatnonzero(new)
     size = np.diff(np.concatenate((heads, [len(new)])))
-    group = np.cumsum(new) - 1
+    group = (np.cumsum(new) - 1).astype(np.int32)
     to = rows.to[heads]
     # Of a group that meets now, the tag that most of its sets have, if several have one; else its smallest set leads it.
     several = (size > 1) & (to < 0)
     to[several] = 0
-    at, nth = np.nonzero(rows.tags * several[group][:, None]) if len(group) else (np.empty(0, dtype=np.int64),) * 2
-    if len(at):
-        pair = np.unique(np.stack((group[at], rows.tags[at, nth], rows.key[at])), axis=1)[:2]
-        pair, counts = np.unique(pair, axis=1, return_counts=True)
-        order = np.lexsort((counts, pair[0]))
-        best = order[np.concatenate((pair[0][order][1:] != pair[0][order][:-1], [True]))]
+    # Rows of one set stand side by side in such a group, and the tags of a set differ.
+    once = np.flatnonzero(several[group] & np.concatenate((new[:1], new[1:] | (key[1:] != key[:-1]))))
+    once = once[rows.tags.any(1)[rows.owner[once]]]
+    if len(once):
+        met = (group[once].astype(np.int64)[:, None] << 32 | rows.tags[rows.owner[once]])[rows.tags[rows.owner[once]] > 0]
+        met, counts = np.unique(met, return_counts=True)
+        of = met >> 32
+        order = np.lexsort((counts, of))
+        best = order[np.concatenate((of[order][1:] != of[order][:-1], [True]))]
         best = best[counts[best] > 1]
-        to[pair[0][best]] = pair[1][best]
-    goes, lead = to[group], np.repeat(rows.key[heads], size)
-    follows = (goes == 0) & (lead != rows.key)
-    joins = (goes > 0) & ~(rows.tags == goes[:, None]).any(1)
-    pairs = pd.DataFrame({"leader": np.concatenate((lead[follows], leading[goes[joins] - 1])), "set": np.concatenate((rows.key[follows], rows.key[joins]))})
-    left = rows[heads]
+        to[of[best]] = (met[best] & 0xFFFFFFFF).astype(np.int32)
+    goes = to[group]
+    lead = rows.key[rows.owner[heads]]
+    follows = np.flatnonzero((goes == 0) & (lead[group] != key))
+    joins = np.flatnonzero(goes > 0)
+    joins = joins[~(rows.tags[rows.owner[joins]] == goes[joins][:, None]).any(1)]
+    pairs = pd.DataFrame({"leader": np.concatenate((lead[group[follows]], leading[goes[joins] - 1])), "set": np.concatenate((key[follows], key[joins]))})
+    left = rows[heads].alone()
     left.to = to
     return left, pairs.drop_duplicates()
 
